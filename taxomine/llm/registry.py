@@ -37,6 +37,22 @@ def op4_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from taxomine.llm import quality
+
+    return quality.judge(table(spark, sf_dir, "documents"))
+
+
+def op7_token_store(spark: SparkSession, sf_dir: str, tokenizer: str | None = None) -> DataFrame:
+    """All documents encoded, written, and read back through the index. tokenizer: path of the vocabulary file."""
+    from taxomine import _tokenizer_assets
+
+    from taxomine.llm import token_store
+
+    docs = table(spark, sf_dir, "documents")
+    return token_store.read_store(*token_store.write_store(docs, tokenizer or _tokenizer_assets.path("byte_bpe_50k.json")))
+
+
 def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All pages; the block list is made of the urls of all pages whose id is divisible by 100."""
     from taxomine.llm import url_filter
@@ -46,7 +62,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_chat_format, op4_source_mix, op10_url_filter)}
+    return {f.__name__: f for f in (op1_chat_format, op4_source_mix, op6_quality_rules, op7_token_store, op10_url_filter)}
 
 
 def oracle_sql() -> dict:
