@@ -95,7 +95,7 @@ def best_branches(messages: DataFrame, top: int = 1) -> tuple[DataFrame, DataFra
     paths = paths.select("tree", "branch", F.col("msg_id").alias("leaf"), "msg_id", F.lit(0).cast("long").alias("back"))
     for k, jump in enumerate(jumps):
         step = paths.join(jump, ["tree", "msg_id"]).select("tree", "branch", "leaf", F.col("up").alias("msg_id"), (F.col("back") + (1 << k)).alias("back"))
-        paths = paths.unionByName(step)
+        paths = cut(paths.unionByName(step), "chat-paths")  # each step reads paths twice, so its plan would double
     return paths, msgs
 
 
