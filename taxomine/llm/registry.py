@@ -31,6 +31,18 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.format_trees(chat.linear_messages(rows)))
 
 
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from taxomine.llm import near_dup
+
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op3_language_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from taxomine.llm import language
+
+    return language.identify(table(spark, sf_dir, "documents"))
+
+
 def op4_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from taxomine.llm import mixing
 
@@ -62,7 +74,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_chat_format, op4_source_mix, op6_quality_rules, op7_token_store, op10_url_filter)}
+    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op6_quality_rules, op7_token_store, op10_url_filter)}
 
 
 def oracle_sql() -> dict:
