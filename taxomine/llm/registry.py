@@ -65,6 +65,12 @@ def op7_token_store(spark: SparkSession, sf_dir: str, tokenizer: str | None = No
     return token_store.read_store(*token_store.write_store(docs, tokenizer or _tokenizer_assets.path("byte_bpe_50k.json")))
 
 
+def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from taxomine.llm import repeats
+
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All pages; the block list is made of the urls of all pages whose id is divisible by 100."""
     from taxomine.llm import url_filter
@@ -74,7 +80,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op6_quality_rules, op7_token_store, op10_url_filter)}
+    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op6_quality_rules, op7_token_store, op9_repeated_passages, op10_url_filter)}
 
 
 def oracle_sql() -> dict:
