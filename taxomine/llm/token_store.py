@@ -1,7 +1,7 @@
 """Token ids as raw shard files with a minimal perfect hash index.
 
-Documents are range-partitioned by doc_id; each partition is one shard of four-byte little-endian ids,
-documents back to back. Beside it stands an index: a minimal perfect hash (hash and displace) puts
+Documents are range-partitioned by doc_id; each partition is one shard of little-endian ids, documents
+back to back, in two bytes an id where the vocabulary has at most 2^16 ids, else in four. Beside it stands an index: a minimal perfect hash (hash and displace) puts
 each key in a slot that holds a fingerprint, the offset and the length, so access by key costs one hash, one slot
 and one read.
 
@@ -33,10 +33,10 @@ from taxomine.llm import textkit as tk
 from taxomine.session import cut, scratch_path
 
 END_ID = 0
-CACHE_CHUNKS = 600_000
+CACHE_CHUNKS = 1_000_000
 #: Bytes of text that are cut and encoded at once.
 ENCODE_BYTES = 1 << 23
-MAGIC = b"TIDX1\0\0\0"
+MAGIC = b"TIDX1\0\0\0"  # index files
 
 
 # ---- encoding
@@ -66,6 +66,11 @@ class ChunkEncoder:
         for piece, i in vocabulary.items():
             self.width[i] = len(piece.encode()) if i in added else len(piece)  # a byte-level piece has one character a byte
 
+    @property
+    def dtype(self) -> str:
+        """The type of stored ids."""
+        return "<u2" if len(self.width) <= 1 << 16 else "<u4"
+
     def _learn(self, chunks: list[str]) -> None:
         """Encode chunks that the cache lacks."""
         if len(self.cache) > self.most:
@@ -75,15 +80,15 @@ class ChunkEncoder:
             if c not in self.cache:
                 (joined if c[0] == " " and c[1:2] and not c[1].isspace() else alone).append(c)
         for chunk, found in zip(alone, self.tokenizer.encode_batch(alone, add_special_tokens=False), strict=True):
-            self.cache[chunk] = np.array(found.ids, np.uint32)
+            self.cache[chunk] = np.array(found.ids, np.uint32).tobytes()
         # Space-led chunks keep their ids side by side, so all of them are encoded as one text and told apart by length.
         for i in range(0, len(joined), 2000):
             some = joined[i : i + 2000]
             ids = np.array(self.tokenizer.encode("".join(some), add_special_tokens=False).ids, np.uint32)
             ends = np.searchsorted(np.cumsum(self.width[ids]), np.cumsum([len(c.encode()) for c in some]), "left") + 1
-            at = 0
+            raw, at = ids.tobytes(), 0
             for c, end in zip(some, ends.tolist(), strict=True):
-                self.cache[c] = ids[at:end].copy()
+                self.cache[c] = raw[4 * at : 4 * end]
                 at = end
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -96,9 +101,9 @@ class ChunkEncoder:
         pieces = parted.flatten().dictionary_encode()
         unique, index = pieces.dictionary.to_pylist(), pieces.indices.to_numpy()
         self._learn([c for c in unique if c])
-        found = [self.cache[c] if c else self.cache.get("", np.zeros(0, np.uint32)) for c in unique]
-        size = np.array([len(x) for x in found], np.int64)
-        flat = np.concatenate(found) if found else np.zeros(0, np.uint32)
+        found = [self.cache[c] if c else b"" for c in unique]
+        size = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        flat = np.frombuffer(b"".join(found), np.uint32)
         first = np.cumsum(size) - size
         each = size[index]
         total = np.concatenate([[0], np.cumsum(each)])
@@ -228,7 +233,7 @@ def _writer(folder: str, tokenizer_path: str):
                     fs.create_dir(base, recursive=True)
                     stream = fs.open_output_stream(f"{base}/{name}.ids")
                 ids, counts = encoder.encode(part["text"])
-                stream.write(np.insert(ids, np.cumsum(counts), END_ID).astype("<u4").tobytes())
+                stream.write(np.insert(ids, np.cumsum(counts), END_ID).astype(encoder.dtype).tobytes())
                 ids_of += part["doc_id"].to_pylist()
                 lengths += (counts + 1).tolist()
         if stream is None:
@@ -245,7 +250,7 @@ def _writer(folder: str, tokenizer_path: str):
         known = [k for k in ids_of if k is not None]
         yield pa.RecordBatch.from_pydict({
             "shard": pa.array([shard], pa.int32()), "payload": [f"{name}.ids"], "index": [f"{name}.idx"],
-            "n_docs": [len(ids_of)], "n_ids": [int(length.sum())],
+            "id_type": [encoder.dtype], "n_docs": [len(ids_of)], "n_ids": [int(length.sum())],
             "low": pa.array([known[0] if known else None], pa.int64()), "high": pa.array([known[-1] if known else None], pa.int64()),
             "doc_ids": pa.array([ids_of], pa.list_(pa.int64())), "lengths": pa.array([lengths], pa.list_(pa.int64())),
         })
@@ -253,7 +258,7 @@ def _writer(folder: str, tokenizer_path: str):
     return write
 
 
-SHARDS = "shard int, payload string, index string, n_docs bigint, n_ids bigint, low bigint, high bigint, doc_ids array<bigint>, lengths array<bigint>"
+SHARDS = "shard int, payload string, index string, id_type string, n_docs bigint, n_ids bigint, low bigint, high bigint, doc_ids array<bigint>, lengths array<bigint>"
 
 
 def write_store(docs: DataFrame, tokenizer_path: str, folder: str | None = None, shards: int | None = None) -> tuple[str, DataFrame]:
@@ -288,9 +293,10 @@ def _reader(folder: str, starts: dict[int, int]):
                     raise ValueError(f"{row['index']}: a stored key is not in its index")
                 offset[keyed], lengths[keyed] = at, size
                 crc, payload = [], f"{base}/{row['payload']}"
+                kind = np.dtype(row["id_type"])
                 with fs.open_input_file(payload) as f:
-                    for a, n in zip(offset, lengths, strict=True):
-                        crc.append(zlib.crc32(f.read_at(int(n) * 4, int(a) * 4)))
+                    for a, n in zip(offset.tolist(), lengths.tolist(), strict=True):
+                        crc.append(zlib.crc32(np.frombuffer(f.read_at(n * kind.itemsize, a * kind.itemsize), kind).astype("<u4").tobytes()))
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(offset + starts[row["shard"]]), pa.array(lengths), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
     return read
@@ -313,7 +319,7 @@ class TokenStore:
 
     def __init__(self, folder: str, manifest: DataFrame):
         self.fs, self.base = _fs(folder)
-        self.shards = [r for r in manifest.select("payload", "index", "low", "high").orderBy("shard").collect() if r["low"] is not None]
+        self.shards = [r for r in manifest.select("payload", "index", "id_type", "low", "high").orderBy("shard").collect() if r["low"] is not None]
         self.low, self.open = np.array([r["low"] for r in self.shards], np.int64), {}
 
     def get(self, doc_id: int) -> np.ndarray | None:
@@ -327,5 +333,6 @@ class TokenStore:
         found, offset, length = self.open[at].find(np.array([doc_id]))
         if not found[0]:
             return None
+        kind = np.dtype(self.shards[at]["id_type"])
         with self.fs.open_input_file(f"{self.base}/{self.shards[at]['payload']}") as f:
-            return np.frombuffer(f.read_at(int(length[0]) * 4, int(offset[0]) * 4), "<u4")
+            return np.frombuffer(f.read_at(int(length[0]) * kind.itemsize, int(offset[0]) * kind.itemsize), kind).astype("<u4")
