@@ -11,8 +11,6 @@ an empty result. Extra columns are ignored, and lang, source and doc_id take no
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -155,28 +153,22 @@ def fit(docs: DataFrame, fit_docs: int = FIT_DOCS, max_langs: int = MAX_LANGS) -
     return LanguageModel.fit([r["text"] for r in sample], [r["lang"] for r in sample])
 
 
-SCHEMA = "doc_id bigint, held_out boolean, lang_pred string, score double, langs array<string>"
-
 
-def _predictor(model):
-    def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import regex
 
-        letter, m = regex.compile(r"\p{L}"), model.value
-        for batch in batches:
-            for part in tk.slices(batch):
-                share, chosen = m.mixtures(part["text"])
-                pred, score, langs = [], [], []
-                for text, pi, on in zip(part["text"].to_pylist(), share, chosen, strict=True):
-                    if not m.langs or not pi.any() or not letter.search(text or ""):
-                        pred.append(UND), score.append(0.0), langs.append([])
-                        continue
-                    j = int(np.argmax(pi))
-                    pred.append(m.langs[j]), score.append(min(1.0, float(pi[j]))), langs.append([m.langs[i] for i in np.flatnonzero(on)])
-                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), part["held_out"], pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(langs, pa.list_(pa.string()))],
-                                                 names=["doc_id", "held_out", "lang_pred", "score", "langs"])
+def predictions(model: LanguageModel, texts: pa.Array) -> dict[str, pa.Array]:
+    """lang_pred, score and chosen languages of each text."""
+    import regex
 
-    return predict
+    letter = regex.compile(r"\p{L}")
+    share, chosen = model.mixtures(texts)
+    pred, score, langs = [], [], []
+    for text, pi, on in zip(texts.to_pylist(), share, chosen, strict=True):
+        if not model.langs or not pi.any() or not letter.search(text or ""):
+            pred.append(UND), score.append(0.0), langs.append([])
+            continue
+        j = int(np.argmax(pi))
+        pred.append(model.langs[j]), score.append(min(1.0, float(pi[j]))), langs.append([model.langs[i] for i in np.flatnonzero(on)])
+    return {"lang_pred": pa.array(pred, pa.string()), "score": pa.array(score, pa.float64()), "langs": pa.array(langs, pa.list_(pa.string()))}
 
 
 def identify(docs: DataFrame, model: LanguageModel | None = None) -> DataFrame:
@@ -185,4 +177,18 @@ def identify(docs: DataFrame, model: LanguageModel | None = None) -> DataFrame:
     The model that is broadcast has 2^16 numbers for each of at most MAX_LANGS languages.
     """
     found = docs.sparkSession.sparkContext.broadcast(model or fit(docs))
-    return docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")).mapInArrow(_predictor(found), SCHEMA)
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", held_out(F.col("doc_id")).alias("held_out"))
+    rows = tk.with_columns(rows, lambda texts: predictions(found.value, texts), "lang_pred string, score double, langs array<string>")
+    return rows.select("doc_id", "held_out", "lang_pred", "score", "langs")
+
+
+def keep_identified(docs: DataFrame, least: float = 0.4, model: LanguageModel | None = None) -> DataFrame:
+    """The rows of docs, all columns, whose language is found with a share of ``least`` or more."""
+    found = docs.sparkSession.sparkContext.broadcast(model or fit(docs))
+
+    def judge(texts: pa.Array) -> dict[str, pa.Array]:
+        p = predictions(found.value, texts)
+        return {"_lang": p["lang_pred"], "_share": p["score"]}
+
+    rows = tk.with_columns(docs, judge, "_lang string, _share double")
+    return rows.where((F.col("_lang") != UND) & (F.col("_share") >= least)).drop("_lang", "_share")

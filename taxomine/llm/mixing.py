@@ -74,15 +74,15 @@ def draw_key(doc_id: Column, seed: int) -> Column:
     return F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.lit("null"))))
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block: int = 16, seed: int = 17, shard_docs: int = 20_000) -> DataFrame:
+def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block: int = 16, seed: int = 17, shard_docs: int = 20_000, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, source, size, source_size, target, shard, quota, taken for every document.
 
     Blocks of ``block`` words are apportioned to sources by target, then to each source's shards by
     size. A shard's documents stand in seeded order; whole rounds come first, then blocks from the start
     of that order, so no document is taken more than ``most`` times. Shards hold about ``shard_docs``
-    documents, so a hot source is many windows.
+    documents, so a hot source is many windows. carry: further columns of docs to return.
     """
-    sizes = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), draw_key(F.col("doc_id"), seed).alias("draw")), "mix-sizes")
+    sizes = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), draw_key(F.col("doc_id"), seed).alias("draw"), *carry), "mix-sizes")
     targets = source_targets(sizes, weights, most)
     total = F.sum("source_size").over(Window.partitionBy())
     targets = targets.withColumn("seats", F.floor(total / block + 0.5).cast("long"))
@@ -91,16 +91,34 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block:
     n_shards = F.ceil(F.col("t.n_docs") / shard_docs)
     slot = F.conv(F.substring("s.draw", 1, 8), 16, 10).cast("long")
     dealt = s.join(t, F.col("s.source").eqNullSafe(F.col("t.source"))).select(
-        "s.doc_id", "s.source", "s.size", "s.draw", "t.source_size", "t.target", "t.blocks", F.pmod(slot, n_shards).alias("shard"))
+        "s.doc_id", "s.source", "s.size", "s.draw", "t.source_size", "t.target", "t.blocks", F.pmod(slot, n_shards).alias("shard"), *[f"s.{c}" for c in carry])
     shards = dealt.groupBy("source", "shard").agg(F.sum("size").alias("shard_size"), F.first("blocks").alias("blocks"))
     shards = apportion(shards, ["source"], ["shard"], "shard_size", "blocks")
     d, q = dealt.alias("d"), shards.alias("q")
     on = F.col("d.source").eqNullSafe(F.col("q.source")) & (F.col("d.shard") == F.col("q.shard"))
-    rows = d.join(q, on).select("d.doc_id", "d.source", "d.size", "d.source_size", "d.target", "d.shard", "d.draw", "q.shard_size", "q.quota")
+    rows = d.join(q, on).select("d.doc_id", "d.source", "d.size", "d.source_size", "d.target", "d.shard", "d.draw", "q.shard_size", "q.quota", *[f"d.{c}" for c in carry])
     order = Window.partitionBy("source", "shard").orderBy("draw", F.col("doc_id"), "size").rowsBetween(Window.unboundedPreceding, -1)
     words = F.least(F.col("quota") * block, F.col("shard_size") * most)
     rounds = F.when(F.col("shard_size") > 0, F.floor(words / F.col("shard_size"))).otherwise(0).cast("long")
     rows = rows.withColumn("_before", F.coalesce(F.sum("size").over(order), F.lit(0))).withColumn("_rounds", rounds)
     more = words - F.col("_rounds") * F.col("shard_size") - F.col("_before")
     taken = F.col("_rounds") * F.col("size") + F.greatest(F.lit(0), F.least(F.col("size"), more))
-    return rows.select("doc_id", "source", "size", "source_size", "target", "shard", "quota", taken.cast("long").alias("taken"))
+    return rows.select("doc_id", "source", "size", "source_size", "target", "shard", "quota", taken.cast("long").alias("taken"), *carry)
+
+
+NO_ID = -(1 << 63)
+
+
+def mixed_rows(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, seed: int = 17) -> DataFrame:
+    """docs with every document as often as the mix takes it, all columns.
+
+    Documents stay whole here: the words taken are rounded to a number of copies from 0 to ``most``.
+    docs must hold a (doc_id, text) once.
+    """
+    key = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))
+    keyed = docs.withColumn("_d", key).withColumn("_th", F.xxhash64("text"))
+    plan = mix(keyed.select("doc_id", "source", "text", "_d", "_th"), weights, most, seed=seed, carry=("_d", "_th"))
+    copies = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(0).cast("int")
+    plan = plan.select("_d", "_th", copies.alias("_copies")).where("_copies > 0")
+    rows = keyed.join(plan, ["_d", "_th"])
+    return rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(docs.columns)

@@ -49,6 +49,12 @@ def op4_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from taxomine.llm import decontaminate
+
+    return decontaminate.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from taxomine.llm import quality
 
@@ -65,6 +71,14 @@ def op7_token_store(spark: SparkSession, sf_dir: str, tokenizer: str | None = No
     return token_store.read_store(*token_store.write_store(docs, tokenizer or _tokenizer_assets.path("byte_bpe_50k.json")))
 
 
+def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents as files of the tree source/lang/doc_id."""
+    from taxomine.llm import licenses
+
+    path = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.coalesce("lang", F.lit("unknown")), F.coalesce(F.col("doc_id").cast("string"), F.lit("unknown")))
+    return licenses.scan(table(spark, sf_dir, "documents").select("doc_id", path.alias("path"), "text"))
+
+
 def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
     from taxomine.llm import repeats
 
@@ -80,7 +94,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op6_quality_rules, op7_token_store, op9_repeated_passages, op10_url_filter)}
+    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op5_decontaminate, op6_quality_rules, op7_token_store, op8_license_scan, op9_repeated_passages, op10_url_filter)}
 
 
 def oracle_sql() -> dict:

@@ -8,7 +8,7 @@ only ever made within pairs or buckets.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -33,6 +33,8 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 
 BYTE_VALUE = mix64(np.arange(1, 257, dtype=np.uint64) * U(0x632BE59BD9B4E019))
+#: All ASCII but letters and digits.
+NOT_ALNUM = np.array([i < 128 and not chr(i).isalnum() for i in range(256)])
 #: The same with A-Z read as a-z.
 FOLDED_VALUE = BYTE_VALUE.copy()
 FOLDED_VALUE[65:91] = BYTE_VALUE[97:123]
@@ -98,6 +100,23 @@ def slices(batch: pa.RecordBatch, text: str = "text", most: int = SLICE_BYTES) -
     yield batch.slice(start)
 
 
+def with_columns(docs, judge: Callable[[pa.Array], dict[str, pa.Array]], schema: str, most: int = SLICE_BYTES):
+    """docs plus columns that ``judge`` makes from slices of the text; every row and column is passed through.
+
+    schema: the new columns as DDL. Their names must be new; the callers use names that start with an underscore.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, most=most):
+                new = judge(part["text"])
+                yield pa.RecordBatch.from_arrays([*part.columns, *new.values()], names=[*part.schema.names, *new])
+
+    from pyspark.sql.types import StructType
+
+    return docs.mapInArrow(run, StructType(docs.schema.fields + StructType.fromDDL(schema).fields))
+
+
 @dataclass
 class Words:
     start: np.ndarray
@@ -107,10 +126,10 @@ class Words:
     hash: np.ndarray | None
 
 
-def words_of(t: Texts, values: np.ndarray | None = FOLDED_VALUE) -> Words:
-    """Maximal runs of bytes other than space and 9-13; none crosses texts. values None: no hashes."""
+def words_of(t: Texts, values: np.ndarray | None = FOLDED_VALUE, space: np.ndarray = IS_SPACE) -> Words:
+    """Maximal runs of bytes outside ``space`` (space and 9-13); none crosses texts. values None: no hashes."""
     n = len(t.data)
-    word = ~IS_SPACE[t.data]
+    word = ~space[t.data]
     before = np.empty(n, bool)
     after = np.empty(n, bool)
     if n:
