@@ -15,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -80,16 +81,22 @@ def best_branches(messages: DataFrame, top: int = 1) -> tuple[DataFrame, DataFra
         "tree", "msg_id", F.when(F.col("_is"), F.col("parent_id")).alias("up"), F.lit(1).cast("long").alias("depth"), "score")
     state = cut(state, "chat-links")
     parents = state.where("up is not null").select("tree", F.col("up").alias("msg_id")).distinct()
-    jumps = []
+    jumps, finished = [], [state.where("up is null")]
     largest = state.groupBy("tree").count().agg(F.max("count")).first()[0] or 0
-    while state.where("up is not null").limit(1).count() and len(jumps) <= int(largest).bit_length():
-        jumps.append(state.where("up is not null").select("tree", "msg_id", "up"))
-        a, b = state.alias("a"), state.alias("b")
-        joined = a.join(b, (F.col("a.tree") == F.col("b.tree")) & (F.col("a.up") == F.col("b.msg_id")), "left")
-        state = cut(joined.select(
-            "a.tree", "a.msg_id", "b.up", (F.col("a.depth") + F.coalesce("b.depth", F.lit(0))).alias("depth"),
-            (F.col("a.score") + F.coalesce("b.score", F.lit(0.0))).alias("score")), "chat-jump")
-    leaves = state.where("up is null").join(parents, ["tree", "msg_id"], "left_anti")
+    going = state.where("up is not null")
+    while going.limit(1).count() and len(jumps) <= int(largest).bit_length():
+        jumps.append(going.select("tree", "msg_id", "up"))
+        # Only messages whose pointer has not reached the root are joined again.
+        known = reduce(DataFrame.unionByName, finished, going)
+        a, b = going.alias("a"), known.alias("b")
+        joined = a.join(b, (F.col("a.tree") == F.col("b.tree")) & (F.col("a.up") == F.col("b.msg_id")))
+        moved = cut(joined.select(
+            "a.tree", "a.msg_id", "b.up", (F.col("a.depth") + F.col("b.depth")).alias("depth"),
+            (F.col("a.score") + F.col("b.score")).alias("score")), "chat-jump")
+        finished.append(moved.where("up is null"))
+        going = moved.where("up is not null")
+    state = reduce(DataFrame.unionByName, finished)
+    leaves = state.join(parents, ["tree", "msg_id"], "left_anti")
     rank = F.row_number().over(Window.partitionBy("tree").orderBy(F.col("score").desc(), F.col("depth").desc(), "msg_id"))
     paths = leaves.withColumn("branch", rank).where(F.col("branch") <= top)
     paths = paths.select("tree", "branch", F.col("msg_id").alias("leaf"), "msg_id", F.lit(0).cast("long").alias("back"))
