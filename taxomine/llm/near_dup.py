@@ -3,7 +3,7 @@
 Documents with equal shingle sets are one node from the start, so copies cost nothing further. Nodes that share a
 band go against the lowest node of their bucket; signature batches drop pairs whose posterior chance of
 reaching the threshold falls under ``miss``; survivors are checked on full sets. Links join nodes to components.
-Last, buckets that still hold several components are compared across components, in blocks, until no pair
+Last, buckets that still hold several components are compared across components, in blocks that emit links only, so no pair
 that shares a band is left unchecked between two components. So a link is lost only if all bands differ (chance
 (1 - 0.75^4)^32 < 6e-6 at the threshold itself, less above) or the posterior test misses it.
 
@@ -32,7 +32,7 @@ SHINGLE, PERCENT = 5, 75
 BANDS, ROWS, BATCH = 32, 4, 16
 HASHES = BANDS * ROWS
 MISS = 1e-6
-BLOCK = 256
+BLOCK = 512
 _seeds = tk.mix64(np.arange(1, 2 * HASHES + 1, dtype=np.uint64))
 _A, _B = (_seeds[:HASHES] >> np.uint64(32)).astype(np.uint32) | np.uint32(1), (_seeds[HASHES:] >> np.uint64(32)).astype(np.uint32)
 
@@ -74,7 +74,7 @@ def _banded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), (n, BANDS)).copy()
         for r in range(ROWS):
             key = tk.mix64(key ^ sigs[:, :, r])
-        yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), pa.array(np.repeat(batch["nid"].to_numpy(), BANDS))], names=["band", "nid"])
+        yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), pa.array(np.repeat(batch["nid"].to_numpy(), BANDS)), pa.array(np.tile(np.arange(BANDS, dtype=np.int32), n))], names=["band", "nid", "rank"])
 
 
 def least_matches(percent: int = PERCENT, miss: float = MISS) -> list[int]:
@@ -141,12 +141,7 @@ def _checked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         keep = []
         for i, (x, y) in enumerate(zip(batch["set_a"], batch["set_b"], strict=True)):
-            p, q = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-            if min(len(p), len(q)) * 100 < PERCENT * max(len(p), len(q)):
-                continue
-            both = np.sort(np.concatenate([p, q]), kind="stable")
-            common = int((both[1:] == both[:-1]).sum())
-            if 100 * common >= PERCENT * (len(p) + len(q) - common):
+            if alike(np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)):
                 keep.append(i)
         yield pa.RecordBatch.from_arrays([batch["a"].take(pa.array(keep, pa.int64())), batch["b"].take(pa.array(keep, pa.int64()))], names=["a", "b"])
 
@@ -177,50 +172,95 @@ def _sets_for(needed: DataFrame, nodes: DataFrame, texts: DataFrame) -> DataFram
     return one.mapInArrow(_to_sets, "nid bigint, set binary").dropDuplicates(["nid"])
 
 
-def _across(least: list[int]):
-    def compare(block: pd.DataFrame) -> pd.DataFrame:
-        left, right = block[block.side != 1], block[block.side != 0]
-        a = np.frombuffer(b"".join(left.sig), np.uint32).reshape(-1, HASHES)
-        b = np.frombuffer(b"".join(right.sig), np.uint32).reshape(-1, HASHES)
-        an, bn, ac, bc = left.nid.to_numpy(), right.nid.to_numpy(), left.comp.to_numpy(), right.comp.to_numpy()
-        found = []
-        for i in range(len(a)):
-            j = np.flatnonzero((bc != ac[i]) & (bn > an[i])) if block.side.iloc[0] == 2 else np.flatnonzero(bc != ac[i])
+def _block_pairs(block: pd.DataFrame, least: list[int]) -> Iterator[tuple[int, np.ndarray]]:
+    """(row i, rows j) of a block's pairs that survive the posterior test: in different components, of different
+    chunks or in order within one, and in the first band that the two share, so no other block has them.
+    """
+    sig = np.frombuffer(b"".join(block.sig), np.uint32).reshape(-1, HASHES)
+    comp, side, nid = block.comp.to_numpy(), block.side.to_numpy(), block.nid.to_numpy()
+    order = block["rank"].iloc[0]
+    for i in np.flatnonzero(side != 1):
+        j = np.flatnonzero((comp != comp[i]) & ((nid > nid[i]) if side[i] == 2 else (side == 1)))
+        if len(j):
+            alive, _ = promising(np.broadcast_to(sig[i], (len(j), HASHES)), sig[j], least)
+            j = j[alive]
+            first = (sig[j] == sig[i]).reshape(len(j), BANDS, ROWS).all(2).argmax(1)
+            j = j[first == order]
             if len(j):
-                alive, hits = promising(np.broadcast_to(a[i], (len(j), HASHES)), b[j], least)
-                found += [(min(an[i], x), max(an[i], x), h) for x, h in zip(bn[j[alive]].tolist(), hits.tolist(), strict=True)]
-        return pd.DataFrame(found, columns=["a", "b", "hits"]).astype("int64")
+                yield i, j
 
-    return compare
 
+def _hopeful(least: list[int]):
+    def nodes(block: pd.DataFrame) -> pd.DataFrame:
+        hit = np.zeros(len(block), bool)
+        for i, j in _block_pairs(block, least):
+            hit[i] = True
+            hit[j] = True
+        return block.loc[hit, ["band", "x", "y", "nid", "comp", "side", "rank"]]
 
-def _leftovers(bands: DataFrame, nodes: DataFrame, comp: DataFrame, least: list[int]) -> DataFrame:
-    """Pairs of one band in different components that survive the posterior test: (a, b, hits).
+    return nodes
 
-    Buckets are cut into chunks of about BLOCK nodes; a task compares two chunks, never a whole bucket.
-    """
-    rows = bands.join(comp, "nid", "left").select("band", "nid", F.coalesce("comp", "nid").alias("comp"))
+
+def alike(p: np.ndarray, q: np.ndarray) -> bool:
+    """Exact test on sorted sets."""
+    if min(len(p), len(q)) * 100 < PERCENT * max(len(p), len(q)):
+        return False
+    both = np.sort(np.concatenate([p, q]), kind="stable")
+    common = int((both[1:] == both[:-1]).sum())
+    return 100 * common >= PERCENT * (len(p) + len(q) - common)
+
+
+def _joining(least: list[int]):
+    def links(block: pd.DataFrame) -> pd.DataFrame:
+        """Links that join components; a pair that earlier links of the block have joined needs no check."""
+        sets = [np.frombuffer(x, np.uint64) for x in block["set"]]
+        nid, up = block.nid.to_numpy(), {c: c for c in block.comp}
+
+        def root(c: int) -> int:
+            while up[c] != c:
+                up[c] = c = up[up[c]]
+            return c
+
+        comp, found = block.comp.tolist(), []
+        for i, js in _block_pairs(block, least):
+            for j in js.tolist():
+                a, b = root(comp[i]), root(comp[j])
+                if a != b and alike(sets[i], sets[j]):
+                    up[max(a, b)] = min(a, b)
+                    found.append((min(nid[i], nid[j]), max(nid[i], nid[j])))
+        return pd.DataFrame(found, columns=["a", "b"]).astype("int64")
+
+    return links
+
+
+MEMBER = "band bigint, x int, y int, nid bigint, comp bigint, side int, rank int"
+
+
+def _mixed_blocks(bands: DataFrame, comp: DataFrame) -> DataFrame:
+    """Members of buckets that hold several components, dealt into blocks of two chunks of about BLOCK nodes each."""
+    rows = bands.join(comp, "nid", "left").select("band", "rank", "nid", F.coalesce("comp", "nid").alias("comp"))
     mixed = rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
     rows = rows.join(mixed.select("band", F.ceil(F.col("n") / BLOCK).cast("int").alias("chunks")), "band")
-    mine = F.pmod(F.xxhash64("nid"), F.col("chunks")).cast("int")
-    rows = rows.withColumn("chunk", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    rows = rows.select("band", "nid", "comp", F.least("chunk", "other").alias("x"), F.greatest("chunk", "other").alias("y"),
-                       F.when(F.col("chunk") == F.col("other"), 2).when(F.col("chunk") < F.col("other"), 0).otherwise(1).alias("side"))
-    rows = rows.join(nodes.select("nid", "sig"), "nid")
-    return rows.groupBy("band", "x", "y").applyInPandas(_across(least), "a bigint, b bigint, hits bigint").distinct()
+    rows = rows.withColumn("chunk", F.pmod(F.xxhash64("nid"), F.col("chunks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    side = F.when(F.col("chunk") == F.col("other"), 2).when(F.col("chunk") < F.col("other"), 0).otherwise(1)
+    return rows.select("band", F.least("chunk", "other").alias("x"), F.greatest("chunk", "other").alias("y"), "nid", "comp", side.alias("side"), "rank")
 
 
 def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept for every row; kept rows bear their component's own doc_id."""
+    """doc_id, n_shingles, component_id, kept for every row; kept rows bear their component's own doc_id.
+
+    th (hash of the text) and keep_row mark one (doc_id, text) of each component.
+    """
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("th"))
     signed = cut(texts.mapInArrow(_signed, SIGNED), "near-signed")
     least = least_matches(PERCENT, miss)
     nodes = signed.where("fp is not null").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th", "sig")).alias("one"))
     nodes = cut(nodes.select(F.monotonically_increasing_id().alias("nid"), "fp", "one.doc_id", "one.th", "one.sig"), "near-nodes")
-    bands = cut(nodes.select("nid", "sig").mapInArrow(_banded, "band bigint, nid bigint"), "near-bands")
+    bands = cut(nodes.select("nid", "sig").mapInArrow(_banded, "band bigint, nid bigint, rank int"), "near-bands")
     shared = bands.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("nid").alias("a")).where("n > 1").select("band", "a")
-    rows = cut(bands.join(shared, "band").select("band", "a", "nid"), "near-buckets")
-    bands = rows.select("band", "nid")
+    rows = cut(bands.join(shared, "band").select("band", "a", "nid", "rank"), "near-buckets")
+    bands = rows.select("band", "nid", "rank")
     pairs = rows.where("a <> nid").select("a", F.col("nid").alias("b")).distinct()
     sig = lambda c: nodes.select(F.col("nid").alias(c), F.col("sig").alias(f"sig_{c}"))
     likely = cut(pairs.join(sig("a"), "a").join(sig("b"), "b").mapInArrow(_pruner(least), "a bigint, b bigint, hits bigint"), "near-likely")
@@ -239,15 +279,32 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     rest = open_pairs(likely).join(best, ["a", "b"], "left_anti")
     link_sets.append(cut(_verified(rest, sets), "near-links"))
     comp = components(link_sets[0].unionByName(link_sets[1]))
-    more = cut(_leftovers(bands, nodes, comp, least), "near-more").join(likely, ["a", "b"], "left_anti")
-    more = cut(more.select("a", "b"), "near-more")
-    lacking = more.select(F.explode(F.array("a", "b")).alias("nid")).distinct().join(sets, "nid", "left_anti")
-    if more.limit(1).count():
-        link_sets.append(cut(_verified(more, sets.unionByName(cut(_sets_for(lacking, nodes, texts), "near-sets"))), "near-links"))
-        every = link_sets[0].unionByName(link_sets[1]).unionByName(link_sets[2])
-        comp = components(every)
-    named = nodes.select("nid", "fp", "doc_id").join(comp, "nid", "left").withColumn("comp", F.coalesce("comp", "nid"))
-    names = named.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
-    out = signed.select("doc_id", "th", "n_shingles", "fp").join(named.join(names, "comp").select("fp", "component_id"), "fp", "left")
-    out = out.withColumn("component_id", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("component_id")))
-    return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+    # Members that still have a promising partner in another component of their bucket are compared in blocks.
+    blocks = ["band", "x", "y"]
+    open_ = _mixed_blocks(bands, comp).join(nodes.select("nid", "sig"), "nid")
+    open_ = cut(open_.groupBy(*blocks).applyInPandas(_hopeful(least), MEMBER), "near-open")
+    lacking = open_.select("nid").distinct().join(sets, "nid", "left_anti")
+    sets = sets.unionByName(cut(_sets_for(lacking, nodes, texts), "near-sets"))
+    full = open_.join(nodes.select("nid", "sig"), "nid").join(sets, "nid")
+    link_sets.append(cut(full.groupBy(*blocks).applyInPandas(_joining(least), "a bigint, b bigint").distinct(), "near-links"))
+    if link_sets[2].limit(1).count():
+        comp = components(link_sets[0].unionByName(link_sets[1]).unionByName(link_sets[2]))
+    named = nodes.select("nid", "fp", "doc_id", "th").join(comp, "nid", "left").withColumn("comp", F.coalesce("comp", "nid"))
+    head = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th")).alias("head")
+    names = named.groupBy("comp").agg(head)
+    out = signed.select("doc_id", "th", "n_shingles", "fp").join(named.join(names, "comp").select("fp", "head"), "fp", "left")
+    alone = F.col("fp").isNull()
+    out = out.withColumn("component_id", F.when(alone, F.col("doc_id")).otherwise(F.col("head.doc_id")))
+    same = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    return out.select("doc_id", "n_shingles", "component_id", same.alias("kept"), "th", (alone | (same & (F.col("th") == F.col("head.th")))).alias("keep_row"))
+
+
+NO_ID = -(1 << 63)
+
+
+def keep_one(docs: DataFrame, miss: float = MISS) -> DataFrame:
+    """One row of each component, all columns. Rows equal in doc_id and text are one document here."""
+    key = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))
+    kept = near_duplicates(docs, miss).where("keep_row").select(key.alias("_d"), F.col("th").alias("_th"))
+    rows = docs.withColumn("_d", key).withColumn("_th", F.xxhash64("text"))
+    return rows.join(kept, ["_d", "_th"], "left_semi").dropDuplicates(["_d", "_th"]).select(docs.columns)
