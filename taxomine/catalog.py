@@ -2,10 +2,95 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
 
+from taxomine import oracle
+from taxomine.operators import experiments, relational
+from taxomine.operators import leaf_miner as lm
+from taxomine.operators.descent import mine_by_descent
+from taxomine.operators.expand import with_support
+from taxomine.operators.levelwise import mine_levelwise
+from taxomine.operators.partition_miner import Result, mine_maximal
+from taxomine.operators.support import ENGINES, SupportEngine
+from taxomine.sources.baskets import Baskets, contract, min_count
+from taxomine.streaming import queries as streams
+from taxomine.workloads import WORKLOADS
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+#: Workload and the minimum supports at which its answer says something (FIXTURES.md).
+MAXIMAL = {
+    "parts_noun": "0.05", "parts_type": "0.02", "supp_geo": "0.05", "events_userday": "0.02", "calendar": "0.3", "hosts": "0.1", "dims": "0.3", "words": "0.9",
+    "region_nation": "0.1", "parts_levels3": "0.05", "parts_levels4": "0.05", "parts_levels5": "0.05", "parts_levels6": "0.05", "parts_levels7": "0.05",
+}
+LOWER = {"parts_noun": ("0.02", "0.01"), "supp_geo": ("0.1",), "events_userday": ("0.05",), "calendar": ("0.4",)}
+ALL_FREQUENT = {"supp_geo": "0.1", "events_userday": "0.05", "calendar": "0.4"}
+NUMS, SIGMAS = (1, 5, 10, 20, 50, 100), (-1.0, -0.8, -0.5, 0.0, 0.5, 0.8, 1.0)
+
+
+def _mined(workload: str, run: Callable[[Baskets], Result]) -> Query:
+    return lambda spark, sf: run(WORKLOADS[workload](spark, sf).baskets()).to_df(spark)
+
+
+def _basic(b: Baskets, minsup: str, **options) -> Result:
+    """Level-wise on baskets without infrequent items (they can be in no answer)."""
+    return mine_levelwise(contract(b, min_count(minsup, b.n))[0], minsup, **options)
+
+
+def _expanded(b: Baskets, minsup: str) -> Result:
+    short, counts = contract(b, min_count(minsup, b.n))
+    return with_support(mine_maximal(short, minsup, contracted=False, lean=True), SupportEngine(short, counts=counts))
+
+
+def _leaf(spark: SparkSession, sf: str, how: str) -> DataFrame:
+    b = WORKLOADS["dims"](spark, sf).baskets()
+    least = min_count("0.3", b.n)
+    fixed, tail = (), tuple(b.taxonomy.leaves)
+    if how == "grouped":
+        from pyspark.sql import functions as F
+
+        tasks = spark.createDataFrame([(0, [], list(tail))], "task int, fixed array<int>, tail array<int>")
+        found = {tuple(r["items"]): r["support_count"] for r in lm.mine_grouped(b, tasks, least).where(F.size("items") > 0).collect()}
+    else:
+        run = {"search": lm.mine, "levelwise": lm.mine_levelwise_leaves, "fpgrowth": lm.mine_fpgrowth}[how]
+        found = run(b, fixed, tail, least)
+    return Result("leaf", b.taxonomy, found, b.n).to_df(spark)
+
+
+def _with_sql() -> dict[str, tuple[Query, str]]:
+    sql, out = oracle.mining_sql, {}
+    for w, m in MAXIMAL.items():
+        out[f"max_{w}"] = (_mined(w, lambda b, m=m: mine_maximal(b, m)), sql(w, m))
+    for w, ms in LOWER.items():
+        for m in ms:
+            out[f"max_{w}_{m[2:]}"] = (_mined(w, lambda b, m=m: mine_maximal(b, m)), sql(w, m))
+    for w, m in ALL_FREQUENT.items():
+        every = sql(w, m, "all")
+        out[f"levelwise_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m)), every)
+        out[f"cumulate_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, trim_ancestors=True)), every)
+        out[f"estmerge_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, estimate_fraction=0.3, seed=1)), every)
+        out[f"expand_{w}"] = (_mined(w, lambda b, m=m: _expanded(b, m)), every)
+    out["lattice_region"] = (_mined("region_nation", lambda b: mine_by_descent(b, "0.1")), sql("region_nation", "0.1"))
+    out["lattice_region_repeats"] = (_mined("region_nation", lambda b: mine_by_descent(b, "0.1", dedupe=False)), sql("region_nation", "0.1"))
+    small = sql("events_userday", "0.05")
+    for name, prune in {"1_widest": ("children", "leaves"), "2_children": ("widest", "leaves"), "3_leaves": ("widest", "children")}.items():
+        out[f"ablate_prune{name}"] = (_mined("region_nation", lambda b, p=prune: mine_maximal(b, "0.1", prune=p)), sql("region_nation", "0.1"))
+    for n in NUMS:
+        out[f"batch_num_{n}"] = (_mined("region_nation", lambda b, n=n: mine_maximal(b, "0.1", num=n, contracted=False)), sql("region_nation", "0.1"))
+    for s in SIGMAS:
+        name = str(s).replace("-", "m").replace(".", "_")
+        out[f"batch_sigma_{name}"] = (_mined("region_nation", lambda b, s=s: mine_maximal(b, "0.1", num=20, sigma=s, seed=3, contracted=False)), sql("region_nation", "0.1"))
+    for e in ENGINES:
+        out[f"engine_{e}"] = (_mined("events_userday", lambda b, e=e: mine_maximal(b, "0.05", engine=e)), small)
+    for how in ("search", "levelwise", "fpgrowth", "grouped"):
+        out[f"leaf_{how}"] = (lambda spark, sf, how=how: _leaf(spark, sf, how), sql("dims", "0.3", "leaves"))
+    return out | relational.QUERIES
+
+
+def queries() -> dict[str, Query]:
+    return {k: q for k, (q, _) in _with_sql().items()} | experiments.QUERIES | streams.QUERIES
+
+
+def oracle_sql() -> dict[str, str]:
+    return {k: s for k, (_, s) in _with_sql().items() if s} | streams.SQL | experiments.SQL

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import heapq
 import random
+from collections.abc import Iterator
 
 from taxomine.operators.search import Search, Slot
 
@@ -25,6 +26,12 @@ def level_probabilities(levels: int, sigma: float) -> list[float]:
     return [w / total for w in weight]
 
 
+def _below(slot: Slot, nodes: list) -> Iterator[Slot]:
+    """Speculative children, made one by one."""
+    for i, node in enumerate(nodes):
+        yield Slot(node, slot.depth + 1, path=(*slot.path, i))
+
+
 class MixedFrontier:
     """Batches of at most ``num`` unknown itemsets."""
 
@@ -68,8 +75,7 @@ class MixedFrontier:
                 break
             _, grown = rules.expand(child.node, memo, guess=True)
             if grown:
-                below = (Slot(k, child.depth + 1, path=(*child.path, i)) for i, k in enumerate(grown))
-                heapq.heappush(live.setdefault(child.depth, []), (child.path, id(child), below))
+                heapq.heappush(live.setdefault(child.depth, []), (child.path, id(child), _below(child, grown)))
         return list(batch)
 
 

@@ -62,7 +62,7 @@ class Result:
 def needed_counts(rules: Rules, memo: dict[Items, int]) -> set[Items]:
     """The counts that a run with one count a pass asks for: a replay with the memo, without data."""
     asked: set[Items] = set()
-    replay = Search(Rules(rules.taxonomy, rules.least, rules.prune, rules.order, rules.lookahead, rules.guard))
+    replay = Search(Rules(rules.taxonomy, rules.least, rules.prune, rules.order, rules.lookahead, rules.guard, rules.lean))
     replay.run(lambda sets: {s: memo[s] for s in sets}, lambda s: [asked.add(x) or x for x in one_at_a_time(s)])
     return asked
 
@@ -81,12 +81,13 @@ def mine_maximal(
     lookahead: bool = True,
     replay: bool = False,
     guard: int = 2_000_000,
+    lean: bool | None = None,
 ) -> Result:
     """All maximal frequent g-itemsets with exact supports.
 
     num: counts a pass (None: all that proved nodes ask for; 1: unbatched); sigma and seed drive the
     mixed order. contracted: search over frequent g-items and merged baskets only; the answer is the same, counters
-    are those of the smaller tree. replay: also work out how many counts were wasted.
+    are those of the smaller tree. lean (default: as contracted) adds the two saving tests of Rules. replay: also work out how many counts were wasted.
     """
     began = time.time()
     least = min_count(minsup, baskets.n, strict)
@@ -101,7 +102,7 @@ def mine_maximal(
     if baskets.n < least or (len(t) == 1 and t.is_virtual):
         return Result("partition", label_of, {}, baskets.n, {"scans": scans, "nodes_generated": 0})
     support = SupportEngine(baskets, engine, counts)
-    rules = Rules(t, least, tuple(prune), order, lookahead, guard)
+    rules = Rules(t, least, tuple(prune), order, lookahead, guard, contracted if lean is None else lean)
     search = Search(rules)
     search.memo |= {(i,): c for i, c in counts.items()}
     batch: Callable = everything if num is None else one_at_a_time if num == 1 else MixedFrontier(num, sigma, seed)

@@ -42,7 +42,11 @@ class Slot:
 
 @dataclass
 class Rules:
-    """What the search does at a node; prunings can be switched off one by one without changing the answer."""
+    """What the search does at a node; prunings can be switched off one by one without changing the answer.
+
+    lean adds two tests that only save work: a node whose least set (fixed and pivot) is infrequent closes, and optional
+    items that are infrequent with the fixed part are dropped. Counters of a lean search are not those of the plain one.
+    """
 
     taxonomy: Taxonomy
     least: int
@@ -50,6 +54,7 @@ class Rules:
     order: str = "support"
     lookahead: bool = True
     guard: int = 2_000_000
+    lean: bool = False
     created: int = field(default=1)
 
     def frequent(self, memo: Memo, items: Items) -> bool:
@@ -70,6 +75,13 @@ class Rules:
                 return
             yield from (w for i in node.tail if (w := tuple(sorted((*node.head, i)))) not in memo)
             return
+        if self.lean:
+            node, lacking = self.trimmed(node, memo)
+            if node is None:
+                return
+            yield from lacking
+            if lacking:
+                return
         widest = node.widest(self.taxonomy)
         if self._needs_widest(node):
             if widest not in memo:
@@ -81,6 +93,18 @@ class Rules:
                 if (w := tuple(sorted((*node.fixed, k)))) not in memo:
                     yield w
 
+    def trimmed(self, node: ct.ClassNode, memo: Memo) -> tuple[ct.ClassNode | None, list[Items]]:
+        """(node without hopeless optional items, counts that this lacks); no node if its least set is infrequent."""
+        base = tuple(sorted((*node.fixed, *(() if node.pivot is None else (node.pivot,)))))
+        lacking = [base] if base and base not in memo else []
+        if base and not lacking and memo[base] < self.least:
+            return None, []
+        if node.pivot is not None or not node.optional:
+            return node, lacking
+        ones = {x: tuple(sorted((*node.fixed, x))) for x in node.optional}
+        lacking += [s for s in ones.values() if s not in memo]
+        return ct.ClassNode(node.fixed, None, tuple(x for x in node.optional if memo.get(ones[x], self.least) >= self.least)), lacking
+
     def _needs_widest(self, node: ct.ClassNode) -> bool:
         """Without the first pruning only finished sets are tested."""
         return "widest" in self.prune or (node.pivot is None and not node.optional)
@@ -94,6 +118,12 @@ class Rules:
         has = lambda s: memo[s] >= self.least if s in memo else None
         if isinstance(node, LeafGroup):
             return self._expand_leaf(node, memo, guess)
+        if self.lean:
+            node, lacking = self.trimmed(node, memo)
+            if node is None:
+                return None, []
+            if lacking and not guess:
+                return None
         if self._needs_widest(node):
             known = has(node.widest(self.taxonomy))
             if known is None and not guess:
@@ -112,7 +142,7 @@ class Rules:
             return None, ct.split_pivot(self.taxonomy, node, kids)
         if ct.all_leaves(self.taxonomy, node.optional):
             if "leaves" in self.prune:
-                return None, [LeafGroup(node.fixed, tuple(sorted(node.optional)), False)]
+                return None, [LeafGroup(node.fixed, tuple(sorted(node.optional)), self.lean)]
             return None, ct.enumerate_subsets(node)
         return None, ct.split_optional(self.taxonomy, node)
 
