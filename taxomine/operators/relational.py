@@ -399,11 +399,11 @@ def child_rank(spark: SparkSession, sf: str) -> DataFrame:
     return _nation_support(spark, sf).withColumns({"place": F.row_number().over(w), "rnk": F.rank().over(v), "dense": F.dense_rank().over(v)})
 
 
-@query("parent_share", f"WITH {SUPPORT} SELECT r_name, n_name, support, CAST(support * 1000000 // sum(support) OVER (PARTITION BY r_name) AS BIGINT) AS millionths, lag(support) OVER (PARTITION BY r_name ORDER BY n_name) AS before FROM s")
+@query("parent_share", f"WITH {SUPPORT} SELECT r_name, n_name, support, CAST(support * 1000000 // sum(support) OVER (PARTITION BY r_name) AS BIGINT) AS millionths, coalesce(lag(support) OVER (PARTITION BY r_name ORDER BY n_name), 0) AS before FROM s")
 def parent_share(spark: SparkSession, sf: str) -> DataFrame:
     s = _nation_support(spark, sf)
     w = Window.partitionBy("r_name")
-    return s.withColumn("millionths", F.floor(F.col("support") * 1000000 / F.sum("support").over(w)).cast("bigint")).withColumn("before", F.lag("support").over(w.orderBy("n_name")))
+    return s.withColumn("millionths", F.floor(F.col("support") * 1000000 / F.sum("support").over(w)).cast("bigint")).withColumn("before", F.coalesce(F.lag("support").over(w.orderBy("n_name")), F.lit(0)))
 
 
 @query("support_running", f"WITH {SUPPORT} SELECT r_name, n_name, CAST(sum(support) OVER (PARTITION BY r_name ORDER BY n_name ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running, CAST(max(support) OVER (PARTITION BY r_name ORDER BY n_name ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS BIGINT) AS near FROM s")
