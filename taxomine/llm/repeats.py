@@ -187,22 +187,46 @@ def _key_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray
         yield pa.Table.from_batches(held).combine_chunks()
 
 
-def _searched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Occurrences of maximal repeats: one row for each (repeat, segment class, start)."""
-    for table in _key_batches(batches):
-        texts = table["text"].to_pylist()
-        windows = np.array([len(x) for x in texts], np.int64) - WIDTH + 1
-        found = repeats_of(texts, windows)
-        if not found:
-            continue
-        seg = np.concatenate([f[1] for f in found])
-        start = np.concatenate([f[2] for f in found])
-        length = np.repeat([f[0] for f in found], [len(f[1]) for f in found])
-        group = np.repeat([int.from_bytes(hashlib.blake2b(texts[f[1][0]][f[2][0] : f[2][0] + f[0]], digest_size=8).digest(), "little", signed=True) for f in found], [len(f[1]) for f in found])
-        take = pa.array(seg)
-        yield pa.RecordBatch.from_arrays(
-            [table["key"].combine_chunks().take(take), table["class"].combine_chunks().take(take), pa.array(group), pa.array(start), pa.array(length)],
-            names=["key", "class", "repeat", "start", "length"])
+def _covered(found: list[tuple[int, np.ndarray, np.ndarray]], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(segment, start, stop) of the merged runs that occurrences cover; ``length``: more than any segment has."""
+    seg = np.concatenate([f[1] for f in found])
+    start = np.concatenate([f[2] for f in found]) + seg * length
+    stop = start + np.repeat([f[0] for f in found], [len(f[1]) for f in found])
+    order = np.argsort(start, kind="stable")
+    start, stop = start[order], np.maximum.accumulate(stop[order])
+    new = np.ones(len(start), bool)
+    new[1:] = start[1:] > stop[:-1]
+    first = np.flatnonzero(new)
+    last = np.concatenate([first[1:] - 1, [len(start) - 1]])
+    which = start[first] // length
+    return which, start[first] - which * length, stop[last] - which * length
+
+
+def _searched(groups: bool):
+    """One row for each occurrence (repeat, segment class, start), or only the runs that occurrences cover (repeat 0)."""
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in _key_batches(batches):
+            texts = table["text"].to_pylist()
+            windows = np.array([len(x) for x in texts], np.int64) - WIDTH + 1
+            found = repeats_of(texts, windows)
+            if not found:
+                continue
+            if groups:
+                seg, start = (np.concatenate([f[i] for f in found]) for i in (1, 2))
+                each = [len(f[1]) for f in found]
+                length = np.repeat([f[0] for f in found], each)
+                names = [hashlib.blake2b(texts[f[1][0]][f[2][0] : f[2][0] + f[0]], digest_size=8).digest() for f in found]
+                group = np.repeat([int.from_bytes(x, "little", signed=True) for x in names], each)
+            else:
+                seg, start, stop = _covered(found, max(map(len, texts)) + 1)
+                length, group = stop - start, np.zeros(len(seg), np.int64)
+            take = pa.array(seg)
+            yield pa.RecordBatch.from_arrays(
+                [table["key"].combine_chunks().take(take), table["class"].combine_chunks().take(take), pa.array(group), pa.array(start), pa.array(length)],
+                names=["key", "class", "repeat", "start", "length"])
+
+    return search
 
 
 def _clipped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -266,8 +290,11 @@ class Repeats:
         return rows.select("repeat", "length", F.when(F.col("d") != NO_ID, F.col("d")).alias("doc_id"), "start")
 
 
-def find_repeats(docs: DataFrame, hot: int = HOT) -> Repeats:
-    """Search all documents for strings of WIDTH bytes that start at two places or more."""
+def find_repeats(docs: DataFrame, hot: int = HOT, groups: bool = False) -> Repeats:
+    """Search all documents for strings of WIDTH bytes that start at two places or more.
+
+    groups: keep every maximal repeat with its occurrences, for ``Repeats.groups``; else only what they cover.
+    """
     texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("d"), F.xxhash64("text").alias("th"), "text", "doc_id")
     rows = cut(texts.select("d", "th", "text").mapInArrow(_segmented, SEGMENT), "repeat-segments")
     twice = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
@@ -279,7 +306,7 @@ def find_repeats(docs: DataFrame, hot: int = HOT) -> Repeats:
     clipped = cut(texts.join(wanted, ["d", "th"]).select("text", "wanted").mapInArrow(_clipped, "key bigint, class bigint, text binary"), "repeat-texts")
     large = cut(mixed.where(F.col("kinds") > hot).select("key"), "repeat-hot")
     near = clipped.join(large, "key", "left_anti")
-    near = near.repartition("key").sortWithinPartitions("key", "class").mapInArrow(_searched, REPEAT)
+    near = near.repartition("key").sortWithinPartitions("key", "class").mapInArrow(_searched(groups), REPEAT)
     single = cut(clipped.join(large, "key", "left_semi").mapInArrow(_single_windows, "key bigint, class bigint, h1 bigint, h2 bigint, start bigint"), "repeat-windows")
     again = single.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h1", "h2")
     far = single.join(again, ["h1", "h2"]).select("key", "class", F.col("h1").alias("repeat"), "start", F.lit(WIDTH).cast("bigint").alias("length"))
