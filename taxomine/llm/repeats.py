@@ -83,42 +83,41 @@ BASE_BYTES = 7
 def suffix_array(data: np.ndarray, bounds: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(order, lcp): the suffixes at ``starts`` sorted, and common prefix lengths of neighbours (lcp[0] = 0).
 
-    A suffix ends with its segment (bounds: n + 1 offsets). Ranks double from seven bytes on.
+    A suffix ends with its segment (bounds: n + 1 offsets). Ranks double from seven bytes on and only the last
+    are kept; common prefixes come from a binary search over substring hashes, so memory is some 40 bytes a byte.
     """
-    n = len(data)
-    end = np.repeat(bounds[1:], np.diff(bounds))
-    value = np.zeros(n + BASE_BYTES, np.int64)
-    value[:n] = data.astype(np.int64) + 1
-    place = np.arange(n)
-    packed = np.zeros(n, np.int64)
+    n, size = len(data), np.diff(bounds)
+    end = np.repeat(bounds[1:].astype(np.int32), size)
+    place = np.arange(n, dtype=np.int32)
+    key = np.zeros(n, np.int64)
     for i in range(BASE_BYTES):
-        packed = packed * 257 + np.where(place + i < end, value[i : i + n], 0)
-    ranks, reach, length = [], BASE_BYTES, int(np.diff(bounds).max()) if n else 0
-    key = packed
-    while True:
+        key *= 257
+        m = max(0, n - i)
+        key[:m] += np.where(place[:m] + i < end[:m], data[i:].astype(np.int16) + 1, 0)
+    reach, length = BASE_BYTES, int(size.max()) if n else 0
+    rank = np.zeros(n + 1, np.int32)
+    while n:
         order = np.argsort(key)
-        s = key[order]
-        rank = np.zeros(n + 1, np.int64)
-        rank[order] = np.cumsum(np.concatenate([[1], s[1:] != s[:-1]])) if n else 0
-        ranks.append((reach, rank))
+        key = key[order]
+        rank[order] = np.cumsum(np.concatenate([[True], key[1:] != key[:-1]]), dtype=np.int32)
+        del order
         if reach >= length:
             break
-        nxt = np.where(place + reach < end, place + reach, n)
-        key = rank[:n] * (n + 1) + rank[nxt]
+        nxt = place + np.int32(reach)
+        key = rank[:n] * np.int64(n + 1) + rank[np.where(nxt < end, nxt, n)]
         reach *= 2
-    order = starts[np.argsort(ranks[-1][1][starts], kind="stable")]
+    order = starts[np.argsort(rank[starts], kind="stable")]
+    del key, rank, place
     lcp = np.zeros(len(order), np.int64)
-    i, j = order[:-1], order[1:]
-    most = np.minimum(end[i] - i, end[j] - j)
-    off = np.zeros(len(i), np.int64)
-    for reach, rank in reversed(ranks):
-        inside = off < most
-        same = inside & (rank[np.where(inside, i + off, n)] == rank[np.where(inside, j + off, n)])
-        off = np.where(same, np.minimum(off + reach, most), off)
-    for _ in range(BASE_BYTES - 1):
-        inside = off < most
-        off += inside & (value[np.where(inside, i + off, 0)] == value[np.where(inside, j + off, 0)])
-    lcp[1:] = off
+    if len(order) > 1:
+        i, j = order[:-1], order[1:]
+        c = tk.prefix_hash(data)
+        low, high = np.zeros(len(i), np.int64), np.minimum(end[i] - i, end[j] - j)
+        while (open_ := low < high).any():
+            mid = (low + high + 1) // 2
+            same = tk.range_hash(c, i, i + mid) == tk.range_hash(c, j, j + mid)
+            low, high = np.where(open_ & same, mid, low), np.where(open_ & ~same, mid - 1, high)
+        lcp[1:] = low
     return order, lcp
 
 
