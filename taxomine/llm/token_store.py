@@ -36,6 +36,7 @@ END_ID = 0
 CACHE_CHUNKS = 1_000_000
 #: Bytes of text that are cut and encoded at once.
 ENCODE_BYTES = 1 << 23
+DIRECT = np.uint32(1 << 31)
 MAGIC = b"TIDX1\0\0\0"  # index files
 
 
@@ -82,9 +83,10 @@ class ChunkEncoder:
         for chunk, found in zip(alone, self.tokenizer.encode_batch(alone, add_special_tokens=False), strict=True):
             self.cache[chunk] = np.array(found.ids, np.uint32).tobytes()
         # Space-led chunks keep their ids side by side, so all of them are encoded as one text and told apart by length.
-        for i in range(0, len(joined), 2000):
-            some = joined[i : i + 2000]
-            ids = np.array(self.tokenizer.encode("".join(some), add_special_tokens=False).ids, np.uint32)
+        runs = [joined[i : i + 2000] for i in range(0, len(joined), 2000)]
+        whole = self.tokenizer.encode_batch_fast(["".join(some) for some in runs], add_special_tokens=False)
+        for some, found in zip(runs, whole, strict=True):
+            ids = np.array(found.ids, np.uint32)
             ends = np.searchsorted(np.cumsum(self.width[ids]), np.cumsum([len(c.encode()) for c in some]), "left") + 1
             raw, at = ids.tobytes(), 0
             for c, end in zip(some, ends.tolist(), strict=True):
@@ -143,6 +145,7 @@ def build_mph(keys: np.ndarray, per_bucket: int = 4) -> np.ndarray:
     """Displacement seeds by bucket for distinct integer keys: key -> slot in [0, len(keys)).
 
     Buckets are placed from the largest down; for each, seeds are tried until all of its keys fall in free slots.
+    Buckets of one key come last and take the free slots as they are: DIRECT marks a seed that is the slot itself.
     """
     n = len(keys)
     n_buckets = max(1, -(-n // per_bucket))
@@ -153,26 +156,27 @@ def build_mph(keys: np.ndarray, per_bucket: int = 4) -> np.ndarray:
     taken, seeds = np.zeros(n, bool), np.zeros(n_buckets, np.uint32)
     tries = np.arange(1, 65, dtype=np.uint64)
     for b in np.argsort(-size, kind="stable"):
-        if not size[b]:
+        if size[b] < 2:
             break
         mine, base = keys[order[first[b] : first[b + 1]]], 0
         while True:
             slots = (_seeded(mine[None, :], tries[:, None] + tk.U(base)) % tk.U(n)).astype(np.int64)
             free = ~taken[slots].any(1)
-            if len(mine) > 1:
-                s = np.sort(slots, 1)
-                free &= (s[:, 1:] != s[:, :-1]).all(1)
+            s = np.sort(slots, 1)
+            free &= (s[:, 1:] != s[:, :-1]).all(1)
             if free.any():
                 at = int(np.argmax(free))
                 seeds[b], taken[slots[at]] = base + int(tries[at]), True
                 break
             base += len(tries)
+    seeds[size == 1] = np.flatnonzero(~taken).astype(np.uint32) | DIRECT
     return seeds
 
 
 def mph_slots(keys: np.ndarray, seeds: np.ndarray, n: int) -> np.ndarray:
     bucket = (_seeded(keys, 0) % tk.U(len(seeds))).astype(np.int64)
-    return (_seeded(keys, seeds[bucket]) % tk.U(n)).astype(np.int64)
+    seed = seeds[bucket]
+    return np.where(seed & DIRECT, (seed & ~DIRECT).astype(np.int64), (_seeded(keys, seed) % tk.U(n)).astype(np.int64))
 
 
 def pack_index(keys: np.ndarray, offsets: np.ndarray, lengths: np.ndarray) -> bytes:
