@@ -253,7 +253,7 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     th (hash of the text) and keep_row mark one (doc_id, text) of each component.
     """
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("th"))
-    signed = cut(texts.mapInArrow(_signed, SIGNED), "near-signed")
+    signed = cut(tk.in_small_batches(texts).mapInArrow(_signed, SIGNED), "near-signed")
     least = least_matches(PERCENT, miss)
     nodes = signed.where("fp is not null").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th", "sig")).alias("one"))
     nodes = cut(nodes.select(F.monotonically_increasing_id().alias("nid"), "fp", "one.doc_id", "one.th", "one.sig"), "near-nodes")

@@ -122,7 +122,7 @@ def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def features(docs: DataFrame) -> DataFrame:
     """Measures and votes (one digit a rule: 0 bad, 1 abstains, 2 good) of every document."""
-    return docs.select("doc_id", "text").mapInArrow(_measured, FEATURES)
+    return tk.in_small_batches(docs.select("doc_id", "text")).mapInArrow(_measured, FEATURES)
 
 
 def fit_label_model(votes: np.ndarray, counts: np.ndarray, rounds: int = 100, tolerance: float = 1e-9) -> dict:

@@ -295,7 +295,7 @@ def find_repeats(docs: DataFrame, hot: int = HOT, groups: bool = False) -> Repea
     groups: keep every maximal repeat with its occurrences, for ``Repeats.groups``; else only what they cover.
     """
     texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("d"), F.xxhash64("text").alias("th"), "text", "doc_id")
-    rows = cut(texts.select("d", "th", "text").mapInArrow(_segmented, SEGMENT), "repeat-segments")
+    rows = cut(tk.in_small_batches(texts.select("d", "th", "text")).mapInArrow(_segmented, SEGMENT), "repeat-segments")
     twice = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
     kept = cut(rows.join(twice, "key"), "repeat-kept")
     classes = cut(kept.groupBy("key", "class").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("d", "th", "pos")).alias("one")), "repeat-classes")

@@ -100,6 +100,17 @@ def slices(batch: pa.RecordBatch, text: str = "text", most: int = SLICE_BYTES) -
     yield batch.slice(start)
 
 
+def in_small_batches(df, rows: int = 1000, size: int = 4 << 20):
+    """df, with Arrow batches of its session held to so many rows and about so many bytes.
+
+    With the usual 10,000 rows a batch of documents fills tens of MB in the JVM and in each Python worker.
+    """
+    conf = df.sparkSession.conf
+    conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(size))
+    return df
+
+
 def with_columns(docs, judge: Callable[[pa.Array], dict[str, pa.Array]], schema: str, most: int = SLICE_BYTES):
     """docs plus columns that ``judge`` makes from slices of the text; every row and column is passed through.
 
@@ -114,7 +125,7 @@ def with_columns(docs, judge: Callable[[pa.Array], dict[str, pa.Array]], schema:
 
     from pyspark.sql.types import StructType
 
-    return docs.mapInArrow(run, StructType(docs.schema.fields + StructType.fromDDL(schema).fields))
+    return in_small_batches(docs).mapInArrow(run, StructType(docs.schema.fields + StructType.fromDDL(schema).fields))
 
 
 @dataclass

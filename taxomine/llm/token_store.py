@@ -276,7 +276,7 @@ def write_store(docs: DataFrame, tokenizer_path: str, folder: str | None = None,
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
     order = F.col("doc_id").asc_nulls_first()
     rows = (rows.repartitionByRange(shards, order) if shards else rows.repartitionByRange(order)).sortWithinPartitions(order, "text")
-    return folder, cut(rows.mapInArrow(_writer(folder, tokenizer_path), SHARDS), "token-manifest")
+    return folder, cut(tk.in_small_batches(rows).mapInArrow(_writer(folder, tokenizer_path), SHARDS), "token-manifest")
 
 
 READ = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint"
