@@ -27,7 +27,7 @@ from taxomine.llm import textkit as tk
 FEATURES = 1 << 18
 RANK, OVERSAMPLE = 256, 16
 WINDOW, STRIDE = 32, 16
-COSINE = 0.45
+COSINE = 0.36
 #: Shares of an item's words in order: enough alone, and enough with the answer (of whose words ANSWER are found).
 LCS, LCS_WITH_ANSWER, ANSWER = 0.65, 0.5, 0.8
 MIN_WORDS = 6
@@ -70,7 +70,7 @@ def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def inverse_frequencies(docs: DataFrame) -> np.ndarray:
     """idf by feature over all documents. Sums go through 16 tasks, so at most 16 arrays reach the driver."""
-    parts = docs.select("text").mapInArrow(_counted, "docs bigint, df binary").repartition(16).mapInArrow(_summed, "docs bigint, df binary").collect()
+    parts = tk.in_small_batches(docs.select("text")).mapInArrow(_counted, "docs bigint, df binary").repartition(16).mapInArrow(_summed, "docs bigint, df binary").collect()
     df, n = np.zeros(FEATURES, np.int64), 0
     for r in parts:
         n += r["docs"]
@@ -224,17 +224,26 @@ class Benchmark:
         base = np.cumsum(n_blocks) - n_blocks
         start = first[:-1][doc] + (np.arange(len(doc)) - base[doc]) * STRIDE
         stop = np.minimum(start + WINDOW, first[1:][doc])
+        known = self.known[f]
         square = self.idf[f].astype(np.float64) ** 2
-        all_, inside = (np.concatenate([[0.0], np.cumsum(x)]) for x in (square, square * self.known[f]))
+        all_, inside, seen = (np.concatenate([[0], np.cumsum(x)]) for x in (square, square * known, known))
         norm = all_[stop] - all_[start]
         at = np.flatnonzero(inside[stop] - inside[start] >= cosine**2 * norm)
-        size = stop[at] - start[at]
-        rows = np.repeat(start[at], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
-        joint = np.empty((len(at), self.table.shape[1]), np.float32)
-        begin = np.cumsum(size) - size
-        for i in range(0, len(at), 1024):
-            a, b = begin[i], begin[i + 1024] if i + 1024 < len(at) else len(rows)
-            joint[i : i + 1024] = np.add.reduceat(self.table[self.row[f[rows[a:b]]]], begin[i : i + 1024] - a, axis=0)
+        # A window is two blocks; each block that is needed is summed once, over its words of the space.
+        pair = np.flatnonzero(np.append(doc[1:] == doc[:-1], False)[at])
+        needed = np.unique(np.concatenate([at, at[pair] + 1]))
+        words = self.row[f[known]]
+        a, b = seen[start[needed]], seen[np.minimum(start[needed] + STRIDE, first[1:][doc[needed]])]
+        sums = np.zeros((len(needed), self.table.shape[1]), np.float32)
+        full = np.flatnonzero(b > a)
+        for i in range(0, len(full), 2048):
+            some = full[i : i + 2048]
+            size = b[some] - a[some]
+            begin = np.cumsum(size) - size
+            rows = np.repeat(a[some] - begin, size) + np.arange(size.sum())
+            sums[some] = np.add.reduceat(self.table[words[rows]], begin, axis=0)
+        joint = sums[np.searchsorted(needed, at)]
+        joint[pair] += sums[np.searchsorted(needed, at[pair] + 1)]
         return doc[at], start[at], joint / np.sqrt(np.maximum(norm[at], 1e-9))[:, None].astype(np.float32)
 
     def matches(self, texts: pa.Array, cosine: float = COSINE) -> list[dict[int, float]]:
