@@ -45,7 +45,7 @@ def _expanded(b: Baskets, minsup: str) -> Result:
 
 def _leaf(spark: SparkSession, sf: str, how: str) -> DataFrame:
     b = WORKLOADS["dims"](spark, sf).baskets()
-    least = min_count("0.3", b.n)
+    least = min_count("0.05", b.n)
     fixed, tail = (), tuple(b.taxonomy.leaves)
     if how == "grouped":
         from pyspark.sql import functions as F
@@ -84,7 +84,7 @@ def _with_sql() -> dict[str, tuple[Query, str]]:
     for e in ENGINES:
         out[f"engine_{e}"] = (_mined("events_userday", lambda b, e=e: mine_maximal(b, "0.05", engine=e)), small)
     for how in ("search", "levelwise", "fpgrowth", "grouped"):
-        out[f"leaf_{how}"] = (lambda spark, sf, how=how: _leaf(spark, sf, how), sql("dims", "0.3", "leaves"))
+        out[f"leaf_{how}"] = (lambda spark, sf, how=how: _leaf(spark, sf, how), sql("dims", "0.05", "leaves"))
     return out | relational.QUERIES
 
 

@@ -34,6 +34,7 @@ class Slot:
     kids: list[Slot] | None = None
     candidate: Items | None = None
     path: tuple[int, ...] = ()
+    need: Items | None = None  # the first count it lacks
 
     @property
     def closed(self) -> bool:
@@ -188,8 +189,12 @@ class Search:
         left, todo = [], self.waiting[::-1]
         while todo:
             slot = todo.pop()
+            if slot.need is not None and slot.need not in self.memo:
+                left.append(slot)
+                continue
             done = self.rules.expand(slot.node, self.memo)
             if done is None:
+                slot.need = next(iter(self.rules.asks(slot.node, self.memo)))
                 left.append(slot)
                 continue
             slot.candidate, kids = done
