@@ -74,7 +74,7 @@ def draw_key(doc_id: Column, seed: int) -> Column:
     return F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.lit("null"))))
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block: int = 16, seed: int = 17, shard_docs: int = 20_000, carry: tuple[str, ...] = ()) -> DataFrame:
+def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block: int = 16, seed: int = 17, shard_docs: int = 2_000, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, source, size, source_size, target, shard, quota, taken for every document.
 
     Blocks of ``block`` words are apportioned to sources by target, then to each source's shards by

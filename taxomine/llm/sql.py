@@ -75,7 +75,7 @@ targets AS (
 ), source_blocks AS (SELECT source, count(*) AS blocks FROM source_quotients WHERE place <= seats GROUP BY source),
 dealt AS (
   SELECT s.*, t.source_size, t.target, coalesce(b.blocks, 0) AS blocks,
-    CAST(('0x' || substr(draw, 1, 8)) AS BIGINT) % CAST(ceil(t.n_docs / 20000) AS BIGINT) AS shard
+    CAST(('0x' || substr(draw, 1, 8)) AS BIGINT) % CAST(ceil(t.n_docs / 2000) AS BIGINT) AS shard
   FROM sizes s JOIN targets t ON s.source IS NOT DISTINCT FROM t.source LEFT JOIN source_blocks b ON s.source IS NOT DISTINCT FROM b.source
 ), shards AS (
   SELECT source, shard, CAST(sum(size) AS BIGINT) AS shard_size, any_value(blocks) AS blocks FROM dealt GROUP BY source, shard
