@@ -12,7 +12,7 @@ import heapq
 import random
 from collections.abc import Iterator
 
-from taxomine.operators.search import Search, Slot
+from taxomine.operators.search import LeafGroup, Search, Slot
 
 Items = tuple[int, ...]
 
@@ -73,6 +73,8 @@ class MixedFrontier:
                 continue
             if not meet(child):
                 break
+            if isinstance(child.node, LeafGroup) and next(iter(rules.asks(child.node, memo)), None) is not None:
+                continue  # the leaf miner goes on from counts, not from guesses
             _, grown = rules.expand(child.node, memo, guess=True)
             if grown:
                 heapq.heappush(live.setdefault(child.depth, []), (child.path, id(child), _below(child, grown)))

@@ -2,7 +2,7 @@
 
 A basket supports S if its extension contains S. All engines answer alike; they differ in plan:
 exprs (one aggregate column a set), arrow (bit matrices in mapInArrow), bitmap (vertical layout, bitwise and),
-join (long rows, equi-join, group by), explode (filter over an array of candidates).
+join (long rows, equi-join, group by), explode (filter over an array of candidates). A sixth, local, serves sweeps on small tables.
 """
 
 from __future__ import annotations
@@ -18,6 +18,7 @@ from taxomine.sources.baskets import Baskets, vertical
 
 Items = tuple[int, ...]
 ENGINES = ("arrow", "exprs", "bitmap", "join", "explode")
+LOCAL_ROWS = 200_000
 EXPRS_AT_ONCE = 80
 
 
@@ -28,7 +29,7 @@ class SupportEngine:
     """
 
     def __init__(self, baskets: Baskets, engine: str = "arrow", counts: dict[int, int] | None = None, shortcut: bool = True):
-        if engine not in ENGINES:
+        if engine not in (*ENGINES, "local"):
             raise ValueError(f"engine must be one of {ENGINES}")
         self.baskets, self.engine, self.known, self.shortcut = baskets, engine, counts or {}, shortcut
         self.scans, self.sent = 0, 0
@@ -55,6 +56,21 @@ class SupportEngine:
             out |= getattr(self, f"_{self.engine}")(ask)
         return out
 
+    def _local(self, sets: list[Items]) -> dict[Items, int]:
+        """Counts on the driver, for sweeps that compare numbers of passes; only for LOCAL_ROWS baskets or fewer."""
+        if not hasattr(self, "_rows"):
+            rows = self.baskets.df.select("ext", "w").limit(LOCAL_ROWS + 1).collect()
+            if len(rows) > LOCAL_ROWS:
+                raise ValueError(f"more than {LOCAL_ROWS} baskets; use an engine that counts in Spark")
+            bits: dict[int, np.ndarray] = {}
+            for k, r in enumerate(rows):
+                for x in r["ext"]:
+                    bits.setdefault(x, np.zeros(len(rows), bool))[k] = True
+            self._rows = bits, np.array([r["w"] for r in rows], np.int64)
+        bits, w = self._rows
+        none = np.zeros(len(w), bool)
+        return {s: int(w[np.logical_and.reduce([bits.get(x, none) for x in s])].sum()) for s in sets}
+
     def _exprs(self, sets: list[Items]) -> dict[Items, int]:
         out = {}
         for i in range(0, len(sets), EXPRS_AT_ONCE):

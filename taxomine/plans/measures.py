@@ -41,12 +41,12 @@ def same_answer(a: Result, b: Result) -> bool:
 def sweep(spark: SparkSession, baskets: Baskets, minsup: float | str, runs: Iterable[tuple[int, float, int]]) -> DataFrame:
     """One row for each (num, sigma, seed): passes, counts, wasted counts, speedup over num = 1, and the answer's size.
 
-    The lean search is used, so dead ends of the plain one do not blur what batching does.
+    Passes are counted, not timed, so small baskets are counted on the driver. The lean search is used, so dead ends of the plain one do not blur what batching does.
     num = 1 needs as many passes as counts that are not wasted, which a replay gives without running it.
     """
     rows = []
     for num, sigma, seed in runs:
-        r = mine_maximal(baskets, minsup, num=num, sigma=sigma, seed=seed, contracted=False, lean=True, replay=True)
+        r = mine_maximal(baskets, minsup, num=num, sigma=sigma, seed=seed, contracted=False, lean=True, replay=True, engine="local")
         needed = r.metrics["supports_counted"] - r.metrics["wasted"]
         rows.append((num, sigma, seed, int(r.metrics["scans"]), int(r.metrics["supports_counted"]), int(r.metrics["wasted"]), needed / r.metrics["scans"], int(r.metrics["maximal"])))
     return spark.createDataFrame(rows, "num int, sigma double, seed int, scans bigint, supports_counted bigint, wasted bigint, speedup double, maximal bigint")

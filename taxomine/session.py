@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
+import functools
+import shutil
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,9 +18,18 @@ def shared_dir(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or LOCAL_SCRATCH).rstrip("/")
 
 
+@functools.cache
+def _own_folder() -> str:
+    """This process's part of the local scratch folder, removed when the process ends."""
+    folder = f"{LOCAL_SCRATCH}/{uuid.uuid4().hex}"
+    atexit.register(shutil.rmtree, folder.removeprefix("file://"), ignore_errors=True)
+    return folder
+
+
 def scratch_path(spark: SparkSession, name: str) -> str:
     """A fresh path in the shared folder."""
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    base = shared_dir(spark)
+    return f"{_own_folder() if base == LOCAL_SCRATCH else base}/{name}-{uuid.uuid4().hex}"
 
 
 def cut(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
