@@ -3,7 +3,9 @@
 Benchmark passages are TF-IDF vectors over hashed words, weighted by document frequencies of the whole corpus. A
 distributed randomised SVD (range sketch, Cholesky orthonormalisation, small eigenproblem) gives their latent space.
 Every window of every document is screened by the share of its weight that lies in the space's words, which bounds
-its cosine from above; those that can reach the threshold are projected, their cosine to all passages is taken, and candidates are
+its cosine from above; those that can reach the threshold are projected and their cosine to all passages is taken. Passages that the
+space does not wholly hold (it has RANK directions at most) are also compared outside it: an index of their words gives every window
+whose cosine in all words reaches the threshold, however large the benchmark. Candidates of both ways are
 checked: the longest common subsequence of words with the item, and for paraphrases also the item's answer, its last sentence.
 
 Edge cases: null or empty text is clean; null or empty items match nothing; an empty benchmark leaves all clean;
@@ -15,6 +17,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +31,8 @@ FEATURES = 1 << 18
 RANK, OVERSAMPLE = 256, 16
 WINDOW, STRIDE = 32, 16
 COSINE = 0.36
+#: Length of the part of a passage that its index leaves out, of its lightest words; less than COSINE.
+LIGHT = 0.1
 #: Shares of an item's words in order: enough alone, and enough with the answer (of whose words ANSWER are found).
 LCS, LCS_WITH_ANSWER, ANSWER = 0.65, 0.5, 0.8
 MIN_WORDS = 6
@@ -202,7 +207,7 @@ class Benchmark:
         self.table = np.concatenate([np.zeros((1, rows.shape[1]), np.float32), idf[features][:, None] * rows])
         self.known = self.row > 0
         # An item is as many passages as windows fit into it, so long items are found by their parts.
-        self.owner, vectors = [], []
+        self.owner, vectors, outside = [], [], []
         for i, h in enumerate(self.words):
             for s in range(0, max(1, len(h) - WINDOW + STRIDE), STRIDE):
                 f = feature_of(h[s : s + WINDOW])
@@ -210,8 +215,65 @@ class Benchmark:
                     self.owner.append(i)
                     x = self.table[self.row[f]].sum(0)
                     vectors.append(x / max(1e-6, float(np.sqrt((idf[f] ** 2).sum()))))
+                    name, n = np.unique(f, return_counts=True)
+                    if (x**2).sum() < 0.998 * ((n * idf[name]) ** 2).sum():
+                        outside.append((i, name, n))
         self.vectors = np.array(vectors, np.float32).reshape(len(vectors), rows.shape[1])
         self.owner = np.array(self.owner, np.int64)
+        self.index(outside)
+
+    def index(self, passages: list[tuple[int, np.ndarray, np.ndarray]]) -> None:
+        """Words of the passages (item, features, counts): all of them by passage, and those above LIGHT by feature."""
+        self.outside = np.array([i for i, *_ in passages], np.int64)
+        key, weight, heavy = [np.zeros(0, np.int64)], [np.zeros(0, np.float32)], [np.zeros(0, bool)]
+        for k, (_, name, n) in enumerate(passages):
+            x = n * self.idf[name]
+            order = np.argsort(x)
+            above = np.empty(len(x), bool)
+            above[order] = np.cumsum(x[order] ** 2) > LIGHT**2 * (x**2).sum()
+            key.append(k * FEATURES + name), heavy.append(above)
+            weight.append((x / max(1e-6, float(np.sqrt((n * self.idf[name] ** 2).sum())))).astype(np.float32))
+        self.key, self.weight, heavy = np.concatenate(key), np.concatenate(weight), np.concatenate(heavy)
+        feature = self.key[heavy] % FEATURES
+        order = np.argsort(feature, kind="stable")
+        self.posted, self.posted_weight = self.key[heavy][order] // FEATURES, self.weight[heavy][order]
+        self.post = np.searchsorted(feature[order], np.arange(FEATURES + 1))
+
+    def outside_pairs(self, f: np.ndarray, first: np.ndarray, cosine: float) -> Iterator[tuple[int, int, int]]:
+        """(text, first word, item) of windows and passages outside the space whose cosine in all words is that high."""
+        count, wide = np.diff(first), len(self.outside)
+        n_blocks = -(-count // STRIDE)
+        doc = np.repeat(np.arange(len(count)), n_blocks)
+        base = np.cumsum(n_blocks) - n_blocks
+        start = first[:-1][doc] + (np.arange(len(doc)) - base[doc]) * STRIDE
+        stop = np.minimum(start + WINDOW, first[1:][doc])
+        square = np.concatenate([[0], np.cumsum(self.idf[f].astype(np.float64) ** 2)])
+        norm = np.sqrt(np.maximum(square[stop] - square[start], 1e-9)).astype(np.float32)
+        joined = np.append(doc[1:] == doc[:-1], False)
+        step = max(1, (1 << 21) // wide)
+        for b in range(0, len(doc), step):
+            # Windows b .. e-1 are made of blocks b .. e.
+            e = min(b + step, len(doc))
+            last = min(e, len(doc) - 1)
+            at = np.arange(start[b], min(start[last] + STRIDE, first[1:][doc[last]]))
+            at = at[self.post[f[at] + 1] > self.post[f[at]]]
+            block = np.searchsorted(start, at, "right") - 1 - b
+            n = self.post[f[at] + 1] - self.post[f[at]]
+            row = np.repeat(self.post[f[at]] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            sums = np.bincount(np.repeat(block, n) * wide + self.posted[row], self.posted_weight[row] * np.repeat(self.idf[f[at]], n), (e - b + 1) * wide)
+            sums = sums.reshape(-1, wide).astype(np.float32)
+            sums[:-1] += sums[1:] * joined[b:e, None]
+            r, c = np.nonzero(sums[:-1] >= (cosine - LIGHT - 1e-3) * norm[b:e, None])
+            for i in range(0, len(r), 1 << 14):
+                w, k = r[i : i + (1 << 14)] + b, c[i : i + (1 << 14)]
+                word = start[w][:, None] + np.arange(WINDOW)
+                inside = word < stop[w][:, None]
+                name = f[np.minimum(word, len(f) - 1)]
+                wanted = k[:, None] * FEATURES + name
+                hit = np.minimum(np.searchsorted(self.key, wanted), len(self.key) - 1)
+                dot = np.where(inside & (self.key[hit] == wanted), self.weight[hit] * self.idf[name], 0).sum(1)
+                for j in np.flatnonzero(dot >= cosine * norm[w]).tolist():
+                    yield int(doc[w[j]]), int(start[w[j]]), int(self.outside[k[j]])
 
     def windows(self, f: np.ndarray, first: np.ndarray, cosine: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(text, first word, cosine to each passage) of windows of WINDOW words, STRIDE apart, through all texts.
@@ -246,30 +308,35 @@ class Benchmark:
         joint[pair] += sums[np.searchsorted(needed, at[pair] + 1)]
         return doc[at], start[at], joint / np.sqrt(np.maximum(norm[at], 1e-9))[:, None].astype(np.float32)
 
+    def latent_pairs(self, f: np.ndarray, first: np.ndarray, cosine: float) -> Iterator[tuple[int, int, int]]:
+        """(text, first word, item) of windows and passages whose cosine in the space is that high."""
+        doc, start, joint = self.windows(f, first, cosine)
+        step = max(1, min(4096, (1 << 24) // len(self.owner)))
+        for i in range(0, len(doc), step):
+            near = joint[i : i + step] @ self.vectors.T
+            for r, c in zip(*np.nonzero(near >= cosine), strict=True):
+                yield int(doc[i + r]), int(start[i + r]), int(self.owner[c])
+
     def matches(self, texts: pa.Array, cosine: float = COSINE) -> list[dict[int, float]]:
         """For each text the items found in it, with the share of the item's words in order."""
         n, w = words_in(texts)
         found: list[dict[int, float]] = [{} for _ in range(n)]
         if not len(w.hash) or not len(self.owner):
             return found
-        doc, start, joint = self.windows(feature_of(w.hash), w.first, cosine)
-        tried = set()
-        for i in range(0, len(doc), 4096):
-            near = joint[i : i + 4096] @ self.vectors.T
-            for r, c in zip(*np.nonzero(near >= cosine), strict=True):
-                d, item = int(doc[i + r]), int(self.owner[c])
-                words = self.words[item]
-                if len(words) < MIN_WORDS or item in found[d]:
-                    continue
-                # The region holds the whole item wherever the window fell on it.
-                a = max(int(w.first[d]), int(start[i + r]) - len(words))
-                b = min(int(w.first[d + 1]), int(start[i + r]) + WINDOW + len(words))
-                if (d, item, a) in tried:
-                    continue
-                tried.add((d, item, a))
-                share = self.share(words, w.hash[a:b])
-                if share >= LCS or (share >= LCS_WITH_ANSWER and self.answered(item, w.hash[a:b])):
-                    found[d][item] = share
+        f, tried = feature_of(w.hash), set()
+        for d, at, item in chain(self.latent_pairs(f, w.first, cosine), self.outside_pairs(f, w.first, cosine) if len(self.outside) else ()):
+            words = self.words[item]
+            if len(words) < MIN_WORDS or item in found[d]:
+                continue
+            # The region holds the whole item wherever the window fell on it.
+            a = max(int(w.first[d]), at - len(words))
+            b = min(int(w.first[d + 1]), at + WINDOW + len(words))
+            if (d, item, a) in tried:
+                continue
+            tried.add((d, item, a))
+            share = self.share(words, w.hash[a:b])
+            if share >= LCS or (share >= LCS_WITH_ANSWER and self.answered(item, w.hash[a:b])):
+                found[d][item] = share
         return found
 
     @staticmethod

@@ -163,6 +163,16 @@ def test_decontamination(spark, docs_of):
     assert decontaminate.keep_clean(docs_of(texts), bench).columns == docs_of([]).columns
 
 
+def test_decontamination_by_more_items_than_the_rank(spark, docs_of):
+    r = random.Random(12)
+    items = [" ".join(prose(r, r.randint(15, 59))) for _ in range(1100)]
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    texts = [f"{' '.join(prose(r, 60))} {x if i % 2 else ' '.join(edited(r, x.split(), 0.1))} {' '.join(prose(r, 60))}" for i, x in enumerate(items)]
+    clean = [" ".join(prose(r, 150)) for _ in range(100)]
+    got = {x["doc_id"]: x["item_ids"] for x in decontaminate.decontaminate(docs_of(texts + clean), bench).collect()}
+    assert got == {i: [i] if i < len(items) else [] for i in range(len(texts + clean))}
+
+
 def test_latent_space_spans_the_items(spark):
     r = random.Random(8)
     items = spark.createDataFrame([(" ".join(prose(r, 30)),) for _ in range(12)], "text string")
