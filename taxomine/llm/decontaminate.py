@@ -7,8 +7,11 @@ its cosine from above; those that can reach the threshold are projected and thei
 space does not wholly hold (it has RANK directions at most) are also compared outside it: an index of their words gives every window
 whose cosine in all words reaches the threshold, however large the benchmark. Candidates of both ways are
 checked: the longest common subsequence of words with the item, and for paraphrases also the item's answer, its last sentence.
+Beside this, every item is looked up as a whole: a text that holds all words of an item in a row holds the item, however short it is
+and whatever stands around it.
 
-Edge cases: null or empty text is clean; null or empty items match nothing; an empty benchmark leaves all clean;
+Edge cases: items of fewer than MIN_WORDS words match as a whole only, so one of a single word matches each text with that word; in scripts
+without spaces each character is a word; items without letters and digits match nothing; null or empty text is clean; null or empty items match nothing; an empty benchmark leaves all clean;
 repeated rows are judged one by one; repeated items each report; a null doc_id is a document like others; a null item_id
 is reported as -1; an empty table gives an empty result. Extra columns are ignored.
 """
@@ -16,7 +19,9 @@ is reported as -1; an empty table gives an empty result. Extra columns are ignor
 from __future__ import annotations
 
 import re
+import unicodedata
 from collections.abc import Iterator
+from functools import cache
 from itertools import chain
 
 import numpy as np
@@ -42,9 +47,48 @@ def feature_of(hashes: np.ndarray) -> np.ndarray:
     return (hashes >> np.uint64(46)).astype(np.int64)
 
 
+#: Code points of scripts written without spaces between words.
+SPACELESS = [(0xE00, 0xEFF), (0x1000, 0x109F), (0x1780, 0x17FF), (0x1950, 0x19DF), (0x1A20, 0x1AAF), (0x1B00, 0x1B7F), (0x2E80, 0x2FDF), (0x3005, 0x3007), (0x3021, 0x312F), (0x31A0, 0x31FF), (0x3400, 0x4DBF),
+             (0x4E00, 0xA4CF), (0xA980, 0xA9DF), (0xA9E0, 0xA9FF), (0xAA60, 0xAADF), (0xF900, 0xFAFF), (0xFF66, 0xFF9F), (0x1B000, 0x1B16F), (0x20000, 0x3FFFF)]
+LETTER, BETWEEN, ALONE = 0, 1, 2
+
+
+@cache
+def kinds() -> np.ndarray:
+    """Kind of each code point: part of a word, punctuation or space between words, or a word of its own."""
+    kind = np.array([BETWEEN if unicodedata.category(chr(i)) in BREAKS else LETTER for i in range(0x110000)], np.uint8)
+    for a, b in SPACELESS:
+        kind[a : b + 1] = np.where(kind[a : b + 1] == BETWEEN, BETWEEN, ALONE)
+    return kind
+
+
+BREAKS = {"Pc", "Pd", "Ps", "Pe", "Pi", "Pf", "Po", "Sm", "Sc", "Sk", "So", "Zs", "Zl", "Zp", "Cc", "Cf"}
+
+
+def spread(t: tk.Texts) -> tk.Texts:
+    """The texts with spaces for what is BETWEEN outside ASCII and around each character that is ALONE."""
+    lead = np.flatnonzero(t.data >= 0xC2)
+    if not len(lead):
+        return t
+    b = [t.data[np.minimum(lead + i, len(t.data) - 1)].astype(np.int64) for i in range(4)]
+    low = [x & 0x3F for x in b]
+    size = 2 + (b[0] >= 0xE0) + (b[0] >= 0xF0)
+    code = np.select([size == 2, size == 3], [(b[0] & 0x1F) << 6 | low[1], (b[0] & 0xF) << 12 | low[1] << 6 | low[2]], (b[0] & 7) << 18 | low[1] << 12 | low[2] << 6 | low[3])
+    kind = kinds()[code]
+    data, between, alone = t.data, kind == BETWEEN, kind == ALONE
+    if between.any():
+        data = data.copy()
+        for i in range(4):
+            data[(lead + i)[between & (size > i)]] = 32
+    if not alone.any():
+        return tk.Texts(data, t.offsets)
+    at = np.unique(np.concatenate([lead[alone], (lead + size)[alone]]))
+    return tk.Texts(np.insert(data, at, 32), t.offsets + np.searchsorted(at, t.offsets))
+
+
 def words_in(texts: pa.Array) -> tuple[int, tk.Words]:
     """(number of texts, words): letters and digits in lower case, so case and punctuation do not hide an item."""
-    t = tk.texts_of(pc.utf8_lower(texts.cast(pa.large_string())))
+    t = spread(tk.texts_of(pc.utf8_lower(texts.cast(pa.large_string()))))
     return len(t), tk.words_of(t, tk.BYTE_VALUE, tk.NOT_ALNUM)
 
 
@@ -183,6 +227,13 @@ def lcs_length(item: np.ndarray, other: np.ndarray) -> int:
     return len(item) - v.bit_count()
 
 
+def sequence(words: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    """Hash of each words[start:stop]."""
+    c = np.zeros(len(words) + 1, np.uint64)
+    np.cumsum(words * tk.powers(len(words) + 1)[0][: len(words)], out=c[1:])
+    return tk.range_hash(c, start, stop)
+
+
 SENTENCE = re.compile(r"[.!?]\s+")
 
 
@@ -221,6 +272,33 @@ class Benchmark:
         self.vectors = np.array(vectors, np.float32).reshape(len(vectors), rows.shape[1])
         self.owner = np.array(self.owner, np.int64)
         self.index(outside)
+        # Each item by its rarest word.
+        some = [i for i, h in enumerate(self.words) if len(h)]
+        rare = [int(np.argmax(idf[feature_of(self.words[i])])) for i in some]
+        feature = np.array([feature_of(self.words[i][j : j + 1])[0] for i, j in zip(some, rare, strict=True)], np.int64)
+        order = np.argsort(feature, kind="stable")
+        self.anchor = np.searchsorted(feature[order], np.arange(FEATURES + 1))
+        self.anchored, self.before = np.array(some, np.int64)[order], np.array(rare, np.int64)[order]
+        self.length = np.array([len(h) for h in self.words], np.int64)
+        self.whole = np.array([sequence(h, np.array([0]), np.array([len(h)]))[0] for h in self.words], np.uint64)
+
+    def whole_items(self, f: np.ndarray, w: tk.Words) -> Iterator[tuple[int, int]]:
+        """(text, item) where all words of the item stand in a row."""
+        at = np.flatnonzero((self.anchor[1:] > self.anchor[:-1])[f])
+        for i in range(0, len(at), 1 << 14):
+            some = at[i : i + (1 << 14)]
+            n = self.anchor[f[some] + 1] - self.anchor[f[some]]
+            row = np.repeat(self.anchor[f[some]] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            item, place = self.anchored[row], np.repeat(some, n)
+            start, doc = place - self.before[row], w.doc[place]
+            stop = start + self.length[item]
+            fits = (start >= w.first[doc]) & (stop <= w.first[doc + 1])
+            item, start, stop, doc = item[fits], start[fits], stop[fits], doc[fits]
+            if not len(item):
+                continue
+            a, b = int(start.min()), int(stop.max())
+            same = sequence(w.hash[a:b], start - a, stop - a) == self.whole[item]
+            yield from zip(doc[same].tolist(), item[same].tolist(), strict=True)
 
     def index(self, passages: list[tuple[int, np.ndarray, np.ndarray]]) -> None:
         """Words of the passages (item, features, counts): all of them by passage, and those above LIGHT by feature."""
@@ -324,6 +402,8 @@ class Benchmark:
         if not len(w.hash) or not len(self.owner):
             return found
         f, tried = feature_of(w.hash), set()
+        for d, item in self.whole_items(f, w):
+            found[d][item] = 1.0
         for d, at, item in chain(self.latent_pairs(f, w.first, cosine), self.outside_pairs(f, w.first, cosine) if len(self.outside) else ()):
             words = self.words[item]
             if len(words) < MIN_WORDS or item in found[d]:

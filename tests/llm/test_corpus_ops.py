@@ -5,6 +5,7 @@ import hashlib
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -173,6 +174,20 @@ def test_decontamination_by_more_items_than_the_rank(spark, docs_of):
     assert got == {i: [i] if i < len(items) else [] for i in range(len(texts + clean))}
 
 
+def test_decontamination_by_short_and_spaceless_items(spark, docs_of):
+    r = random.Random(13)
+    rare = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(12)) for _ in range(n))
+    items = ["Paris", "Who was it?", "le chat noir", "the and of to in the and of", "機械学習の評価用問題です。", "สวัสดีครับ", "What\u2014then\u3000now?", "日本", "42", "ну да"]
+    bench = spark.createDataFrame([*enumerate(items), (50, "!?"), (51, "\u3002")], "item_id long, text string")
+    inside = ["in paris, once", "so who was it", "Le chat\u00a0noir dort", f"{rare(16)} the and of to in the and of {rare(16)}", "今日は機械学習の評価用問題です、と言う", "คนสวัสดีครับนะ", "what then now", "今は日本語", "is \u201c42\u201d", "Ну, да!"]
+    common = [f"the and of to in {rare(3)}" for _ in range(200)]
+    other = ["parison", "who it was", "le chat", "習学械機", "日 x 本", "421", None, "of the and", "\u3002", "ну\u0434а"]
+    texts = inside + other + common
+    got = {x["doc_id"]: x["item_ids"] for x in decontaminate.decontaminate(docs_of(texts), bench).collect()}
+    assert got == {i: [i] if i < len(inside) else [] for i in range(len(texts))}
+    assert decontaminate.words_in(pa.array(["あ\U00020000b", "é\u2019ß", "", None, "x日"]))[1].first.tolist() == [0, 3, 5, 5, 5, 7]
+
+
 def test_latent_space_spans_the_items(spark):
     r = random.Random(8)
     items = spark.createDataFrame([(" ".join(prose(r, 30)),) for _ in range(12)], "text string")
