@@ -1,8 +1,10 @@
 """Licence scan: TF-IDF cosine of licence headers and files to templates, then inheritance from directories.
 
-A header is a line with a licence marker, with the lines up to the next empty line for long notices; every header of the
-whole text is compared. A file most of whose words are a licence counts for its directory; a file without a
-licence of its own takes that of the nearest ancestor directory that has one.
+A header is a line with a licence marker, or that line with those up to the next empty line, or the whole paragraph around it; every
+header of the whole text is compared with short notices. Each whole file with a marker is also compared with the full texts of
+licences, and a match there goes before headers. A file that is a full licence text, or of whose words a header of its licence is a
+good part, counts for its directory; a file without a licence of its own takes that of the nearest ancestor directory that has one.
+Of AGPL-3.0 the full text is that of GPL-3.0 under its name; of the CC BY licences only notices are known.
 
 Edge cases: null or empty text has no licence of its own; a null path has no directory and inherits nothing; a path
 without a slash lies in the root directory, an ancestor of all; repeated rows are scanned one by one; of several licence
@@ -16,6 +18,7 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterator
+from importlib.resources import files as packaged
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -24,7 +27,9 @@ from pyspark.sql import functions as F
 
 from taxomine.session import cut
 
-THRESHOLD, FILE_SHARE, MAX_HEADER_LINES = 0.55, 0.25, 60
+THRESHOLD, FILE_SHARE, HEADER_LINES = 0.55, 0.25, 60
+#: Cosine of a whole file to a full licence text from which it is that licence.
+FILE_COSINE = 0.7
 MARKER = r"(?i)licen[sc]|copyright|spdx|permission is hereby|redistribut|all rights reserved|public domain|creative commons|\bcc[ -](?:by|0)\b|\bcc0\b"
 WORD = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*")
 # Short notices in customary use, by SPDX identifier.
@@ -74,53 +79,92 @@ class Templates:
 
     def best(self, text: str) -> tuple[str | None, float, int]:
         """(licence, cosine, words of the text); ties go to the lower name."""
-        bag = Counter(words(text))
-        dots: dict[int, float] = {}
-        norm = math.sqrt(sum((n * self.idf.get(w, self.unseen)) ** 2 for w, n in bag.items()))
-        for w, n in bag.items():
-            for i, x in self.postings.get(w, ()):
-                dots[i] = dots.get(i, 0.0) + n * self.idf[w] * x / norm
-        if not dots:
-            return None, 0.0, sum(bag.values())
-        i = min(dots, key=lambda i: (-round(dots[i], 9), self.names[i]))
-        return self.names[i], min(1.0, dots[i]), sum(bag.values())
+        bag = Bag(self)
+        bag.add(text)
+        return bag.best()
+
+    def headers(self, text: str) -> Iterator[tuple[str | None, float, int]]:
+        """The best notice for each line with a marker, the HEADER_LINES lines and the rest of its paragraph from it on, and the paragraph.
+
+        A paragraph is read from its end, so all that reach to its end take one pass.
+        """
+        for lines in paragraphs(text):
+            bag = Bag(self)
+            for k in range(len(lines) - 1, -1, -1):
+                bag.add(lines[k])
+                if marked := _MARKER.search(lines[k]):
+                    yield self.best(lines[k])
+                    if k + HEADER_LINES < len(lines):
+                        yield self.best(" ".join(lines[k : k + HEADER_LINES]))
+                if k < len(lines) - 1 and (marked or k == 0):
+                    yield bag.best()
+
+
+class Bag:
+    """Words that grow, with their products with all notices."""
+
+    def __init__(self, known: Templates):
+        self.known, self.count, self.dots, self.square, self.size = known, Counter(), {}, 0.0, 0
+
+    def add(self, text: str) -> None:
+        for w in words(text):
+            n, x = self.count[w], self.known.idf.get(w, self.known.unseen)
+            self.count[w], self.square, self.size = n + 1, self.square + (2 * n + 1) * x * x, self.size + 1
+            for i, y in self.known.postings.get(w, ()):
+                self.dots[i] = self.dots.get(i, 0.0) + x * y
+
+    def best(self) -> tuple[str | None, float, int]:
+        if not self.dots:
+            return None, 0.0, self.size
+        norm = math.sqrt(self.square)
+        i = min(self.dots, key=lambda i: (-round(self.dots[i] / norm, 9), self.known.names[i]))
+        return self.known.names[i], min(1.0, self.dots[i] / norm), self.size
 
 
 _MARKER = re.compile(MARKER)
 
 
-def headers(text: str) -> Iterator[str]:
-    """Each line with a marker, and where more lines of text follow, the paragraph from it on."""
-    lines = text.split("\n")
-    for i, line in enumerate(lines):
-        if _MARKER.search(line):
-            yield line
-            block = [line]
-            for more in lines[i + 1 : i + MAX_HEADER_LINES]:
-                if not more.strip():
-                    break
-                block.append(more)
-            if len(block) > 1:
-                yield " ".join(block)
+def paragraphs(text: str) -> Iterator[list[str]]:
+    """The lines between empty lines, where one of them has a marker."""
+    held: list[str] = []
+    for line in [*text.split("\n"), ""]:
+        if line.strip():
+            held.append(line)
+            continue
+        if any(_MARKER.search(x) for x in held):
+            yield held
+        held = []
+
+
+def full_texts() -> dict[str, list[str]]:
+    """Full licence texts by SPDX identifier."""
+    texts = {x.name.removesuffix(".txt"): x.read_text("utf-8") for x in packaged("taxomine.llm").joinpath("license_texts").iterdir() if x.name.endswith(".txt")}
+    affero = re.sub(r"(?i)GNU General Public", "GNU Affero General Public", texts["GPL-3.0"])
+    return {k: [x] for k, x in sorted((texts | {"AGPL-3.0": affero}).items())}
 
 
 OWN = "doc_id bigint, path string, own_license string, own_score double, n_headers bigint, license_file boolean"
 
 
 def _scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    known = Templates()
+    known, full = Templates(), Templates(full_texts())
     for batch in batches:
         n = batch.num_rows
         own, score, count, whole = [None] * n, [0.0] * n, [0] * n, [False] * n
         marked = pc.fill_null(pc.match_substring_regex(batch["text"], MARKER), False).to_numpy(zero_copy_only=False)
         for i in marked.nonzero()[0].tolist():
-            text, size = batch["text"][i].as_py(), 0
-            for header in headers(text):
+            text, sizes = batch["text"][i].as_py(), {}
+            for name, cosine, m in known.headers(text):
                 count[i] += 1
-                name, cosine, m = known.best(header)
-                if cosine >= THRESHOLD and (-cosine, name) < (-score[i], own[i] or ""):
-                    own[i], score[i], size = name, cosine, m
-            whole[i] = own[i] is not None and size >= FILE_SHARE * len(words(text))
+                if cosine >= THRESHOLD:
+                    sizes[name] = max(sizes.get(name, 0), m)
+                    if (-cosine, name) < (-score[i], own[i] or ""):
+                        own[i], score[i] = name, cosine
+            name, cosine, m = full.best(text)
+            if cosine >= FILE_COSINE:
+                own[i], score[i], whole[i] = name, cosine, True
+            else:
+                whole[i] = own[i] is not None and sizes[own[i]] >= FILE_SHARE * m
         yield pa.RecordBatch.from_arrays([batch["doc_id"].cast(pa.int64()), batch["path"], pa.array(own, pa.string()), pa.array(score, pa.float64()), pa.array(count, pa.int64()), pa.array(whole, pa.bool_())],
                                          names=["doc_id", "path", "own_license", "own_score", "n_headers", "license_file"])
 

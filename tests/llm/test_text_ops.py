@@ -5,6 +5,7 @@ import hashlib
 import random
 import re
 import zlib
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -185,6 +186,22 @@ def test_licences(spark):
     assert licenses.scan(spark.createDataFrame([], "doc_id long, path string, text string")).count() == 0
 
 
+def test_full_licence_texts_and_notices_within_paragraphs(spark):
+    texts = {x.stem: x.read_text() for x in (Path(licenses.__file__).parent / "license_texts").glob("*.txt")}
+    rows, want = [], {}
+    for i, (name, text) in enumerate(sorted(texts.items())):
+        body = f"Copyright (c) 2020 The Authors of Something\n\nSPDX-License-Identifier: {name}\n\n" + text
+        rows += [(2 * i, f"{name}/LICENSE", body.replace("\n  ", "\n") if i % 2 else body), (2 * i + 1, f"{name}/src/x.c", "int x;")]
+        want |= {2 * i: (name, "own", True), 2 * i + 1: (name, "inherited", False)}
+    isc = "Permission to use, copy, modify, and distribute this software for any purpose\nwith or without fee is hereby granted\nif the copyright"
+    mit = "Licensed to whom it may concern\n" + "Permission is hereby granted, free of charge, to any person obtaining a copy of this\n" + "\n" * 0 + "software and associated documentation files, to deal in the Software without restriction"
+    slow = "copyright\n" + "\n".join(licenses.TEMPLATES["Apache-2.0"][2].split() * 4)
+    rows += [(100, "isc.c", f"{isc}\n\n" + "word " * 300), (101, "mit.c", f"{mit}\n\n" + "word " * 300), (102, "lines.c", f"{slow}\n\n" + "word " * 500), (103, "code.c", texts["MIT"] + "\n" + " ".join(f"name{i} = {i}" for i in range(2000)))]
+    want |= {100: ("ISC", "own", False), 101: ("MIT", "own", False), 102: ("Apache-2.0", "own", False), 103: ("MIT", "own", False)}
+    got = {r["doc_id"]: (r["license"], r["origin"], r["license_file"]) for r in licenses.scan(spark.createDataFrame(rows, "doc_id long, path string, text string")).collect()}
+    assert got == want
+
+
 def test_licence_cosine_by_brute_force():
     known = licenses.Templates()
     import math
