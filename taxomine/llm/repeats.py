@@ -279,7 +279,8 @@ class Repeats:
         """repeat, length, doc_id, start: every occurrence of every maximal repeat within segments.
 
         A class of equal segments is a repeat of its whole text; other repeats come from the interval tree,
-        with all occurrences of all classes.
+        with all occurrences of all classes. A passage longer than a segment is listed as the pieces that segments
+        cut it into, and of buckets with more than ``hot`` classes only the repeated strings of WIDTH bytes are listed.
         """
         begin, size = F.shiftright("pos", 16), F.col("pos").bitwiseAND(F.lit(0xFFFF))
         same = self.kept.join(self.classes.where("n > 1").select("key", "class"), ["key", "class"])
@@ -299,8 +300,8 @@ def find_repeats(docs: DataFrame, hot: int = HOT, groups: bool = False) -> Repea
     twice = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
     kept = cut(rows.join(twice, "key"), "repeat-kept")
     classes = cut(kept.groupBy("key", "class").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("d", "th", "pos")).alias("one")), "repeat-classes")
-    # Buckets whose classes are all copied, or that have one class, are settled without their text.
-    mixed = classes.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.min("n").alias("least")).where("kinds > 1 and least = 1")
+    # Buckets that have one class are settled without their text; for coverage also those whose classes are all copied.
+    mixed = classes.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.min("n").alias("least")).where("kinds > 1" if groups else "kinds > 1 and least = 1")
     wanted = classes.join(mixed.select("key"), "key").groupBy("one.d", "one.th").agg(F.collect_list(F.struct("key", "class", "one.pos")).alias("wanted"))
     clipped = cut(texts.join(wanted, ["d", "th"]).select("text", "wanted").mapInArrow(_clipped, "key bigint, class bigint, text binary"), "repeat-texts")
     large = cut(mixed.where(F.col("kinds") > hot).select("key"), "repeat-hot")

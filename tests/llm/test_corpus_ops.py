@@ -124,6 +124,26 @@ def test_repeat_groups_list_all_occurrences(docs_of):
     assert any({d for d, _ in v} == {0, 1, 2, 3} for v in by.values())
 
 
+def test_repeat_groups_of_copied_surroundings(docs_of):
+    r = random.Random(14)
+    p = " ".join(prose(r, 80))[:250]
+    a, b = (" ".join(prose(r, 60)) + p + " ".join(prose(r, 60)) for _ in range(2))
+    texts = [a, a, b, b]
+    found = repeats.find_repeats(docs_of(texts), groups=True)
+    at = [x.encode().index(p.encode()) for x in texts]
+    by = collections.defaultdict(set)
+    for x in found.groups().collect():
+        by[x["repeat"], x["length"]].add((x["doc_id"], x["start"]))
+    # Every string of WIDTH bytes of the passage is inside a group that has all four occurrences.
+    covered = set()
+    for (_, length), v in by.items():
+        if {d for d, _ in v} == {0, 1, 2, 3}:
+            s = {start - at[d] for d, start in v}
+            assert len(s) == 1
+            covered |= set(range(min(s), min(s) + length - repeats.WIDTH + 1))
+    assert set(range(250 - repeats.WIDTH + 1)) <= covered
+
+
 def test_repeat_edges(docs_of):
     assert repeats.remove_repeats(docs_of([])).count() == 0
     x = "q " * 150
