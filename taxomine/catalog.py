@@ -62,6 +62,8 @@ def _with_sql() -> dict[str, tuple[Query, str]]:
     sql, out = oracle.mining_sql, {}
     for w, m in MAXIMAL.items():
         out[f"max_{w}"] = (_mined(w, lambda b, m=m: mine_maximal(b, m)), sql(w, m))
+    # Its SQL would be too slow; tests compare it with brute force.
+    out["max_words_whole"] = (_mined("words_whole", lambda b: mine_maximal(b, "0.9")), None)
     for w, ms in LOWER.items():
         for m in ms:
             out[f"max_{w}_{m[2:]}"] = (_mined(w, lambda b, m=m: mine_maximal(b, m)), sql(w, m))

@@ -105,11 +105,13 @@ def dims(spark: SparkSession, sf: str) -> Workload:
     return Workload(rows.select("tid", _lab("half", F.floor(F.col("dim") / 32).cast("string")).alias("l1"), _lab("block", F.floor(F.col("dim") / 8).cast("string")).alias("l2"), _lab("dim", "dim").alias("l3")), ["l1", "l2", "l3"])
 
 
-def words(spark: SparkSession, sf: str, most: int = 120) -> Workload:
-    """English documents as baskets of the most frequent words, under their first two letters and the first."""
+def words(spark: SparkSession, sf: str, most: int | None = 120) -> Workload:
+    """English documents as baskets of the most frequent words (None: all words), under their first two letters and the first."""
     docs = table(spark, sf, "documents").where("lang = 'en'").select(F.col("doc_id").alias("tid"), F.explode(F.expr("regexp_extract_all(lower(text), '([a-z]{3,})', 1)")).alias("word"))
-    top = docs.groupBy("word").count().orderBy(F.col("count").desc(), "word").limit(most).select("word")
-    return Workload(docs.join(F.broadcast(top), "word").select("tid", _lab("first", F.substring("word", 1, 1)).alias("l1"), _lab("two", F.substring("word", 1, 2)).alias("l2"), _lab("word", F.col("word")).alias("l3")), ["l1", "l2", "l3"])
+    if most is not None:
+        top = docs.groupBy("word").count().orderBy(F.col("count").desc(), "word").limit(most).select("word")
+        docs = docs.join(F.broadcast(top), "word")
+    return Workload(docs.select("tid", _lab("first", F.substring("word", 1, 1)).alias("l1"), _lab("two", F.substring("word", 1, 2)).alias("l2"), _lab("word", F.col("word")).alias("l3")), ["l1", "l2", "l3"])
 
 
 def region_nation(spark: SparkSession, sf: str) -> Workload:
@@ -125,6 +127,6 @@ def region_nation(spark: SparkSession, sf: str) -> Workload:
 
 WORKLOADS: dict[str, Callable[[SparkSession, str], Workload]] = {
     "parts_noun": parts_noun, "parts_type": parts_type, "supp_geo": supp_geo, "events_userday": events_userday, "calendar": calendar,
-    "hosts": hosts, "dims": dims, "words": words, "region_nation": region_nation,
+    "hosts": hosts, "dims": dims, "words": words, "words_whole": lambda spark, sf: words(spark, sf, None), "region_nation": region_nation,
     **{f"parts_levels{k}": (lambda spark, sf, k=k: parts_levels(spark, sf, k)) for k in range(3, 8)},
 }

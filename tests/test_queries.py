@@ -32,3 +32,25 @@ def test_query(spark, duck, name):
 def test_every_query_has_a_name_once():
     q, s = catalog.queries(), catalog.oracle_sql()
     assert set(s) <= set(q) and len(q) > 80
+
+
+def test_words_are_mined_whole(spark):
+    import itertools
+    import re
+
+    docs = [r["text"] for r in spark.read.parquet(f"{SF}/documents.parquet").where("lang = 'en'").collect()]
+    found = [set(re.findall("[a-z]{3,}", (x or "").lower())) for x in docs]
+    baskets = [{g for w in b for g in (f"first:{w[0]}", f"two:{w[:2]}", f"word:{w}")} for b in found if b]
+    least = -(-len(baskets) * 9 // 10)
+    count = lambda s: sum(s <= b for b in baskets)
+    up = lambda g: {f"first:{g.split(':')[1][0]}", *([f"two:{g.split(':')[1][:2]}"] if g[0] != "f" else []), g}
+    items = sorted(g for g in set().union(*baskets) if count({g}) >= least)
+    level, every = {frozenset(up(g)) for g in items}, set()
+    while level:
+        every |= level
+        level = {j for s, g in itertools.product(level, items) if g not in s and (j := s | up(g)) not in every and count(j) >= least}
+    top = [s for s in every if not any(s < t for t in every)]
+    want = {("|".join(sorted(g for g in s if not any(g != h and g in up(h) for h in s))), count(s)) for s in top}
+    got = catalog.queries()["max_words_whole"](spark, SF).collect()
+    assert {("|".join(sorted(r["itemset"].split("|"))), r["support_count"]) for r in got} == want and len(got) == len(want)
+    assert sum(g[0] == "f" for g in items) > 3
