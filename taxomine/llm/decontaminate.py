@@ -328,7 +328,7 @@ class Benchmark:
         square = np.concatenate([[0], np.cumsum(self.idf[f].astype(np.float64) ** 2)])
         norm = np.sqrt(np.maximum(square[stop] - square[start], 1e-9)).astype(np.float32)
         joined = np.append(doc[1:] == doc[:-1], False)
-        step = max(1, (1 << 21) // wide)
+        step = max(1, (1 << 18) // wide)
         for b in range(0, len(doc), step):
             # Windows b .. e-1 are made of blocks b .. e.
             e = min(b + step, len(doc))
