@@ -1,7 +1,9 @@
 """URL filter: allow and block rules first, then a list of canonical URLs behind a blocked Bloom filter.
 
 Edge cases: a null url or one without ``://`` has empty host and path, fits no rule, is on no list
-and is allowed. Repeated rows are judged one by one. Extra columns are ignored or carried by the caller.
+and is allowed. Repeated rows are judged one by one; a very long url is one row like others; of rules of equal length that fit,
+the longer host wins, then the later one of the list; an empty table gives an empty result, an empty list blocks nothing.
+Extra columns are ignored or carried by the caller. A listed URL stands for all of its queries and fragments.
 """
 
 from __future__ import annotations
@@ -9,6 +11,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from taxomine.session import cut
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 LANES = 8
 LANE_BITS = 64
@@ -80,7 +84,8 @@ def possible_hits(rows: DataFrame, key: str, bloom: DataFrame, n_blocks: int) ->
 
 def on_list(rows: DataFrame, listed: DataFrame, key: str, salts: int = 8) -> DataFrame:
     """rows with a boolean ``listed``: Bloom filter first, exact salted hash join for possible hits only."""
-    keys = listed.select(F.col(key)).where(F.col(key).isNotNull()).distinct()
+    # Written once: the filter's size, the filter and the join all read the short list, not its source.
+    keys = cut(listed.select(F.col(key)).where(F.col(key).isNotNull()).distinct(), "url-list")
     bloom, n_blocks = blocked_bloom(keys, key)
     tested = possible_hits(rows, key, bloom, n_blocks)
     spread = keys.select(key, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("_salt"), F.lit(True).alias("_on"))
@@ -92,7 +97,7 @@ def on_list(rows: DataFrame, listed: DataFrame, key: str, salts: int = 8) -> Dat
 
 
 def judge(pages: DataFrame, listed: DataFrame, rules: list[dict]) -> DataFrame:
-    """page_id, host, path, rule, verdict, listed, possible_hit for every row of pages(page_id, url).
+    """page_id, host, path, rule, verdict, listed for every row of pages(page_id, url).
 
     listed(url): blocked URLs. A rule decides where one fits; else a listed URL is blocked, others allowed.
     """
@@ -102,8 +107,4 @@ def judge(pages: DataFrame, listed: DataFrame, rules: list[dict]) -> DataFrame:
     black = listed.select(canonical_key(*host_and_path(F.col("url"))).alias("_key"))
     name, verdict = longest_rule(F.col("host"), F.col("path"), rules)
     found = on_list(rows, black, "_key").withColumn("rule", name)
-    return found.select(
-        "page_id", "host", "path", "rule",
-        F.coalesce(verdict, F.when(F.col("listed"), "block").otherwise("allow")).alias("verdict"),
-        "listed", F.col("maybe").alias("possible_hit"),
-    )
+    return found.select("page_id", "host", "path", "rule", F.coalesce(verdict, F.when(F.col("listed"), "block").otherwise("allow")).alias("verdict"), "listed")

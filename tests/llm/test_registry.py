@@ -29,5 +29,7 @@ def test_sql(spark, name):
         con.execute(f"CREATE VIEW {f[:-8]} AS SELECT * FROM '{SF}/{f}'")
     want = con.execute(registry.oracle_sql()[name])
     cols = [d[0] for d in want.description]
-    got = registry.queries()[name](spark, SF).select(cols).collect()
+    found = registry.queries()[name](spark, SF)
+    assert set(found.columns) == set(cols)
+    got = found.select(cols).collect()
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, want.fetchall()))
