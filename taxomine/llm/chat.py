@@ -4,10 +4,12 @@ Messages (tree_id, msg_id, parent_id, role, text, score) form trees. Iterated se
 of ancestor pointers, so a path of n messages takes log2(n) joins. Leaves are ranked by the summed
 score of their branch, and the messages of each chosen branch become one conversation string.
 
-Edge cases: null text and null role are empty; a null tree_id is one tree; a parent that does not exist
-makes its child a root; repeated (tree_id, msg_id) rows must not occur in trees (``linear_messages`` numbers
-rows itself, so repeated turns stay separate turns, ordered by turn, role and text, nulls first); a message whose
-ancestors form a cycle belongs to no root-to-leaf path; an empty table gives an empty result.
+Edge cases: null text and null role are empty; a null score is 0; a null tree_id is one tree, and tree_id has any type;
+a parent that does not exist makes its child a root; of rows with one (tree_id, msg_id) that with the highest score, then
+the lowest parent, role and text (nulls last) stays (``linear_messages`` numbers rows itself, so repeated turns stay separate turns,
+ordered by turn, role and text, nulls first); a null msg_id is a message without answers; a message whose
+ancestors form a cycle belongs to no root-to-leaf path; branches with equal score and depth rank by their leaf's msg_id; a very long
+text is one turn like others; an empty table gives an empty result. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,6 +22,7 @@ from functools import reduce
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from taxomine.session import cut
 
@@ -67,12 +70,21 @@ def linear_messages(conversations: DataFrame) -> DataFrame:
         F.when(n > 1, n - 1).cast("long").alias("parent_id"), "role", "text", F.lit(0.0).alias("score"))
 
 
-def best_branches(messages: DataFrame, top: int = 1) -> tuple[DataFrame, DataFrame]:
+def single_messages(messages: DataFrame) -> DataFrame:
+    """One row of each (tree_id, msg_id); see the module's docstring."""
+    order = [F.coalesce("score", F.lit(0.0)).desc(), *[F.col(c).asc_nulls_last() for c in ("parent_id", "role", "text")]]
+    place = F.row_number().over(Window.partitionBy("tree_id", "msg_id").orderBy(*order))
+    rows = messages.select("tree_id", "msg_id", "parent_id", "role", "text", "score")
+    return rows.withColumn("place", place).where("place = 1").drop("place")
+
+
+def best_branches(messages: DataFrame, top: int = 1, numbered: bool = False) -> tuple[DataFrame, DataFrame]:
     """(paths, messages): the ``top`` branches of each tree, and the messages table they refer to.
 
     paths has tree, branch (1 is best), leaf, msg_id, back (0 at the leaf). Rank: summed score, then
-    depth, then lower leaf id.
+    depth, then lower leaf id. numbered: (tree_id, msg_id) is known to be unique, so no row is looked at twice.
     """
+    messages = messages if numbered else single_messages(messages)
     key = F.coalesce(F.concat(F.lit("k"), F.col("tree_id").cast("string")), F.lit("null"))
     msgs = cut(messages.select(key.alias("tree"), "tree_id", "msg_id", "parent_id", "role", "text", F.coalesce("score", F.lit(0.0)).alias("score")), "chat-messages")
     links = msgs.select("tree", "msg_id", "parent_id", "score")
@@ -106,7 +118,7 @@ def best_branches(messages: DataFrame, top: int = 1) -> tuple[DataFrame, DataFra
     return paths, msgs
 
 
-CONVERSATION = "tree_id bigint, branch int, formatted string, loss_spans array<int>, n_turns bigint"
+CONVERSATION = "branch int, formatted string, loss_spans array<int>, n_turns bigint"
 
 
 def _formatted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -123,16 +135,19 @@ def _formatted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             names=list(rows))
 
 
-def format_trees(messages: DataFrame, top: int = 1) -> DataFrame:
-    """tree_id, branch, formatted, loss_spans, n_turns: the best branches of every tree, formatted."""
-    paths, msgs = best_branches(messages, top)
+def format_trees(messages: DataFrame, top: int = 1, numbered: bool = False) -> DataFrame:
+    """tree_id, branch, formatted, loss_spans, n_turns: the best branches of every tree, formatted. numbered: see best_branches."""
+    paths, msgs = best_branches(messages, top, numbered)
     full = paths.join(msgs, ["tree", "msg_id"])
+    if not numbered:  # a tree has one message at most without msg_id, a root and a leaf
+        full = full.unionByName(paths.where("msg_id is null").join(msgs.where("msg_id is null").drop("msg_id"), "tree"))
     grouped = full.groupBy("tree", "branch").agg(
-        F.first("tree_id").cast("bigint").alias("tree_id"), F.sort_array(F.collect_list(F.struct((-F.col("back")).alias("at"), "role", "text"))).alias("turns"))
-    return grouped.select("tree_id", "branch", "turns").mapInArrow(_formatted, CONVERSATION)
+        F.first("tree_id").alias("tree_id"), F.sort_array(F.collect_list(F.struct((-F.col("back")).alias("at"), "role", "text"))).alias("turns"))
+    grouped = grouped.select("tree_id", "branch", "turns")
+    return grouped.mapInArrow(_formatted, StructType([grouped.schema["tree_id"], *StructType.fromDDL(CONVERSATION).fields]))
 
 
-DIGEST = "conv_id bigint, n_turns bigint, turns_sha256 string, loss_chars bigint, loss_sha256 string, formatted_chars bigint"
+DIGEST = "n_turns bigint, turns_sha256 string, loss_chars bigint, loss_sha256 string, formatted_chars bigint"
 
 
 def _digested(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -146,9 +161,10 @@ def _digested(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             out["loss_chars"].append(len(loss))
             out["loss_sha256"].append(hashlib.sha256(loss.encode()).hexdigest())
             out["formatted_chars"].append(len(text))
-        yield pa.RecordBatch.from_arrays([batch["tree_id"], *map(pa.array, out.values())] if batch.num_rows else [batch["tree_id"], *[pa.array([], t) for t in (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64())]], names=["conv_id", *out])
+        yield pa.RecordBatch.from_arrays([batch["conv_id"], *map(pa.array, out.values())] if batch.num_rows else [batch["conv_id"], *[pa.array([], t) for t in (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64())]], names=["conv_id", *out])
 
 
 def digest(formatted: DataFrame) -> DataFrame:
     """What is read back from formatted strings and their loss spans."""
-    return formatted.select("tree_id", "formatted", "loss_spans").mapInArrow(_digested, DIGEST)
+    rows = formatted.select(F.col("tree_id").alias("conv_id"), "formatted", "loss_spans")
+    return rows.mapInArrow(_digested, StructType([rows.schema["conv_id"], *StructType.fromDDL(DIGEST).fields]))

@@ -5,14 +5,18 @@ its bytes; EM finds the proportions that explain a text's words, and a penalised
 languages are worth their parameters. The largest proportion of the chosen set is the answer.
 
 Edge cases: null, empty or letterless text is ``und`` with score 0 and no languages; with no labelled row every
-text is ``und``; a null doc_id counts as not held out; repeated rows are judged one by one; an empty table gives
-an empty result. Extra columns are ignored, and lang, source and doc_id take no part in a prediction.
+text is ``und``; a null doc_id counts as not held out; repeated rows are judged one by one; of languages with equal
+shares the lower label wins; a very long text is one slice, with some 30 bytes a byte and a language; an empty table gives
+an empty result. Extra columns, whatever their names, are ignored or passed through; lang, source and doc_id take no part in a prediction.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -20,8 +24,10 @@ from taxomine.llm import textkit as tk
 
 UND = "und"
 BUCKETS = 1 << 16
-#: The model is fitted on about this many labelled texts of each language (chosen by a hash of doc_id), at most MAX_LANGS languages.
-FIT_DOCS, MAX_LANGS = 500, 256
+#: The model is fitted on about this many labelled texts of each label (chosen by a hash of doc_id and text). Every label is learned.
+FIT_DOCS = 500
+#: The model has 256 KB a label and goes to every task; more labels than this are refused.
+MAX_LANGS = 4096
 EM_ROUNDS, FLOOR, PENALTY = 12, 30.0, 4.0
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
@@ -46,6 +52,10 @@ def trigrams(t: tk.Texts) -> np.ndarray:
     return (((before << np.uint32(16) | b << np.uint32(8) | after) * np.uint32(0x9E3779B1)) >> np.uint32(16)).astype(np.int64)
 
 
+def trigram_counts(t: tk.Texts) -> np.ndarray:
+    return np.bincount(trigrams(t)[LETTER[t.data]], minlength=BUCKETS)
+
+
 def lettered_words(t: tk.Texts) -> tk.Words:
     """Words that have a letter (any byte of a letter's kind)."""
     w = tk.words_of(t, None)
@@ -63,12 +73,17 @@ class LanguageModel:
 
     @classmethod
     def fit(cls, texts: list[str], langs: list[str], smoothing: float = 0.5) -> LanguageModel:
+        """A model of texts at hand."""
         names = sorted(set(langs))
-        counts = np.full((BUCKETS, len(names)), smoothing)
+        counts = np.zeros((BUCKETS, len(names)))
         for j, name in enumerate(names):
             for i in range(0, len(mine := [x for x, y in zip(texts, langs, strict=True) if y == name]), 64):
-                t = tk.texts_of(pa.array(mine[i : i + 64], pa.string()))
-                counts[:, j] += np.bincount(trigrams(t)[LETTER[t.data]], minlength=BUCKETS)
+                counts[:, j] += trigram_counts(tk.texts_of(pa.array(mine[i : i + 64], pa.string())))
+        return cls.of_counts(names, counts, smoothing)
+
+    @classmethod
+    def of_counts(cls, names: list[str], counts: np.ndarray, smoothing: float = 0.5) -> LanguageModel:
+        counts = counts + smoothing
         return cls(names, np.log(counts / counts.sum(0)).astype(np.float32))
 
     def word_likelihoods(self, t: tk.Texts, w: tk.Words) -> np.ndarray:
@@ -135,24 +150,37 @@ class LanguageModel:
         return pi, level
 
 
-def fit(docs: DataFrame, fit_docs: int = FIT_DOCS, max_langs: int = MAX_LANGS) -> LanguageModel:
+def fit(docs: DataFrame, fit_docs: int = FIT_DOCS) -> LanguageModel:
     """Model of the labelled rows that are not held out.
 
-    The sample that comes to the driver is bounded by about fit_docs texts for each of max_langs languages
-    (the most frequent ones).
+    About fit_docs texts of each label are drawn. They are counted where they lie; a label's trigram counts come to the driver.
     """
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "text", "lang")
-    counts = rows.groupBy("lang").count().orderBy(F.col("count").desc(), "lang").limit(max_langs).collect()
+    counts = rows.groupBy("lang").count().limit(MAX_LANGS + 1).collect()
+    if len(counts) > MAX_LANGS:
+        raise ValueError(f"more than {MAX_LANGS} labels")
     if not counts:
         return LanguageModel([], np.zeros((BUCKETS, 0), np.float32))
-    draw = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << 30))
-    pick = F.lit(False)
-    for r in counts:
-        pick = pick | ((F.col("lang") == r["lang"]) & (draw < int(min(1.0, fit_docs / r["count"]) * (1 << 30))))
-    sample = rows.where(pick).select("text", "lang").collect()
-    return LanguageModel.fit([r["text"] for r in sample], [r["lang"] for r in sample])
-
-
+    names = sorted(r["lang"] for r in counts)
+    share = docs.sparkSession.createDataFrame([(r["lang"], int(min(1.0, fit_docs / r["count"]) * (1 << 30))) for r in counts], "lang string, below bigint")
+    draw = F.pmod(F.xxhash64("doc_id", "text", F.lit(3)), F.lit(1 << 30))
+    sample = rows.join(F.broadcast(share), "lang").where(draw < F.col("below")).select("lang", "text")  # a row a label
+    found = tk.in_small_batches(sample).mapInArrow(_counted, "lang string, bucket int, n bigint").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    total, at = np.zeros((BUCKETS, len(names))), {x: j for j, x in enumerate(names)}
+    for r in found.groupBy("lang").agg(F.collect_list("bucket").alias("bucket"), F.collect_list("n").alias("n")).toLocalIterator():  # BUCKETS at most for each label
+        total[r["bucket"], at[r["lang"]]] = r["n"]
+    return LanguageModel.of_counts(names, total)
+
+
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Trigram counts of each label in a task."""
+    for batch in batches:
+        for part in tk.slices(batch):
+            langs = part["lang"].dictionary_encode()
+            for j, name in enumerate(langs.dictionary.to_pylist()):
+                n = trigram_counts(tk.texts_of(part["text"].filter(pc.equal(langs.indices, j))))
+                hit = np.flatnonzero(n)
+                yield pa.RecordBatch.from_arrays([pa.array([name] * len(hit), pa.string()), pa.array(hit.astype(np.int32)), pa.array(n[hit])], names=["lang", "bucket", "n"])
 
 
 def predictions(model: LanguageModel, texts: pa.Array) -> dict[str, pa.Array]:
@@ -174,11 +202,11 @@ def predictions(model: LanguageModel, texts: pa.Array) -> dict[str, pa.Array]:
 def identify(docs: DataFrame, model: LanguageModel | None = None) -> DataFrame:
     """doc_id, held_out, lang_pred, score, langs (the chosen set) for every document.
 
-    The model that is broadcast has 2^16 numbers for each of at most MAX_LANGS languages.
+    The model that is broadcast has 2^16 numbers for each label, of which there are MAX_LANGS at most.
     """
     found = docs.sparkSession.sparkContext.broadcast(model or fit(docs))
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", held_out(F.col("doc_id")).alias("held_out"))
-    rows = tk.with_columns(rows, lambda texts: predictions(found.value, texts), "lang_pred string, score double, langs array<string>")
+    rows, _ = tk.with_columns(rows, lambda texts: predictions(found.value, texts), "lang_pred string, score double, langs array<string>")
     return rows.select("doc_id", "held_out", "lang_pred", "score", "langs")
 
 
@@ -190,5 +218,5 @@ def keep_identified(docs: DataFrame, least: float = 0.4, model: LanguageModel |
         p = predictions(found.value, texts)
         return {"_lang": p["lang_pred"], "_share": p["score"]}
 
-    rows = tk.with_columns(docs, judge, "_lang string, _share double")
-    return rows.where((F.col("_lang") != UND) & (F.col("_share") >= least)).drop("_lang", "_share")
+    rows, (lang, share) = tk.with_columns(docs, judge, "_lang string, _share double")
+    return rows.where((F.col(lang) != UND) & (F.col(share) >= least)).drop(lang, share)

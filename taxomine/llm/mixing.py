@@ -2,7 +2,9 @@
 
 Edge cases: null text counts no words; a null source is a source of its own, ordered last; a null doc_id
 is a document like others; repeated rows are documents of their own; sources without words get target 0
-and nothing is taken; an empty table gives an empty result. Extra columns are ignored.
+and nothing is taken; a very long text is one document of many words, of which a part may be taken; ties between quotients go to
+the lower source or shard, nulls last; an empty table gives an empty result. Extra columns, whatever their names, are ignored
+or passed through.
 """
 
 from __future__ import annotations
@@ -10,6 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from taxomine.llm.names import unused
 from taxomine.session import cut
 
 WORD = r"[^\x20\x09-\x0D]+"
@@ -70,8 +73,9 @@ def apportion(rows: DataFrame, group: list[str], key: list[str], weight: str, se
     return both.join(same, on, "left").select(*cols, (F.col("r._lo") + F.coalesce(F.col("x._won"), F.lit(0))).alias(quota))
 
 
-def draw_key(doc_id: Column, seed: int) -> Column:
-    return F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.lit("null"))))
+def draw_key(doc_id: Column, text: Column, seed: int) -> Column:
+    """Rows without doc_id are drawn by their text, so they do not all meet in one shard."""
+    return F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.concat(F.lit("null:"), F.coalesce(text, F.lit(""))))))
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block: int = 16, seed: int = 17, shard_docs: int = 2_000, carry: tuple[str, ...] = ()) -> DataFrame:
@@ -82,7 +86,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3, block:
     of that order, so no document is taken more than ``most`` times. Shards hold about ``shard_docs``
     documents, so a hot source is many windows. carry: further columns of docs to return.
     """
-    sizes = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), draw_key(F.col("doc_id"), seed).alias("draw"), *carry), "mix-sizes")
+    sizes = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), draw_key(F.col("doc_id"), F.col("text"), seed).alias("draw"), *carry), "mix-sizes")
     targets = source_targets(sizes, weights, most)
     total = F.sum("source_size").over(Window.partitionBy())
     targets = targets.withColumn("seats", F.floor(total / block + 0.5).cast("long"))
@@ -115,10 +119,11 @@ def mixed_rows(docs: DataFrame, weights: tuple[int, ...] = CYCLE, most: int = 3,
     Documents stay whole here: the words taken are rounded to a number of copies from 0 to ``most``.
     docs must hold a (doc_id, text) once.
     """
+    d, th, n, copy = unused(docs, "_d", "_th", "_copies", "_copy")
     key = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))
-    keyed = docs.withColumn("_d", key).withColumn("_th", F.xxhash64("text"))
-    plan = mix(keyed.select("doc_id", "source", "text", "_d", "_th"), weights, most, seed=seed, carry=("_d", "_th"))
+    keyed = docs.withColumn(d, key).withColumn(th, F.xxhash64("text"))
+    plan = mix(keyed.select("doc_id", "source", "text", d, th), weights, most, seed=seed, carry=(d, th))
     copies = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(0).cast("int")
-    plan = plan.select("_d", "_th", copies.alias("_copies")).where("_copies > 0")
-    rows = keyed.join(plan, ["_d", "_th"])
-    return rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(docs.columns)
+    plan = plan.select(d, th, copies.alias(n)).where(F.col(n) > 0)
+    rows = keyed.join(plan, [d, th])
+    return rows.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(n)))).drop(d, th, n, copy)

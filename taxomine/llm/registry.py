@@ -28,7 +28,7 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     extra = spark.createDataFrame([(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")], "conv_id long, turn long, role string, text string")
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
-    return chat.digest(chat.format_trees(chat.linear_messages(rows)))
+    return chat.digest(chat.format_trees(chat.linear_messages(rows), numbered=True))
 
 
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,8 @@ rules(rhost, rpath, rverdict) AS (
       WHERE (host = rhost OR ends_with(host, '.' || rhost)) AND starts_with(path, rpath)) AS hit
   FROM keyed
 )
-SELECT page_id, host, path, hit.rule AS rule, coalesce(hit.verdict, CASE WHEN listed.k IS NULL THEN 'allow' ELSE 'block' END) AS verdict
+SELECT page_id, host, path, hit.rule AS rule, coalesce(hit.verdict, CASE WHEN listed.k IS NULL THEN 'allow' ELSE 'block' END) AS verdict,
+  listed.k IS NOT NULL AS listed
 FROM judged LEFT JOIN listed ON judged.k = listed.k
 """
 
@@ -50,7 +51,7 @@ FROM marked GROUP BY conv_id
 MIX = r"""
 WITH sizes AS (
   SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size,
-    md5('17:' || coalesce(CAST(doc_id AS VARCHAR), 'null')) AS draw
+    md5('17:' || coalesce(CAST(doc_id AS VARCHAR), 'null:' || coalesce(text, ''))) AS draw
   FROM documents
 ), per AS (
   SELECT source, CAST(sum(size) AS BIGINT) AS source_size, count(*) AS n_docs FROM sizes GROUP BY source

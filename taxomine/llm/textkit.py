@@ -14,6 +14,8 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
+from taxomine.llm.names import unused
+
 SLICE_BYTES = 1 << 21
 U = np.uint64
 _MULT = U(0x9E3779B97F4A7C15 | 1)
@@ -101,31 +103,36 @@ def slices(batch: pa.RecordBatch, text: str = "text", most: int = SLICE_BYTES) -
 
 
 def in_small_batches(df, rows: int = 1000, size: int = 4 << 20):
-    """df, with Arrow batches of its session held to so many rows and about so many bytes.
+    """df, with Arrow batches of its session held to so many rows and about so many bytes; smaller limits of the user stay.
 
-    With the usual 10,000 rows a batch of documents fills tens of MB in the JVM and in each Python worker.
+    With the usual 10,000 rows a batch of documents fills tens of MB in the JVM and in each Python worker. Spark
+    reads the limits when a plan runs, not when it is made, so they cannot be put back here; they change no result.
     """
     conf = df.sparkSession.conf
-    conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
-    conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(size))
+    for name, most in (("maxRecordsPerBatch", rows), ("maxBytesPerBatch", size)):
+        now = str(conf.get(f"spark.sql.execution.arrow.{name}")).removesuffix("b")
+        if not now.isdigit() or not 0 < int(now) <= most:
+            conf.set(f"spark.sql.execution.arrow.{name}", str(most))
     return df
 
 
 def with_columns(docs, judge: Callable[[pa.Array], dict[str, pa.Array]], schema: str, most: int = SLICE_BYTES):
-    """docs plus columns that ``judge`` makes from slices of the text; every row and column is passed through.
+    """(docs plus columns that ``judge`` makes from slices of the text, their names); every row and column is passed through.
 
-    schema: the new columns as DDL. Their names must be new; the callers use names that start with an underscore.
+    schema: the new columns as DDL; a name that docs has already gets underscores.
     """
+    from pyspark.sql.types import StructField, StructType
+
+    new = StructType.fromDDL(schema).fields
+    names = unused(docs, *[f.name for f in new])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, most=most):
-                new = judge(part["text"])
-                yield pa.RecordBatch.from_arrays([*part.columns, *new.values()], names=[*part.schema.names, *new])
-
-    from pyspark.sql.types import StructType
+                yield pa.RecordBatch.from_arrays([*part.columns, *judge(part["text"]).values()], names=[*part.schema.names, *names])
 
-    return in_small_batches(docs).mapInArrow(run, StructType(docs.schema.fields + StructType.fromDDL(schema).fields))
+    fields = [StructField(name, f.dataType) for name, f in zip(names, new, strict=True)]
+    return in_small_batches(docs).mapInArrow(run, StructType(docs.schema.fields + fields)), names
 
 
 @dataclass
