@@ -11,11 +11,13 @@ Files are reached through pyarrow's file systems, so the folder may be any store
 
 Edge cases: null text is empty and still gets the end id; null doc_id sorts first, is stored and listed in the
 manifest's order but has no key in the index; for repeated doc_ids all rows are stored in a row (ordered by text)
-and the index leads to the first; an empty table gives an empty store. Extra columns are ignored.
+and the index leads to the first; an empty table gives an empty store; a very long text is encoded as one, with some 20 bytes
+a byte while it lasts. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import struct
 import uuid
@@ -48,13 +50,21 @@ ODD = r"[\s\x0b\x1c-\x1f\x85\p{Z}] [\s\x0b\x1c-\x1f\x85\p{Z}]|\x00"
 SEPARATOR = "\x00"
 
 
+def splits_as_known(described: dict) -> bool:
+    """Whether a tokenizer is a byte-level BPE with the usual split pattern and nothing before it."""
+    split, model = described.get("pre_tokenizer") or {}, described["model"]
+    plain = split.get("type") == "ByteLevel" and split.get("use_regex", True) and not split.get("add_prefix_space")
+    return plain and described.get("normalizer") is None and model.get("type") == "BPE" and not any(model.get(k) for k in ("dropout", "end_of_word_suffix", "continuing_subword_prefix"))
+
+
 class ChunkEncoder:
     """Whole-text encoding by a byte-level BPE with a cache of chunks.
 
     The vocabulary's split pattern always starts a new piece at a space that stands at either end of its white
     space, and between an ASCII letter and a full stop or comma, so a text can be cut there without changing its
     ids. Arrow cuts the texts and finds their different chunks; the tokenizers library encodes each chunk once.
-    The cache is emptied when it is full, so memory is bounded.
+    The cache is emptied when it is full, so memory is bounded. All this holds for one split pattern only: with a
+    vocabulary that has another one, or that changes texts before it splits them, every text is encoded as it is.
     """
 
     def __init__(self, path: str, most: int = CACHE_CHUNKS):
@@ -62,6 +72,7 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.cache, self.most = Tokenizer.from_file(path), {}, most
+        self.cuts = splits_as_known(json.loads(self.tokenizer.to_str()))
         vocabulary, added = self.tokenizer.get_vocab(), set(self.tokenizer.get_added_tokens_decoder())
         self.width = np.zeros(max(vocabulary.values()) + 1, np.int64)  # bytes of text behind each id
         for piece, i in vocabulary.items():
@@ -96,6 +107,9 @@ class ChunkEncoder:
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts back to back, number of ids of each text). Null is empty."""
         texts = texts.cast(pa.large_string()).fill_null("")
+        if not self.cuts:
+            found = [np.array(x.ids, np.uint32) for x in self.tokenizer.encode_batch(texts.to_pylist(), add_special_tokens=False)]
+            return np.concatenate([np.zeros(0, np.uint32), *found]), np.array([len(x) for x in found], np.int64)
         odd = pc.match_substring_regex(texts, ODD).to_numpy(zero_copy_only=False)
         plain = pc.if_else(pa.array(odd), "", texts) if odd.any() else texts
         parted = pc.replace_substring_regex(plain, r"([A-Za-z])([.,])", r"\1" + SEPARATOR + r"\2")
