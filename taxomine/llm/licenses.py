@@ -1,15 +1,17 @@
 """Licence scan: TF-IDF cosine of licence headers and files to templates, then inheritance from directories.
 
-A header is a line with a licence marker, or that line with those up to the next empty line, or the whole paragraph around it; every
-header of the whole text is compared with short notices. Each whole file with a marker is also compared with the full texts of
-licences, and a match there goes before headers. A file that is a full licence text, or of whose words a header of its licence is a
-good part, counts for its directory; a file without a licence of its own takes that of the nearest ancestor directory that has one.
+A header starts at a line with a telling word: a word of the templates other than such common ones that no text could reach the
+threshold by them alone, so no header is passed over. It is that line, or that line with those after it as far as telling words
+go on, or all from it to the end of its paragraph, or the whole paragraph; every header of the whole text is compared with
+short notices. A whole file is also compared with the full texts of licences, wherever enough of its weight lies in their words
+for the cosine asked for; a match there goes before headers. A file that is a full licence text, or of whose words a header of its
+licence is a good part, counts for its directory; a file without a licence of its own takes that of the nearest ancestor directory that has one.
 Of AGPL-3.0 the full text is that of GPL-3.0 under its name; of the CC BY licences only notices are known.
 
 Edge cases: null or empty text has no licence of its own; a null path has no directory and inherits nothing; a path
 without a slash lies in the root directory, an ancestor of all; repeated rows are scanned one by one; of several licence
-files in a directory the best score wins, then the lower licence name; an empty table gives an empty result.
-Extra columns are ignored.
+files in a directory the best score wins, then the lower licence name, as of several templates; a very long text is scanned whole, line by
+line where telling words stand; an empty table gives an empty result. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,18 +22,23 @@ from collections import Counter
 from collections.abc import Iterator
 from importlib.resources import files as packaged
 
+import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from taxomine.llm import textkit as tk
 from taxomine.session import cut
 
-THRESHOLD, FILE_SHARE, HEADER_LINES = 0.55, 0.25, 60
+THRESHOLD, FILE_SHARE = 0.55, 0.25
 #: Cosine of a whole file to a full licence text from which it is that licence.
 FILE_COSINE = 0.7
-MARKER = r"(?i)licen[sc]|copyright|spdx|permission is hereby|redistribut|all rights reserved|public domain|creative commons|\bcc[ -](?:by|0)\b|\bcc0\b"
+#: A header that grows line by line ends after so many lines without a telling word.
+QUIET_LINES = 3
 WORD = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*")
+#: Words too common to begin a header, as far as templates allow; see Templates.telling.
+COMMON = ("the of and to in a for is be or that with this you may not by from as are have it no on at all has any under following use work file made up version "
+          "without person purpose part parties conditions met name neither either fee whom extent").split()
 # Short notices in customary use, by SPDX identifier.
 TEMPLATES = {
     "MIT": [
@@ -69,7 +76,7 @@ class Templates:
     def __init__(self, templates: dict[str, list[str]] = TEMPLATES):
         bags = [(name, Counter(words(t))) for name, ts in templates.items() for t in ts]
         df = Counter(w for _, bag in bags for w in bag)
-        self.names, self.unseen = [n for n, _ in bags], math.log(1 + len(bags))
+        self.names, self.unseen, self.bags = [n for n, _ in bags], math.log(1 + len(bags)), [bag for _, bag in bags]
         self.idf = {w: math.log((1 + len(bags)) / (1 + n)) + 0.05 for w, n in df.items()}
         self.postings: dict[str, list[tuple[int, float]]] = {}
         for i, (_, bag) in enumerate(bags):
@@ -83,22 +90,44 @@ class Templates:
         bag.add(text)
         return bag.best()
 
-    def headers(self, text: str) -> Iterator[tuple[str | None, float, int]]:
-        """The best notice for each line with a marker, the HEADER_LINES lines and the rest of its paragraph from it on, and the paragraph.
-
-        A paragraph is read from its end, so all that reach to its end take one pass.
+    def telling(self, least: float = THRESHOLD) -> frozenset[str]:
+        """The templates' words without common ones, of which each template keeps so many that a text with none of them
+        stays below ``least``: its cosine is at most the share of the template's length that lies in left-out words.
+        """
+        square = [{w: (n * self.idf[w]) ** 2 for w, n in bag.items()} for bag in self.bags]
+        out, gone = set(self.idf), [0.0] * len(square)
+        for w in COMMON:
+            after = [g + s.get(w, 0.0) for g, s in zip(gone, square, strict=True)]
+            if all(g < 0.9 * least**2 * sum(s.values()) for g, s in zip(after, square, strict=True)):
+                out.discard(w)
+                gone = after
+        return frozenset(out)
+
+    def headers(self, text: str, telling: frozenset[str]) -> Iterator[tuple[str | None, float, int]]:
+        """The best notice for every header of the text; see the module's docstring.
+
+        A paragraph is read from its end, so all headers that reach to its end take one pass.
         """
-        for lines in paragraphs(text):
+        for lines, loud in paragraphs(text, telling):
             bag = Bag(self)
             for k in range(len(lines) - 1, -1, -1):
                 bag.add(lines[k])
-                if marked := _MARKER.search(lines[k]):
-                    yield self.best(lines[k])
-                    if k + HEADER_LINES < len(lines):
-                        yield self.best(" ".join(lines[k : k + HEADER_LINES]))
-                if k < len(lines) - 1 and (marked or k == 0):
+                if loud[k]:
+                    yield self.growing(lines, loud, k)
+                if k < len(lines) - 1 and (loud[k] or k == 0):
                     yield bag.best()
 
+    def growing(self, lines: list[str], loud: list[bool], k: int) -> tuple[str | None, float, int]:
+        """The best among the line k alone and with the lines after it one by one."""
+        bag, best, quiet = Bag(self), (None, 0.0, 0), 0
+        for line, on in zip(lines[k:], loud[k:], strict=True):
+            quiet = 0 if on else quiet + 1
+            if quiet == QUIET_LINES:
+                break
+            bag.add(line)
+            best = max(best, bag.best(), key=lambda x: x[1])
+        return best
+
 
 class Bag:
     """Words that grow, with their products with all notices."""
@@ -121,19 +150,53 @@ class Bag:
         return self.known.names[i], min(1.0, self.dots[i] / norm), self.size
 
 
-_MARKER = re.compile(MARKER)
-
-
-def paragraphs(text: str) -> Iterator[list[str]]:
-    """The lines between empty lines, where one of them has a marker."""
+def paragraphs(text: str, telling: frozenset[str]) -> Iterator[tuple[list[str], list[bool]]]:
+    """(lines between empty lines, which of them have a telling word), where one of them has."""
     held: list[str] = []
+    loud: list[bool] = []
     for line in [*text.split("\n"), ""]:
         if line.strip():
             held.append(line)
+            loud.append(not telling.isdisjoint(words(line)))
             continue
-        if any(_MARKER.search(x) for x in held):
-            yield held
-        held = []
+        if any(loud):
+            yield held, loud
+        held, loud = [], []
+
+
+#: All bytes but ASCII letters and digits.
+BETWEEN = np.array([not (i < 128 and chr(i).isalnum()) for i in range(256)])
+
+
+def hashes(names: list[str]) -> np.ndarray:
+    """Hashes of the runs of letters and digits in the names."""
+    return tk.words_of(tk.texts_of(pa.array([" ".join(names)])), tk.FOLDED_VALUE, BETWEEN).hash
+
+
+class Screen:
+    """Which texts need to be read at all, from their words' hashes: those with telling words, and those most of whose weight lies in words of full texts."""
+
+    def __init__(self, telling: frozenset[str], full: Templates):
+        self.telling = np.unique(hashes(sorted(telling)))
+        pairs = dict(zip(hashes(known := [w for w in sorted(full.idf) if "." not in w]).tolist(), known, strict=True))
+        self.names = np.array(sorted(pairs), np.uint64)
+        self.square, self.unseen = np.array([full.idf[pairs[h]] ** 2 for h in self.names.tolist()]), full.unseen**2
+
+    def __call__(self, t: tk.Texts) -> tuple[np.ndarray, np.ndarray]:
+        """(has a telling word, may be a full text) by text."""
+        w = tk.words_of(t, tk.FOLDED_VALUE, BETWEEN)
+        loud = np.bincount(w.doc[np.isin(w.hash, self.telling)], minlength=len(t)) > 0
+        # The cosine is at most the root of the weight in known words; numbers with points count here by their parts, hence the margin.
+        key = np.sort((w.doc.astype(np.uint64) << tk.U(44)) | (w.hash >> tk.U(20)))
+        first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
+        count = np.diff(np.concatenate([first, [len(key)]]))
+        doc, name = (key[first] >> tk.U(44)).astype(np.int64), key[first] & tk.U((1 << 44) - 1)
+        short = self.names >> tk.U(20)
+        at = np.minimum(np.searchsorted(short, name), len(short) - 1)
+        known = short[at] == name
+        weight = count.astype(float) ** 2 * np.where(known, self.square[at], self.unseen)
+        inside, all_ = (np.bincount(doc, x, len(t)) for x in (weight * known, weight))
+        return loud, (inside >= 0.8 * FILE_COSINE**2 * all_) & (all_ > 0)
 
 
 def full_texts() -> dict[str, list[str]]:
@@ -148,25 +211,29 @@ OWN = "doc_id bigint, path string, own_license string, own_score double, n_heade
 
 def _scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     known, full = Templates(), Templates(full_texts())
-    for batch in batches:
-        n = batch.num_rows
-        own, score, count, whole = [None] * n, [0.0] * n, [0] * n, [False] * n
-        marked = pc.fill_null(pc.match_substring_regex(batch["text"], MARKER), False).to_numpy(zero_copy_only=False)
-        for i in marked.nonzero()[0].tolist():
-            text, sizes = batch["text"][i].as_py(), {}
-            for name, cosine, m in known.headers(text):
-                count[i] += 1
-                if cosine >= THRESHOLD:
-                    sizes[name] = max(sizes.get(name, 0), m)
-                    if (-cosine, name) < (-score[i], own[i] or ""):
-                        own[i], score[i] = name, cosine
-            name, cosine, m = full.best(text)
-            if cosine >= FILE_COSINE:
-                own[i], score[i], whole[i] = name, cosine, True
-            else:
-                whole[i] = own[i] is not None and sizes[own[i]] >= FILE_SHARE * m
-        yield pa.RecordBatch.from_arrays([batch["doc_id"].cast(pa.int64()), batch["path"], pa.array(own, pa.string()), pa.array(score, pa.float64()), pa.array(count, pa.int64()), pa.array(whole, pa.bool_())],
-                                         names=["doc_id", "path", "own_license", "own_score", "n_headers", "license_file"])
+    telling = known.telling()
+    screen = Screen(telling, full)
+    for whole_batch in batches:
+        for batch in tk.slices(whole_batch):
+            n = batch.num_rows
+            own, score, count, whole = [None] * n, [0.0] * n, [0] * n, [False] * n
+            loud, lawful = screen(tk.texts_of(batch["text"]))
+            for i in np.flatnonzero(loud | lawful).tolist():
+                text, sizes = batch["text"][i].as_py(), {}
+                for name, cosine, m in known.headers(text, telling):
+                    count[i] += 1
+                    if cosine >= THRESHOLD:
+                        sizes[name] = max(sizes.get(name, 0), m)
+                        if (-cosine, name) < (-score[i], own[i] or ""):
+                            own[i], score[i] = name, cosine
+                if own[i] is not None:
+                    whole[i] = sizes[own[i]] >= FILE_SHARE * len(words(text))
+                if lawful[i]:
+                    name, cosine, _ = full.best(text)
+                    if cosine >= FILE_COSINE:
+                        own[i], score[i], whole[i] = name, cosine, True
+            yield pa.RecordBatch.from_arrays([batch["doc_id"].cast(pa.int64()), batch["path"], pa.array(own, pa.string()), pa.array(score, pa.float64()), pa.array(count, pa.int64()), pa.array(whole, pa.bool_())],
+                                             names=["doc_id", "path", "own_license", "own_score", "n_headers", "license_file"])
 
 
 def directory_of(path: Column) -> Column:
@@ -191,7 +258,7 @@ def scan(files: DataFrame) -> DataFrame:
 
     Returns doc_id, path, own_license, own_score, n_headers, license_file, license, origin (own, inherited, none), from_dir.
     """
-    own = cut(files.select("doc_id", "path", "text").mapInArrow(_scanned, OWN), "license-own").withColumn("dir", directory_of(F.col("path")))
+    own = cut(tk.in_small_batches(files.select("doc_id", "path", "text")).mapInArrow(_scanned, OWN), "license-own").withColumn("dir", directory_of(F.col("path")))
     whole = own.where("license_file and dir is not null").groupBy("dir").agg(F.min(F.struct((-F.col("own_score")).alias("s"), F.col("own_license").alias("license"))).alias("best"))
     licensed = whole.select(F.col("dir").alias("from_dir"), "best.license")
     near = nearest_licenses(own.where("dir is not null").select("dir").distinct(), licensed)
