@@ -1,7 +1,8 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Benchmark passages are TF-IDF vectors over hashed words, weighted by document frequencies of the whole corpus. A
-distributed randomised SVD (range sketch, Cholesky orthonormalisation, small eigenproblem) gives their latent space.
+distributed randomised SVD (range sketch, one power step, orthonormalisation by the Gram matrix, small eigenproblem) gives their
+latent space: the fewest directions that hold ENERGY of the passages' squared length, at most RANK.
 Every window of every document is screened by the share of its weight that lies in the space's words, which bounds
 its cosine from above; those that can reach the threshold are projected and their cosine to all passages is taken. Passages that the
 space does not wholly hold (it has RANK directions at most) are also compared outside it: an index of their words gives every window
@@ -13,7 +14,8 @@ and whatever stands around it.
 Edge cases: items of fewer than MIN_WORDS words match as a whole only, so one of a single word matches each text with that word; in scripts
 without spaces each character is a word; items without letters and digits match nothing; null or empty text is clean; null or empty items match nothing; an empty benchmark leaves all clean;
 repeated rows are judged one by one; repeated items each report; a null doc_id is a document like others; a null item_id
-is reported as -1; an empty table gives an empty result. Extra columns are ignored.
+is reported as -1; very long texts are read whole, window by window; of stretches with equal shares any counts, as only the share is told;
+an empty table gives an empty result. Extra columns, whatever their names, are ignored or passed through.
 """
 
 from __future__ import annotations
@@ -33,7 +35,7 @@ from pyspark.sql import functions as F
 from taxomine.llm import textkit as tk
 
 FEATURES = 1 << 18
-RANK, OVERSAMPLE = 256, 16
+RANK, OVERSAMPLE, ENERGY = 256, 16, 0.9
 WINDOW, STRIDE = 32, 16
 COSINE = 0.36
 #: Length of the part of a passage that its index leaves out, of its lightest words; less than COSINE.
@@ -143,33 +145,64 @@ def _gaussian(feature: np.ndarray, width: int) -> np.ndarray:
     return ((x >> np.uint64(63)).astype(np.float32) * 2 - 1) / np.float32(np.sqrt(width))
 
 
-def latent_space(items: DataFrame, idf: np.ndarray, rank: int = RANK) -> tuple[np.ndarray, np.ndarray]:
-    """(features, their rows of rank numbers): right singular vectors of the items' TF-IDF matrix; other rows are zero.
+Space = tuple[np.ndarray, np.ndarray]
 
-    The driver holds matrices of (rank + OVERSAMPLE) squared and the result, never a matrix of all items.
+
+def latent_space(items: DataFrame, idf: np.ndarray, rank: int = RANK, energy: float = ENERGY) -> Space:
+    """(features, their rows of numbers): leading right singular vectors of the items' TF-IDF matrix; other rows are zero.
+
+    The driver holds matrices of (rank + OVERSAMPLE) squared and a row of that many numbers for each feature of the items,
+    never a matrix of all items.
     """
     width, idf_b = rank + OVERSAMPLE, items.sparkSession.sparkContext.broadcast(idf)
+    items = items.select("text").where("text is not null")
+    rows = _through(items, idf_b, width, None)
+    if rows is not None:
+        rows = _through(items, idf_b, rows[1].shape[1], rows)  # the power step: from the sketch's range once more through the items
+    if rows is None:
+        return np.zeros(0, np.int64), np.zeros((0, rank), np.float32)
+    names, b = rows
+    size, turn = np.linalg.eigh(b.T.astype(np.float64) @ b)
+    best = np.argsort(-size)[:rank]
+    best = best[size[best] > 1e-9]
+    held = np.cumsum(size[best]) / items.count()  # items have unit length
+    best = best[: int(np.searchsorted(held, energy)) + 1]
+    return names, np.ascontiguousarray((b @ (turn[:, best] / np.sqrt(size[best]))).astype(np.float32))
+
+
+def _through(items: DataFrame, idf_b, width: int, rows: Space | None) -> Space | None:
+    """A'Q for an orthonormal basis Q of A times the given rows (None: the random matrix); None if A is empty."""
+    rows_b = items.sparkSession.sparkContext.broadcast(rows)
+
+    def multiplied(texts: pa.Array) -> tuple[np.ndarray, ...]:
+        row, feature, weight = _vectors(texts, idf_b.value)
+        names, table = rows_b.value or (None, None)
+        y = np.zeros((len(texts), width), np.float32)
+        for i in range(0, len(row), 4096):
+            s = slice(i, i + 4096)
+            right = _gaussian(feature[s], width) if names is None else table[np.searchsorted(names, feature[s])]
+            np.add.at(y, row[s], weight[s, None] * right)
+        return y, row, feature, weight
 
     def sketched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         gram = np.zeros((width, width))
         for batch in batches:
-            y, *_ = _sketch(batch["text"], idf_b.value, width)
+            y, *_ = multiplied(batch["text"])
             gram += y.T.astype(np.float64) @ y
         yield pa.RecordBatch.from_arrays([pa.array([gram.tobytes()], pa.binary())], names=["gram"])
 
-    items = items.select("text").where("text is not null")
     grams = items.mapInArrow(sketched, "gram binary").repartition(8).mapInArrow(_adder(width * width), "gram binary").collect()
     gram = sum((np.frombuffer(r["gram"]) for r in grams), np.zeros(width * width)).reshape(width, width)
     # Y = QR, so R comes from the Gram matrix; directions without mass are left out.
     value, vector = np.linalg.eigh(gram)
     keep = value > 1e-6 * max(value.max(), 1e-30)
     if not keep.any() or value.max() <= 0:
-        return np.zeros(0, np.int64), np.zeros((0, rank), np.float32)
+        return None
     whiten = vector[:, keep] / np.sqrt(value[keep])
 
     def projected(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            y, row, feature, weight = _sketch(batch["text"], idf_b.value, width)
+            y, row, feature, weight = multiplied(batch["text"])
             q = (y @ whiten).astype(np.float32)
             names, at = np.unique(feature, return_inverse=True)
             b = np.zeros((len(names), q.shape[1]), np.float32)
@@ -185,21 +218,9 @@ def latent_space(items: DataFrame, idf: np.ndarray, rank: int = RANK) -> tuple[n
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array([x.tobytes() for x in total.values()], pa.binary())], names=["feature", "row"])
 
     kind = "feature bigint, row binary"
-    rows = items.mapInArrow(projected, kind).repartition("feature").mapInArrow(merged, kind).collect()  # FEATURES rows at most
-    b = np.array([np.frombuffer(r["row"], np.float32) for r in rows]).reshape(len(rows), int(keep.sum()))
-    size, turn = np.linalg.eigh(b.T.astype(np.float64) @ b)
-    best = np.argsort(-size)[:rank]
-    best = best[size[best] > 1e-9]
-    return np.array([r["feature"] for r in rows], np.int64), np.ascontiguousarray((b @ (turn[:, best] / np.sqrt(size[best]))).astype(np.float32))
-
-
-def _sketch(texts: pa.Array, idf: np.ndarray, width: int) -> tuple[np.ndarray, ...]:
-    row, feature, weight = _vectors(texts, idf)
-    y = np.zeros((len(texts), width), np.float32)
-    for i in range(0, len(row), 4096):
-        s = slice(i, i + 4096)
-        np.add.at(y, row[s], weight[s, None] * _gaussian(feature[s], width))
-    return y, row, feature, weight
+    found = sorted(items.mapInArrow(projected, kind).repartition("feature").mapInArrow(merged, kind).collect())  # FEATURES rows at most
+    b = np.array([np.frombuffer(r["row"], np.float32) for r in found]).reshape(len(found), int(keep.sum()))
+    return np.array([r["feature"] for r in found], np.int64), b
 
 
 def _adder(n: int):
@@ -435,7 +456,7 @@ class Benchmark:
 
 
 #: The benchmark's texts are sent to every task: at most so many characters in all; a larger one is run in parts.
-MAX_BENCHMARK_CHARS = 64_000_000
+MAX_BENCHMARK_CHARS = 8_000_000
 
 
 class Retrieval:
@@ -475,11 +496,11 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, rank: int = RANK, cosin
     benchmark (item_id, text) must fit MAX_BENCHMARK_CHARS, which is checked; split a larger one and unite
     the verdicts.
     """
-    rows = tk.with_columns(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text"), Retrieval(docs, benchmark, rank, cosine), FOUND, 1 << 20)
+    rows, _ = tk.with_columns(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text"), Retrieval(docs, benchmark, rank, cosine), FOUND, 1 << 20)
     return rows.select("doc_id", (F.col("_n_items") > 0).alias("contaminated"), F.col("_n_items").alias("n_items"), F.col("_item_ids").alias("item_ids"), F.col("_best_share").alias("best_share"))
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, rank: int = RANK, cosine: float = COSINE) -> DataFrame:
     """The rows of docs, all columns, in which no benchmark item is found."""
-    rows = tk.with_columns(docs, Retrieval(docs, benchmark, rank, cosine), FOUND, 1 << 20)
-    return rows.where("_n_items = 0").drop("_n_items", "_item_ids", "_best_share")
+    rows, names = tk.with_columns(docs, Retrieval(docs, benchmark, rank, cosine), FOUND, 1 << 20)
+    return rows.where(F.col(names[0]) == 0).drop(*names)
