@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from taxomine.llm import textkit as tk
+from taxomine.llm.names import unused
 from taxomine.llm.url_filter import blocked_bloom, possible_hits
 from taxomine.session import cut
 
@@ -32,7 +33,8 @@ SHINGLE, PERCENT = 5, 75
 BANDS, ROWS, BATCH = 32, 4, 16
 HASHES = BANDS * ROWS
 MISS = 1e-6
-BLOCK = 512
+#: Nodes, and bytes of their sets, of one of the two chunks of a block.
+BLOCK, BLOCK_BYTES = 512, 4 << 20
 _seeds = tk.mix64(np.arange(1, 2 * HASHES + 1, dtype=np.uint64))
 _A, _B = (_seeds[:HASHES] >> np.uint64(32)).astype(np.uint32) | np.uint32(1), (_seeds[HASHES:] >> np.uint64(32)).astype(np.uint32)
 
@@ -74,7 +76,8 @@ def _banded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64), (n, BANDS)).copy()
         for r in range(ROWS):
             key = tk.mix64(key ^ sigs[:, :, r])
-        yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), pa.array(np.repeat(batch["nid"].to_numpy(), BANDS)), pa.array(np.tile(np.arange(BANDS, dtype=np.int32), n))], names=["band", "nid", "rank"])
+        each = [np.repeat(batch[c].to_numpy(), BANDS) for c in ("nid", "size")]
+        yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), *map(pa.array, each), pa.array(np.tile(np.arange(BANDS, dtype=np.int32), n))], names=["band", "nid", "size", "rank"])
 
 
 def least_matches(percent: int = PERCENT, miss: float = MISS) -> list[int]:
@@ -119,6 +122,14 @@ def _pruner(least: list[int]):
     return prune
 
 
+def flattened(links: DataFrame, jumps: int = 2) -> DataFrame:
+    """a, b of a forest in which every b has one a below it, with a moved up to 2^jumps links towards its root."""
+    for _ in range(jumps):
+        up = links.select(F.col("b").alias("a"), F.col("a").alias("above"))
+        links = cut(links.join(up, "a", "left").select(F.coalesce("above", "a").alias("a"), "b"), "near-forest")
+    return links
+
+
 def components(edges: DataFrame) -> DataFrame:
     """nid, comp (lowest nid reachable) for every node with an edge, by minimum labels and pointer jumps.
 
@@ -127,13 +138,15 @@ def components(edges: DataFrame) -> DataFrame:
     both = edges.select(F.col("a").alias("nid"), F.col("b").alias("to")).unionByName(edges.select(F.col("b").alias("nid"), F.col("a").alias("to"))).distinct()
     both = cut(both, "near-edges")
     labels = cut(both.groupBy("nid").agg(F.least(F.col("nid"), F.min("to")).alias("comp")), "near-labels")
+    own = F.max(F.when(F.col("own"), F.col("seen")))
     while True:
-        seen = both.join(labels.select(F.col("nid").alias("to"), F.col("comp").alias("seen")), "to").groupBy("nid").agg(F.min("seen").alias("seen"))
-        new = labels.join(seen, "nid").select("nid", "comp", F.least("comp", "seen").alias("next"))
+        seen = both.join(labels.select(F.col("nid").alias("to"), F.col("comp").alias("seen")), "to").select("nid", "seen", F.lit(False).alias("own"))
+        new = seen.unionByName(labels.select("nid", F.col("comp").alias("seen"), F.lit(True).alias("own")))
+        new = new.groupBy("nid").agg(F.min("seen").alias("next"), own.alias("comp"))
         jump = labels.select(F.col("nid").alias("next"), F.col("comp").alias("root"))
         new = cut(new.join(jump, "next", "left").select("nid", F.least("next", "root").alias("comp"), (F.least("next", "root") < F.col("comp")).alias("moved")), "near-labels")
         labels = new.select("nid", "comp")
-        if not new.where("moved").limit(1).count():
+        if new.where("moved").isEmpty():
             return labels
 
 
@@ -237,10 +250,11 @@ MEMBER = "band bigint, x int, y int, nid bigint, comp bigint, side int, rank int
 
 
 def _mixed_blocks(bands: DataFrame, comp: DataFrame) -> DataFrame:
-    """Members of buckets that hold several components, dealt into blocks of two chunks of about BLOCK nodes each."""
-    rows = bands.join(comp, "nid", "left").select("band", "rank", "nid", F.coalesce("comp", "nid").alias("comp"))
-    mixed = rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
-    rows = rows.join(mixed.select("band", F.ceil(F.col("n") / BLOCK).cast("int").alias("chunks")), "band")
+    """Members of buckets that hold several components, dealt into blocks of two chunks of about BLOCK nodes or BLOCK_BYTES each."""
+    rows = bands.join(comp, "nid", "left").select("band", "rank", "nid", "size", F.coalesce("comp", "nid").alias("comp"))
+    mixed = rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
+    chunks = F.greatest(F.ceil(F.col("n") / BLOCK), F.ceil(F.col("size") * 8 / BLOCK_BYTES)).cast("int")
+    rows = rows.join(mixed.select("band", chunks.alias("chunks")), "band").drop("size")
     rows = rows.withColumn("chunk", F.pmod(F.xxhash64("nid"), F.col("chunks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     side = F.when(F.col("chunk") == F.col("other"), 2).when(F.col("chunk") < F.col("other"), 0).otherwise(1)
@@ -255,30 +269,25 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("th"))
     signed = cut(tk.in_small_batches(texts).mapInArrow(_signed, SIGNED), "near-signed")
     least = least_matches(PERCENT, miss)
-    nodes = signed.where("fp is not null").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th", "sig")).alias("one"))
-    nodes = cut(nodes.select(F.monotonically_increasing_id().alias("nid"), "fp", "one.doc_id", "one.th", "one.sig"), "near-nodes")
-    bands = cut(nodes.select("nid", "sig").mapInArrow(_banded, "band bigint, nid bigint, rank int"), "near-bands")
+    nodes = signed.where("fp is not null").groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th", "n_shingles", "sig")).alias("one"))
+    nodes = cut(nodes.select(F.monotonically_increasing_id().alias("nid"), "fp", "one.doc_id", "one.th", F.col("one.n_shingles").alias("size"), "one.sig"), "near-nodes")
+    bands = cut(nodes.select("nid", "size", "sig").mapInArrow(_banded, "band bigint, nid bigint, size bigint, rank int"), "near-bands")
     shared = bands.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("nid").alias("a")).where("n > 1").select("band", "a")
-    rows = cut(bands.join(shared, "band").select("band", "a", "nid", "rank"), "near-buckets")
-    bands = rows.select("band", "nid", "rank")
+    rows = cut(bands.join(shared, "band").select("band", "a", "nid", "size", "rank"), "near-buckets")
+    bands = rows.select("band", "nid", "size", "rank")
     pairs = rows.where("a <> nid").select("a", F.col("nid").alias("b")).distinct()
     sig = lambda c: nodes.select(F.col("nid").alias(c), F.col("sig").alias(f"sig_{c}"))
     likely = cut(pairs.join(sig("a"), "a").join(sig("b"), "b").mapInArrow(_pruner(least), "a bigint, b bigint, hits bigint"), "near-likely")
     sets = cut(_sets_for(likely.select(F.explode(F.array("a", "b")).alias("nid")).distinct(), nodes, texts), "near-sets")
     # First each node's best partner only; then what still stands between two components.
     best = likely.groupBy("b").agg(F.max_by("a", F.struct("hits", -F.col("a"))).alias("a")).select("a", "b")
-    links = cut(_verified(best, sets), "near-links")
+    # Every node has one such link at most, to a lower node, so the links are a forest and roots tell most components apart.
+    forest = flattened(cut(_verified(best, sets), "near-links"))
+    of = lambda c: forest.select(F.col("b").alias(c), F.col("a").alias(f"root_{c}"))
+    rest = likely.join(best.withColumnRenamed("a", "tried"), "b").where("a <> tried").join(of("a"), "a", "left").join(of("b"), "b", "left")
+    rest = rest.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
+    links = forest.unionByName(cut(_verified(rest, sets), "near-links"))
     comp = components(links)
-    link_sets = [links]
-
-    def open_pairs(found: DataFrame) -> DataFrame:
-        of = lambda c: comp.select(F.col("nid").alias(c), F.col("comp").alias(f"comp_{c}"))
-        found = found.join(of("a"), "a", "left").join(of("b"), "b", "left")
-        return found.where(F.coalesce("comp_a", "a") != F.coalesce("comp_b", "b")).select("a", "b")
-
-    rest = open_pairs(likely).join(best, ["a", "b"], "left_anti")
-    link_sets.append(cut(_verified(rest, sets), "near-links"))
-    comp = components(link_sets[0].unionByName(link_sets[1]))
     # Members that still have a promising partner in another component of their bucket are compared in blocks.
     blocks = ["band", "x", "y"]
     open_ = _mixed_blocks(bands, comp).join(nodes.select("nid", "sig"), "nid")
@@ -286,9 +295,9 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     lacking = open_.select("nid").distinct().join(sets, "nid", "left_anti")
     sets = sets.unionByName(cut(_sets_for(lacking, nodes, texts), "near-sets"))
     full = open_.join(nodes.select("nid", "sig"), "nid").join(sets, "nid")
-    link_sets.append(cut(full.groupBy(*blocks).applyInPandas(_joining(least), "a bigint, b bigint").distinct(), "near-links"))
-    if link_sets[2].limit(1).count():
-        comp = components(link_sets[0].unionByName(link_sets[1]).unionByName(link_sets[2]))
+    more = cut(full.groupBy(*blocks).applyInPandas(_joining(least), "a bigint, b bigint").distinct(), "near-links")
+    if not more.isEmpty():
+        comp = components(comp.select(F.col("comp").alias("a"), F.col("nid").alias("b")).unionByName(more))
     named = nodes.select("nid", "fp", "doc_id", "th").join(comp, "nid", "left").withColumn("comp", F.coalesce("comp", "nid"))
     head = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "th")).alias("head")
     names = named.groupBy("comp").agg(head)
@@ -304,7 +313,8 @@ NO_ID = -(1 << 63)
 
 def keep_one(docs: DataFrame, miss: float = MISS) -> DataFrame:
     """One row of each component, all columns. Rows equal in doc_id and text are one document here."""
+    d, th = unused(docs, "_d", "_th")
     key = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))
-    kept = near_duplicates(docs, miss).where("keep_row").select(key.alias("_d"), F.col("th").alias("_th"))
-    rows = docs.withColumn("_d", key).withColumn("_th", F.xxhash64("text"))
-    return rows.join(kept, ["_d", "_th"], "left_semi").dropDuplicates(["_d", "_th"]).select(docs.columns)
+    kept = near_duplicates(docs, miss).where("keep_row").select(key.alias(d), F.col("th").alias(th))
+    rows = docs.withColumn(d, key).withColumn(th, F.xxhash64("text"))
+    return rows.join(kept, [d, th], "left_semi").dropDuplicates([d, th]).drop(d, th)
