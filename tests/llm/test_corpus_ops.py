@@ -95,8 +95,9 @@ def brute_repeats(texts, width=200):
     return out
 
 
-@pytest.mark.parametrize("hot", [20_000, 1])
-def test_repeats(docs_of, hot):
+@pytest.mark.parametrize("hot", [20_000, 3, 1])
+def test_repeats(docs_of, hot, monkeypatch):
+    monkeypatch.setattr(repeats, "CHUNK", 600)
     r = random.Random(9)
     passages = [" ".join(prose(r, n)) for n in (30, 60, 90, 200)]
     texts = [None, "", "short", "a" * 199, "b" * 450, "xy" * 300, "é" * 250, "\0" * 260]
@@ -112,36 +113,59 @@ def test_repeats(docs_of, hot):
     assert [got[i] for i in range(len(texts))] == brute_repeats(texts)
 
 
-def test_repeat_groups_list_all_occurrences(docs_of):
-    r = random.Random(4)
-    p = " ".join(prose(r, 80))
-    texts = [" ".join(prose(r, 20)) + p + " ".join(prose(r, 25)) for _ in range(4)]
-    rows = repeats.find_repeats(docs_of(texts), groups=True).groups().collect()
-    by = collections.defaultdict(set)
-    for x in rows:
-        by[x["repeat"], x["length"]].add((x["doc_id"], x["start"]))
-        assert sum(t.encode().count(texts[x["doc_id"]].encode()[x["start"] : x["start"] + x["length"]]) for t in texts) >= 2
-    assert any({d for d, _ in v} == {0, 1, 2, 3} for v in by.values())
+def brute_groups(texts, width=200):
+    """{string: all its places} of every maximal repeat: the common prefixes of all pairs of places with different bytes before."""
+    raw = [(x or "").encode() for x in texts]
+    by = collections.defaultdict(list)
+    for d, x in enumerate(raw):
+        for i in range(len(x) - width + 1):
+            by[x[i : i + width]].append((d, i))
+    before = lambda d, i: raw[d][i - 1] if i else (d, "start")
+    strings = set()
+    for places in by.values():
+        for k, (d, i) in enumerate(places):
+            for e, j in places[:k]:
+                n = width
+                while i + n < len(raw[d]) and j + n < len(raw[e]) and raw[d][i + n] == raw[e][j + n]:
+                    n += 1
+                strings.add(raw[d][i : i + n])
+    out = {}
+    for w in strings:
+        places = [(d, i) for d, i in by[w[:width]] if raw[d][i : i + len(w)] == w]
+        if len({before(d, i) for d, i in places}) > 1:
+            out[w] = set(places)
+    return out
 
 
-def test_repeat_groups_of_copied_surroundings(docs_of):
+@pytest.mark.parametrize("hot", [20_000, 2])
+def test_maximal_groups_by_brute_force(docs_of, hot, monkeypatch):
+    monkeypatch.setattr(repeats, "STRETCH", 256)
     r = random.Random(14)
-    p = " ".join(prose(r, 80))[:250]
-    a, b = (" ".join(prose(r, 60)) + p + " ".join(prose(r, 60)) for _ in range(2))
-    texts = [a, a, b, b]
-    found = repeats.find_repeats(docs_of(texts), groups=True)
-    at = [x.encode().index(p.encode()) for x in texts]
-    by = collections.defaultdict(set)
-    for x in found.groups().collect():
-        by[x["repeat"], x["length"]].add((x["doc_id"], x["start"]))
-    # Every string of WIDTH bytes of the passage is inside a group that has all four occurrences.
-    covered = set()
-    for (_, length), v in by.items():
-        if {d for d, _ in v} == {0, 1, 2, 3}:
-            s = {start - at[d] for d, start in v}
-            assert len(s) == 1
-            covered |= set(range(min(s), min(s) + length - repeats.WIDTH + 1))
-    assert set(range(250 - repeats.WIDTH + 1)) <= covered
+    say = lambda n: " ".join(prose(r, n))
+    p, q, long = say(80)[:250], say(90), say(700)
+    a, b = (say(60) + p + say(60) for _ in range(2))
+    texts = [a, a, b, b, "x" + long, "y" + long + q, long[:1500], long, say(20) + long[300:2000] + say(5) + q, q, q[5:], None, "", "b" * 230, "z" + "b" * 215, q + p, "ab" * 130, say(300), say(50) + long + say(3)]
+    assert len(long) > 3000
+    got = collections.defaultdict(set)
+    raw = [(x or "").encode() for x in texts]
+    names = {}
+    for x in repeats.find_repeats(docs_of(texts), hot, groups=True).groups().collect():
+        w = raw[x["doc_id"]][x["start"] : x["start"] + x["length"]]
+        assert names.setdefault(x["repeat"], w) == w
+        assert (x["doc_id"], x["start"]) not in got[w]
+        got[w].add((x["doc_id"], x["start"]))
+    want = brute_groups(texts)
+    assert set(got) == set(want) and all(got[w] == want[w] for w in want) and max(map(len, want)) >= len(long.encode())
+    assert len(set(names.values())) == len(names)
+
+
+def test_repeat_groups_edges(docs_of):
+    assert repeats.find_repeats(docs_of([]), groups=True).groups().count() == 0
+    x = "q r " * 70
+    rows = repeats.find_repeats(docs_of([x, x], ids=[None, 1]), groups=True).groups()
+    assert {r["doc_id"] for r in rows.collect()} == {None, 1} and rows.agg(F.max("length")).first()[0] == len(x)
+    with pytest.raises(ValueError):
+        repeats.find_repeats(docs_of([x])).groups()
 
 
 def test_repeat_edges(docs_of):
@@ -212,15 +236,20 @@ def test_latent_space_spans_the_items(spark):
     r = random.Random(8)
     items = spark.createDataFrame([(" ".join(prose(r, 30)),) for _ in range(12)], "text string")
     idf = np.ones(decontaminate.FEATURES, np.float32)
-    features, rows = decontaminate.latent_space(items, idf)
-    import pyarrow as pa
-
     row, f, w = decontaminate._vectors(pa.array([x["text"] for x in items.collect()]), idf)
-    at = {x: i for i, x in enumerate(features.tolist())}
-    p = np.zeros((12, rows.shape[1]))
-    for i, x, y in zip(row, f, w, strict=True):
-        p[i] += y * rows[at[x]]
-    assert np.allclose((p**2).sum(1), 1, atol=1e-3) and np.allclose(rows.T @ rows, np.eye(rows.shape[1]), atol=1e-3)
+    full = np.zeros((12, decontaminate.FEATURES), np.float32)
+    full[row, f] = w
+
+    def held(features, rows):
+        assert np.allclose(rows.T @ rows, np.eye(rows.shape[1]), atol=1e-3)
+        return ((full[:, features] @ rows) ** 2).sum(1)
+
+    assert np.allclose(held(*decontaminate.latent_space(items, idf, energy=1.0)), 1, atol=1e-3)
+    # Fewer directions than items, and no others hold more.
+    features, rows = decontaminate.latent_space(items, idf)
+    exact = np.linalg.svd(full[:, features], compute_uv=False) ** 2
+    k = rows.shape[1]
+    assert k < 12 and exact[:k].sum() >= 0.9 * 12 > exact[: k - 1].sum() and held(features, rows).sum() == pytest.approx(exact[:k].sum(), rel=1e-3)
 
 
 def sainte_lague(weights, seats):
