@@ -407,7 +407,8 @@ def find_repeats(docs: DataFrame, hot: int = HOT, groups: bool = False) -> Repea
     """
     texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("d"), F.xxhash64("text").alias("th"), "text", "doc_id")
     rows = cut(tk.in_small_batches(texts.select("d", "th", "text")).mapInArrow(_segmented, SEGMENT), "repeat-segments")
-    twice = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
+    # Written, so that the join has two plain shuffles, of which Spark can split a hot key's part.
+    twice = cut(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key"), "repeat-keys")
     kept = cut(rows.join(twice, "key"), "repeat-kept")
     # One place stands for a class: the first of each column comes from the same row.
     one = [F.first(c).alias(c) for c in ("d", "th", "pos")]
