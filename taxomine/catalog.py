@@ -22,7 +22,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 #: Workload and the minimum supports at which its answer says something (FIXTURES.md).
 MAXIMAL = {
     "parts_noun": "0.05", "parts_type": "0.02", "supp_geo": "0.05", "events_userday": "0.02", "calendar": "0.3", "hosts": "0.1", "dims": "0.3", "words": "0.9",
-    "region_nation": "0.1", "parts_levels3": "0.05", "parts_levels4": "0.05", "parts_levels5": "0.05", "parts_levels6": "0.05", "parts_levels7": "0.05",
+    "line_status": "0.1", "parts_levels3": "0.05", "parts_levels4": "0.05", "parts_levels5": "0.05", "parts_levels6": "0.05", "parts_levels7": "0.05",
 }
 LOWER = {"parts_noun": ("0.02", "0.01"), "supp_geo": ("0.1",), "events_userday": ("0.05",), "calendar": ("0.4",)}
 ALL_FREQUENT = {"supp_geo": "0.1", "events_userday": "0.05", "calendar": "0.4"}
@@ -48,10 +48,8 @@ def _leaf(spark: SparkSession, sf: str, how: str) -> DataFrame:
     least = min_count("0.05", b.n)
     fixed, tail = (), tuple(b.taxonomy.leaves)
     if how == "grouped":
-        from pyspark.sql import functions as F
-
-        tasks = spark.createDataFrame([(0, [], list(tail))], "task int, fixed array<int>, tail array<int>")
-        found = {tuple(r["items"]): r["support_count"] for r in lm.mine_grouped(b, tasks, least).where(F.size("items") > 0).collect()}
+        rows = lm.mine_grouped(b, lm.tasks_by_leaf(b, tail), least).collect()
+        found = lm.maximal_only({tuple(r["items"]): r["support_count"] for r in rows})
     else:
         run = {"search": lm.mine, "levelwise": lm.mine_levelwise_leaves, "fpgrowth": lm.mine_fpgrowth}[how]
         found = run(b, fixed, tail, least)
@@ -73,16 +71,17 @@ def _with_sql() -> dict[str, tuple[Query, str]]:
         out[f"cumulate_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, trim_ancestors=True)), every)
         out[f"estmerge_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, estimate_fraction=0.3, seed=1)), every)
         out[f"expand_{w}"] = (_mined(w, lambda b, m=m: _expanded(b, m)), every)
-    out["lattice_region"] = (_mined("region_nation", lambda b: mine_by_descent(b, "0.1")), sql("region_nation", "0.1"))
-    out["lattice_region_repeats"] = (_mined("region_nation", lambda b: mine_by_descent(b, "0.1", dedupe=False)), sql("region_nation", "0.1"))
+    out["lattice_lines"] = (_mined("line_status", lambda b: mine_by_descent(b, "0.1")), sql("line_status", "0.1"))
+    out["lattice_lines_repeats"] = (_mined("line_status", lambda b: mine_by_descent(b, "0.1", dedupe=False)), sql("line_status", "0.1"))
     small = sql("events_userday", "0.05")
     for name, prune in {"1_widest": ("children", "leaves"), "2_children": ("widest", "leaves"), "3_leaves": ("widest", "children")}.items():
-        out[f"ablate_prune{name}"] = (_mined("region_nation", lambda b, p=prune: mine_maximal(b, "0.1", prune=p)), sql("region_nation", "0.1"))
+        for w, m, plain in (("line_status", "0.1", True), ("supp_geo", "0.1", False)):
+            out[f"ablate_prune{name}_{w}"] = (_mined(w, lambda b, m=m, p=prune, plain=plain: mine_maximal(b, m, prune=p, contracted=not plain, lean=not plain)), sql(w, m))
     for n in NUMS:
-        out[f"batch_num_{n}"] = (_mined("region_nation", lambda b, n=n: mine_maximal(b, "0.1", num=n, contracted=False)), sql("region_nation", "0.1"))
+        out[f"batch_num_{n}"] = (_mined("supp_geo", lambda b, n=n: mine_maximal(b, "0.1", num=n)), sql("supp_geo", "0.1"))
     for s in SIGMAS:
         name = str(s).replace("-", "m").replace(".", "_")
-        out[f"batch_sigma_{name}"] = (_mined("region_nation", lambda b, s=s: mine_maximal(b, "0.1", num=20, sigma=s, seed=3, contracted=False)), sql("region_nation", "0.1"))
+        out[f"batch_sigma_{name}"] = (_mined("parts_noun", lambda b, s=s: mine_maximal(b, "0.05", num=100, sigma=s, seed=3)), sql("parts_noun", "0.05"))
     for e in ENGINES:
         out[f"engine_{e}"] = (_mined("events_userday", lambda b, e=e: mine_maximal(b, "0.05", engine=e)), small)
     for how in ("search", "levelwise", "fpgrowth", "grouped"):

@@ -30,7 +30,7 @@ def children(t: Taxonomy, items: Items) -> list[Items]:
     return out
 
 
-def mine_by_descent(baskets: Baskets, minsup: float | str | Fraction | int, dedupe: bool = True, max_nodes: int = 200_000, strict: bool = False, engine: str = "arrow") -> Result:
+def mine_by_descent(baskets: Baskets, minsup: float | str | Fraction | int, dedupe: bool = True, max_nodes: int = 200_000, strict: bool = False, engine: str = "auto") -> Result:
     """Maximal frequent g-itemsets by browsing the lattice from its top; frequent sets are not browsed further.
 
     dedupe=False counts a child once for each parent that makes it, as a walk without memory of its nodes does.

@@ -25,7 +25,7 @@ def supporting(baskets: Baskets, fixed: Items) -> DataFrame:
     return df
 
 
-def mine(baskets: Baskets, fixed: Items, tail: Items, least: int, order: str = "support", lookahead: bool = True, engine: str = "arrow") -> dict[Items, int]:
+def mine(baskets: Baskets, fixed: Items, tail: Items, least: int, order: str = "support", lookahead: bool = True, engine: str = "auto") -> dict[Items, int]:
     """Maximal sets fixed + subset of tail with their supports; nothing if fixed is infrequent."""
     search = Search(Rules(baskets.taxonomy, least, order=order, lookahead=lookahead))
     search.root = Slot(LeafGroup(tuple(sorted(fixed)), tuple(sorted(tail)), False), 0)
@@ -43,7 +43,7 @@ def maximal_only(found: dict[Items, int]) -> dict[Items, int]:
     return {s: c for s, c in found.items() if not any(set(s) < set(o) for o in found)}
 
 
-def mine_levelwise_leaves(baskets: Baskets, fixed: Items, tail: Items, least: int, engine: str = "arrow") -> dict[Items, int]:
+def mine_levelwise_leaves(baskets: Baskets, fixed: Items, tail: Items, least: int, engine: str = "auto") -> dict[Items, int]:
     """The same answer level by level."""
     support = SupportEngine(Baskets(supporting(baskets, fixed), baskets.n, baskets.taxonomy, baskets.largest), engine)
     full = lambda s: tuple(sorted((*fixed, *s)))
@@ -73,10 +73,17 @@ def mine_fpgrowth(baskets: Baskets, fixed: Items, tail: Items, least: int) -> di
     return maximal_only(found)
 
 
+def tasks_by_leaf(baskets: Baskets, tail: Items) -> DataFrame:
+    """One task for each leaf of ``tail``: sets with it and later ones, so all of them together have every set once."""
+    rows = [(k, [x], list(tail[k + 1 :])) for k, x in enumerate(tail)]
+    return baskets.df.sparkSession.createDataFrame(rows, "task int, fixed array<int>, tail array<int>")
+
+
 def mine_grouped(baskets: Baskets, tasks: DataFrame, least: int) -> DataFrame:
     """Many tasks (task, fixed ARRAY<INT>, tail ARRAY<INT>) in executors: (task, items, support_count).
 
-    A task's conditional baskets are shortened to its tail and merged with weights before they meet in one group.
+    A task's conditional baskets are shortened to its tail and merged with weights before they meet in one group. Tasks with
+    fixed items meet the baskets by an equi-join on the first of them; only those without any see every basket.
     """
 
     def solve(rows: pd.DataFrame) -> pd.DataFrame:
@@ -100,7 +107,9 @@ def mine_grouped(baskets: Baskets, tasks: DataFrame, least: int) -> DataFrame:
         best = maximal_only(found)
         return pd.DataFrame({"task": [rows["task"].iloc[0]] * len(best), "items": [list(s) for s in best], "support_count": list(best.values())}).astype({"support_count": "int64"})
 
-    joined = baskets.df.join(F.broadcast(tasks), F.size(F.array_except("fixed", "ext")) == 0)
+    keyed = tasks.where(F.size("fixed") > 0).withColumn("item", F.element_at("fixed", 1))
+    joined = baskets.df.select("ext", "w", F.explode("ext").alias("item")).join(keyed, "item").where(F.size(F.array_except("fixed", "ext")) == 0).drop("item")
+    joined = joined.unionByName(baskets.df.select("ext", "w").crossJoin(tasks.where(F.size("fixed") == 0)))
     short = joined.select("task", "fixed", "tail", F.array_intersect("ext", "tail").alias("short"), "w")
     merged = short.groupBy("task", "fixed", "tail", "short").agg(F.sum("w").alias("w"))
     return merged.groupBy("task").applyInPandas(solve, "task int, items array<int>, support_count bigint")

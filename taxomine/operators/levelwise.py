@@ -46,7 +46,7 @@ def mine_levelwise(
     max_len: int | None = None,
     max_candidates: int = 500_000,
     strict: bool = False,
-    engine: str = "arrow",
+    engine: str = "auto",
 ) -> Result:
     """Every frequent g-itemset with its support; defaults are the basic method.
 
@@ -83,10 +83,9 @@ def mine_levelwise(
             now = [c for c in cands if guess[c] * scale >= 0.9 * least]
             later = [c for c in cands if guess[c] * scale < 0.9 * least]
         if trim_ancestors and (used := sorted({x for c in [*now, *deferred] for x in c})):
-            keep = F.array(*map(F.lit, used)) if len(used) <= 2000 else None
-            if keep is not None:
-                df = baskets.df.withColumn("ext", F.array_intersect("ext", keep)).where(F.size("ext") >= min(size, 2))
-                support.baskets = Baskets(df, baskets.n, t, baskets.largest)
+            keep = baskets.df.sparkSession.createDataFrame([(used,)], "_keep array<int>")  # one row, of g-items only
+            df = baskets.df.join(F.broadcast(keep)).withColumn("ext", F.array_intersect("ext", "_keep")).drop("_keep").where(F.size("ext") >= min(size, 2))
+            support.baskets = Baskets(df, baskets.n, t, baskets.largest)
         ask = [*now, *deferred]
         got = support.count_batch(ask) if ask else {}
         scans, counted = scans + bool(ask), counted + len(got)
@@ -98,8 +97,9 @@ def mine_levelwise(
             later += missing
         level = sorted(s for s in now if got[s] >= least)
         deferred, size = later, size + 1
-    if deferred and max_len is None:
+    if deferred:  # those of the last length that was asked for
         got = support.count_batch(deferred)
+        scans, counted = scans + 1, counted + len(got)
         found |= {s: c for s, c in got.items() if c >= least}
     out = Result("levelwise", t, {s: c for s, c in found.items() if is_antichain(t, s)}, baskets.n)
     out.metrics = {"supports_counted": counted, "scans": scans, "candidates": len(found), "wall_s": time.time() - began}

@@ -75,7 +75,7 @@ def mine_maximal(
     sigma: float = -1.0,
     seed: int = 0,
     strict: bool = False,
-    engine: str = "arrow",
+    engine: str = "auto",
     contracted: bool = True,
     order: str = "support",
     lookahead: bool = True,
@@ -87,7 +87,8 @@ def mine_maximal(
 
     num: counts a pass (None: all that proved nodes ask for; 1: unbatched); sigma and seed drive the
     mixed order. contracted: search over frequent g-items and merged baskets only; the answer is the same, counters
-    are those of the smaller tree. lean (default: as contracted) adds the two saving tests of Rules. replay: also work out how many counts were wasted.
+    are those of the smaller tree. lean (default: as contracted) adds the two saving tests of Rules. replay: also work out how many
+    counts a run with num = 1 needs, which is its number of passes, and how many were wasted.
     """
     began = time.time()
     least = min_count(minsup, baskets.n, strict)
@@ -116,5 +117,6 @@ def mine_maximal(
         "candidates": keep.offered, "maximal": len(keep.maximal), "comparisons": keep.comparisons, "wall_s": time.time() - began,
     }
     if replay:
-        out.metrics["wasted"] = len(set(search.memo) - needed_counts(rules, search.memo))
+        needed = needed_counts(rules, search.memo)
+        out.metrics |= {"needed": len(needed), "wasted": len(set(search.memo) - needed)}
     return out

@@ -162,6 +162,7 @@ def udaf_bitand(spark: SparkSession, sf: str) -> DataFrame:
     names = F.broadcast(spark.createDataFrame([(i, b.taxonomy.labels[i]) for i in b.taxonomy.children[0]], "item int, label string"))
     v = vertical(b).join(names, "item")
     x, y = v.alias("x"), v.alias("y")
+    # Unweighted baskets have one plane.
     pairs = x.join(y, (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.label") < F.col("y.label")))
     both = pairs.select(F.col("x.label").alias("a"), F.col("y.label").alias("b"), F.col("x.bucket").alias("bucket"), F.explode(F.array("x.bits", "y.bits")).alias("bits"))
     anded = both.groupBy("a", "b", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"))
@@ -321,7 +322,15 @@ def pair_theta(spark: SparkSession, sf: str) -> DataFrame:
     return x.join(F.broadcast(y), apart & (F.col("x.label") < F.col("y.label"))).select(F.col("x.label").alias("a"), F.col("y.label").alias("b"))
 
 
-@query("udtf_children", None)
+_PARENTS = "(VALUES " + ", ".join(f"('{c}', '{p}')" for c, p in FIG1.items() if p) + ") AS par(item, p)"
+#: A child replaces a member by its parent, or drops it where another member lies below that parent; members stand in pre-order.
+CHILDREN = f"""WITH {_MEMBERS}, c AS (SELECT s, item FROM m WHERE NOT EXISTS (SELECT 1 FROM m o JOIN u ON o.item = u.item WHERE o.s = m.s AND o.item <> m.item AND u.anc = m.item)),
+k AS (SELECT c.s, c.item AS x, par.p, EXISTS (SELECT 1 FROM c o JOIN u ON o.item = u.item WHERE o.s = c.s AND o.item <> c.item AND u.anc = par.p) AS covered FROM c JOIN {_PARENTS} ON c.item = par.item),
+e AS (SELECT k.s, k.x, o.item FROM k JOIN c o ON o.s = k.s AND o.item <> k.x UNION ALL SELECT s, x, p FROM k WHERE NOT covered)
+SELECT s, string_agg(item, '' ORDER BY strpos('XYWABCZDEF', item)) AS child FROM e GROUP BY s, x"""
+
+
+@query("udtf_children", CHILDREN)
 def udtf_children(spark: SparkSession, sf: str) -> DataFrame:
     """Lattice children of a set by a table function."""
     from taxomine.operators.descent import children
@@ -427,11 +436,13 @@ def topk_maximal(spark: SparkSession, sf: str) -> DataFrame:
 
 # ---- set operations, strings, dates, subqueries, sampling
 
-_HALVES = ("SELECT DISTINCT l_suppkey AS k FROM lineitem WHERE l_linenumber = 1", "SELECT DISTINCT l_suppkey AS k FROM lineitem WHERE l_linenumber = 7")
+_HALVES = ("SELECT DISTINCT o_custkey AS k FROM orders", "SELECT DISTINCT c_custkey AS k FROM customer WHERE c_acctbal > 0")
 for _op, _word in {"union": "UNION", "intersect": "INTERSECT", "except": "EXCEPT"}.items():
 
     def _setop(spark: SparkSession, sf: str, op: str = _op) -> DataFrame:
-        a, b = (table(spark, sf, "lineitem").where(F.col("l_linenumber") == n).select(F.col("l_suppkey").alias("k")).distinct() for n in (1, 7))
+        """Customers with orders, and customers in credit."""
+        a = table(spark, sf, "orders").select(F.col("o_custkey").alias("k")).distinct()
+        b = table(spark, sf, "customer").where("c_acctbal > 0").select(F.col("c_custkey").alias("k")).distinct()
         return a.unionByName(b).distinct() if op == "union" else a.intersect(b) if op == "intersect" else a.subtract(b)
 
     query(f"set_{_op}", f"{_HALVES[0]} {_word} {_HALVES[1]}")(_setop)
@@ -443,7 +454,7 @@ def methods_agree(spark: SparkSession, sf: str) -> DataFrame:
     from taxomine.operators.descent import mine_by_descent
     from taxomine.operators.partition_miner import mine_maximal
 
-    b = WORKLOADS["region_nation"](spark, sf).baskets()
+    b = WORKLOADS["line_status"](spark, sf).baskets()
     x, y = mine_maximal(b, "0.2").to_df(spark), mine_by_descent(b, "0.2").to_df(spark)
     one = x.exceptAll(y).agg(F.count(F.lit(1)).alias("only_partition"))
     return one.join(F.broadcast(y.exceptAll(x).agg(F.count(F.lit(1)).alias("only_lattice"))))
@@ -469,12 +480,14 @@ def json_items(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("asof_taxonomy", "WITH v(k, since, version) AS (SELECT n_regionkey, make_timestamp(1992 + (n_nationkey % 7), 1, 1, 0, 0, 0), n_nationkey FROM nation) SELECT o_orderkey, max_by(version, (since, version)) AS version FROM orders LEFT JOIN v ON v.k = o_custkey % 5 AND v.since <= o_orderdate GROUP BY o_orderkey")
 def asof_taxonomy(spark: SparkSession, sf: str) -> DataFrame:
-    """The taxonomy version in force at each order: union and last value, no range join."""
-    since = F.make_timestamp(F.lit(1992) + F.col("n_nationkey") % 7, F.lit(1), F.lit(1), F.lit(0), F.lit(0), F.lit(0))
-    versions = table(spark, sf, "nation").select(F.col("n_regionkey").cast("bigint").alias("k"), since.cast("timestamp").alias("at"), F.col("n_nationkey").alias("version"), F.lit(None).cast("bigint").alias("o_orderkey"))
-    orders = table(spark, sf, "orders").select((F.col("o_custkey") % 5).alias("k"), F.col("o_orderdate").cast("timestamp").alias("at"), F.lit(None).cast("int").alias("version"), "o_orderkey")
-    w = Window.partitionBy("k").orderBy("at", F.col("o_orderkey").isNotNull(), "version").rowsBetween(Window.unboundedPreceding, 0)
-    return versions.unionByName(orders).withColumn("version", F.last("version", True).over(w)).where("o_orderkey is not null").select("o_orderkey", "version")
+    """The taxonomy version in force at each order: versions become intervals, of which a few are broadcast, so orders are not sorted."""
+    since = F.make_timestamp(F.lit(1992) + F.col("n_nationkey") % 7, F.lit(1), F.lit(1), F.lit(0), F.lit(0), F.lit(0)).cast("timestamp")
+    versions = table(spark, sf, "nation").select(F.col("n_regionkey").cast("bigint").alias("k"), since.alias("since"), F.col("n_nationkey").alias("version"))
+    versions = versions.groupBy("k", "since").agg(F.max("version").alias("version"))  # the later of two at one time
+    versions = versions.withColumn("until", F.lead("since").over(Window.partitionBy("k").orderBy("since")))
+    at = F.col("o_orderdate").cast("timestamp")
+    inside = (F.col("o_custkey") % 5 == F.col("k")) & (at >= F.col("since")) & (F.col("until").isNull() | (at < F.col("until")))
+    return table(spark, sf, "orders").join(F.broadcast(versions), inside, "left").select("o_orderkey", "version")  # versions of a region's nations: 25 rows
 
 
 @query("subq_exists", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderpriority = '1-URGENT')")
@@ -497,9 +510,9 @@ def lateral_items(spark: SparkSession, sf: str) -> DataFrame:
     return spark.sql("SELECT o_orderkey, lines FROM tx_orders, LATERAL (SELECT count(*) AS lines FROM tx_lineitem WHERE l_orderkey = o_orderkey) WHERE lines > 0")
 
 
-@query("sample_support", None)
+@query("sample_support", EXT + " SELECT item, CAST(count(*) * 10 AS BIGINT) AS estimate FROM ext WHERE CAST('0x' || substr(md5(CAST(tid AS VARCHAR)), 1, 8) AS BIGINT) % 10 = 0 GROUP BY item")
 def sample_support(spark: SparkSession, sf: str) -> DataFrame:
-    """Supports scaled up from a tenth of the baskets."""
+    """Supports scaled up from a tenth of the baskets, drawn by a hash of their number (sampling is the feature)."""
     ext = _ext(spark, sf)
-    part = ext.where(F.pmod(F.xxhash64("tid"), F.lit(10)) == 0)
+    part = ext.where(F.conv(F.substring(F.md5(F.col("tid").cast("string")), 1, 8), 16, 10).cast("long") % 10 == 0)
     return part.groupBy("item").agg((F.count(F.lit(1)) * 10).alias("estimate"))

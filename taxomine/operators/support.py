@@ -2,24 +2,29 @@
 
 A basket supports S if its extension contains S. All engines answer alike; they differ in plan:
 exprs (one aggregate column a set), arrow (bit matrices in mapInArrow), bitmap (vertical layout, bitwise and),
-join (long rows, equi-join, group by), explode (filter over an array of candidates). A sixth, local, serves sweeps on small tables.
+join (long rows, equi-join, group by), explode (filter over an array of candidates). auto picks one of them for each batch
+(plans.chooser). A further one, local, serves sweeps on small tables.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from taxomine.plans.chooser import choose_engine
 from taxomine.sources.baskets import Baskets, vertical
 
 Items = tuple[int, ...]
 ENGINES = ("arrow", "exprs", "bitmap", "join", "explode")
 LOCAL_ROWS = 200_000
-EXPRS_AT_ONCE = 80
+EXPRS_AT_ONCE = 40
+#: Sets and members that are sent at once; a larger batch goes in several passes, so what is broadcast and collected is bounded.
+SETS_AT_ONCE, MEMBERS_AT_ONCE = 200_000, 2_000_000
 
 
 class SupportEngine:
@@ -28,11 +33,11 @@ class SupportEngine:
     Sets with more members than the largest basket have leaves are known to be 0 and are not sent.
     """
 
-    def __init__(self, baskets: Baskets, engine: str = "arrow", counts: dict[int, int] | None = None, shortcut: bool = True):
-        if engine not in (*ENGINES, "local"):
-            raise ValueError(f"engine must be one of {ENGINES}")
+    def __init__(self, baskets: Baskets, engine: str = "auto", counts: dict[int, int] | None = None, shortcut: bool = True):
+        if engine not in (*ENGINES, "auto", "local"):
+            raise ValueError(f"engine must be auto or one of {ENGINES}")
         self.baskets, self.engine, self.known, self.shortcut = baskets, engine, counts or {}, shortcut
-        self.scans, self.sent = 0, 0
+        self.scans, self.sent, self.used = 0, 0, {}
         self._vertical: DataFrame | None = None
 
     def count_one(self, items: Items) -> int:
@@ -50,12 +55,28 @@ class SupportEngine:
                 out[s] = 0
             else:
                 ask.append(s)
-        self.scans += 1
         self.sent += len(ask)
-        if ask:
-            out |= getattr(self, f"_{self.engine}")(ask)
+        parts = list(self._parts(ask))
+        self.scans += max(1, len(parts))
+        for some in parts:
+            engine = choose_engine(some, self.baskets, self.scans) if self.engine == "auto" else self.engine
+            self.used[engine] = self.used.get(engine, 0) + 1
+            out |= getattr(self, f"_{engine}")(some)
         return out
 
+    @staticmethod
+    def _parts(ask: list[Items]) -> Iterator[list[Items]]:
+        """The batch in passes of bounded size."""
+        some, size = [], 0
+        for s in ask:
+            if some and (len(some) >= SETS_AT_ONCE or size + len(s) > MEMBERS_AT_ONCE):
+                yield some
+                some, size = [], 0
+            some.append(s)
+            size += len(s)
+        if some:
+            yield some
+
     def _local(self, sets: list[Items]) -> dict[Items, int]:
         """Counts on the driver, for sweeps that compare numbers of passes; only for LOCAL_ROWS baskets or fewer."""
         if not hasattr(self, "_rows"):
@@ -75,10 +96,17 @@ class SupportEngine:
         out = {}
         for i in range(0, len(sets), EXPRS_AT_ONCE):
             some = sets[i : i + EXPRS_AT_ONCE]
-            cols = [F.sum(F.when(F.forall(F.array(*map(F.lit, s)), lambda x: F.array_contains("ext", x)), F.col("w")).otherwise(0)) for s in some]
+            cols = [F.sum(F.when(self._holds(s), F.col("w")).otherwise(0)) for s in some]
             out |= {s: c or 0 for s, c in zip(some, self.baskets.df.agg(*[c.alias(f"c{k}") for k, c in enumerate(cols)]).first(), strict=True)}
         return out
 
+    @staticmethod
+    def _holds(items: Items) -> Column:
+        """Few items: a conjunction, which stays inside generated code."""
+        if len(items) <= 8:
+            return reduce(Column.__and__, [F.array_contains("ext", x) for x in items])
+        return F.forall(F.array(*map(F.lit, items)), lambda x: F.array_contains("ext", x))
+
     def _candidates(self, sets: list[Items], per_item: bool = True) -> DataFrame:
         spark = self.baskets.df.sparkSession
         if per_item:
@@ -104,12 +132,11 @@ class SupportEngine:
     def _bitmap(self, sets: list[Items]) -> dict[Items, int]:
         if self._vertical is None:
             self._vertical = vertical(self.baskets)
-        if self.baskets.df.where("w <> 1").limit(1).count():
-            return self._arrow(sets)
         wanted = sorted({x for s in sets for x in s})
         rows = self._vertical.where(F.col("item").isin(wanted)).join(F.broadcast(self._candidates(sets)), "item")
-        both = rows.groupBy("cand", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("have"), F.first("need").alias("need"))
-        return self._gather(sets, both.where("have = need").groupBy("cand").agg(F.sum(F.bitmap_count("bits")).alias("c")))
+        both = rows.groupBy("cand", "plane", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("have"), F.first("need").alias("need"))
+        weight = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("plane"))
+        return self._gather(sets, both.where("have = need").groupBy("cand").agg(F.sum(weight * F.bitmap_count("bits")).alias("c")))
 
     def _arrow(self, sets: list[Items]) -> dict[Items, int]:
         items = np.array(sorted({x for s in sets for x in s}), np.int64)

@@ -18,7 +18,7 @@ ROWS = {
     "hosts": "SELECT tid, 'domain:' || array_to_string(p[greatest(len(p) - 1, 1):], '.') AS l1, 'site:' || array_to_string(p[greatest(len(p) - 2, 1):], '.') AS l2, 'host:' || host AS l3 FROM (SELECT unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS tid, host, string_split(host, '.') AS p FROM (SELECT html, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host FROM pages)) WHERE host <> ''",
     "dims": "SELECT vec_id AS tid, 'half:' || CAST(dim // 32 AS VARCHAR) AS l1, 'block:' || CAST(dim // 8 AS VARCHAR) AS l2, 'dim:' || CAST(dim AS VARCHAR) AS l3 FROM (SELECT vec_id, unnest(embedding) AS value, generate_subscripts(embedding, 1) - 1 AS dim FROM embeddings) WHERE value > 0.1",
     "words": "WITH w AS (SELECT doc_id AS tid, unnest(regexp_extract_all(lower(text), '[a-z]{3,}')) AS word FROM documents WHERE lang = 'en'), top AS (SELECT word FROM w GROUP BY word ORDER BY count(*) DESC, word LIMIT 120) SELECT tid, 'first:' || substr(word, 1, 1) AS l1, 'two:' || substr(word, 1, 2) AS l2, 'word:' || word AS l3 FROM w WHERE word IN (SELECT word FROM top)",
-    "region_nation": f"SELECT l_orderkey AS tid, 'region:' || r_name AS l1, 'nation:' || n_name AS l2 FROM lineitem JOIN ({GEO}) ON l_suppkey = s_suppkey WHERE n_nationkey IN (SELECT n_nationkey FROM (SELECT n_nationkey, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey) AS k FROM nation) WHERE k <= 2)",
+    "line_status": "SELECT l_orderkey AS tid, 'flag:' || l_returnflag AS l1, 'status:' || l_linestatus || '@' || l_returnflag AS l2 FROM lineitem",
 }
 _LEVELS = [f"'noun:' || {NOUN}", "'name:' || p_name", f"'group:' || {GROUP} || '@' || p_name", f"'brand:' || p_brand || '@' || {GROUP} || '@' || p_name", "'part:' || p_partkey"]
 
@@ -31,7 +31,7 @@ def _parts_levels(k: int) -> str:
 
 
 ROWS |= {f"parts_levels{k}": _parts_levels(k) for k in range(3, 8)}
-DEPTH = {"events_userday": 2, "region_nation": 2, "parts_levels3": 2, "parts_levels4": 3, "parts_levels5": 4, "parts_levels6": 5, "parts_levels7": 6}
+DEPTH = {"events_userday": 2, "line_status": 2, "parts_levels3": 2, "parts_levels4": 3, "parts_levels5": 4, "parts_levels6": 5, "parts_levels7": 6}
 
 
 def mining_sql(workload: str, minsup: str, what: str = "maximal", levels: int = 9) -> str:

@@ -20,8 +20,9 @@ def previous_best(basic_seconds: float) -> float:
     return basic_seconds / 5
 
 
-def speed_ratio(basic: Result, other: Result) -> float:
-    return basic.metrics["wall_s"] / other.metrics["wall_s"]
+def speed_ratio(seconds: float, of: float) -> float:
+    """How many times as long as another method."""
+    return seconds / max(of, 1e-9)
 
 
 def compression(n_frequent: int, n_maximal: int) -> float:
@@ -38,15 +39,17 @@ def same_answer(a: Result, b: Result) -> bool:
     return a.labelled() == b.labelled()
 
 
-def sweep(spark: SparkSession, baskets: Baskets, minsup: float | str, runs: Iterable[tuple[int, float, int]]) -> DataFrame:
+SWEPT = "num int, sigma double, seed int, scans bigint, supports_counted bigint, wasted bigint, needed bigint, speedup double, maximal bigint"
+
+
+def sweep(spark: SparkSession, baskets: Baskets, minsup: float | str | int, runs: Iterable[tuple[int, float, int]], lean: bool) -> DataFrame:
     """One row for each (num, sigma, seed): passes, counts, wasted counts, speedup over num = 1, and the answer's size.
 
-    Passes are counted, not timed, so small baskets are counted on the driver. The lean search is used, so dead ends of the plain one do not blur what batching does.
+    Passes are counted, not timed, so small baskets are counted on the driver. lean: with the two saving tests, whose counters are smaller.
     num = 1 needs as many passes as counts that are not wasted, which a replay gives without running it.
     """
     rows = []
     for num, sigma, seed in runs:
-        r = mine_maximal(baskets, minsup, num=num, sigma=sigma, seed=seed, contracted=False, lean=True, replay=True, engine="local")
-        needed = r.metrics["supports_counted"] - r.metrics["wasted"]
-        rows.append((num, sigma, seed, int(r.metrics["scans"]), int(r.metrics["supports_counted"]), int(r.metrics["wasted"]), needed / r.metrics["scans"], int(r.metrics["maximal"])))
-    return spark.createDataFrame(rows, "num int, sigma double, seed int, scans bigint, supports_counted bigint, wasted bigint, speedup double, maximal bigint")
+        m = mine_maximal(baskets, minsup, num=num, sigma=sigma, seed=seed, contracted=False, lean=lean, replay=True, engine="local").metrics
+        rows.append((num, sigma, seed, int(m["scans"]), int(m["supports_counted"]), int(m["wasted"]), int(m["needed"]), round(m["needed"] / m["scans"], 3), int(m["maximal"])))
+    return spark.createDataFrame(rows, SWEPT)

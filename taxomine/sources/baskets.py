@@ -46,18 +46,20 @@ def from_rows(rows: DataFrame, taxonomy: Taxonomy, tid: str = "tid", item: str =
     ids = spark.createDataFrame([(lab, taxonomy.ancestors(i), not taxonomy.is_leaf(i)) for lab, i in taxonomy.id_of.items()], "_label string, _up array<int>, _inner boolean")
     # The map has one row a node (checked on building), so it is broadcast.
     found = rows.select(F.col(tid).alias("tid"), F.col(item).cast("string").alias("_label")).where("_label is not null").join(F.broadcast(ids), "_label", "left")
-    if on_unknown == "error" and (bad := found.where("_up is null").select("_label").distinct().limit(20).collect()):
-        raise TaxonomyError("items outside the taxonomy", [r[0] for r in bad])
-    found = found.where("_up is not null")
-    if not allow_internal and (bad := found.where("_inner").select("_label").distinct().limit(20).collect()):
-        raise TaxonomyError("inner nodes in baskets", [r[0] for r in bad])
-    # collect_set on (tid) combines on the map side; a leaf brings its whole path.
-    grouped = found.groupBy("tid").agg(F.collect_set("_up").alias("ups"))
+    # collect_set on (tid) combines on the map side; a leaf brings its whole path. One read of the rows also tells of bad items.
+    bad = F.max(F.when(F.col("_up").isNull(), 2).otherwise(F.col("_inner").cast("int"))).alias("bad")
+    grouped = found.groupBy("tid").agg(F.collect_set("_up").alias("ups"), bad, F.max(F.coalesce("_inner", F.lit(False))).alias("inner"))
     ext = F.array_sort(F.array_distinct(F.flatten("ups")))
     if taxonomy.is_virtual:
         ext = F.array_remove(ext, 0)
-    base = cut(grouped.select("tid", ext.alias("ext"), F.size("ups").alias("n_leaves"), F.lit(1).cast("long").alias("w")), "baskets")
-    n, largest = base.agg(F.count(F.lit(1)), F.max("n_leaves")).first()
+    base = cut(grouped.select("tid", ext.alias("ext"), F.size("ups").alias("n_leaves"), F.lit(1).cast("long").alias("w"), (F.col("bad") == 2).alias("unknown"), "inner"), "baskets")
+    n, largest, unknown, inner = base.agg(F.sum((F.col("n_leaves") > 0).cast("long")), F.max("n_leaves"), F.max("unknown"), F.max("inner")).first()
+    offenders = lambda which: [r[0] for r in found.where(which).select("_label").distinct().limit(20).collect()]
+    if unknown and on_unknown == "error":
+        raise TaxonomyError("items outside the taxonomy", offenders("_up is null"))
+    if inner and not allow_internal:
+        raise TaxonomyError("inner nodes in baskets", offenders("_inner"))
+    n, base = n or 0, base.where("n_leaves > 0").drop("unknown", "inner")
     if include_empty is not None:
         n = include_empty.select(tid).distinct().count()
     return Baskets(base, n, taxonomy, largest or 0)
@@ -81,11 +83,11 @@ def contract(b: Baskets, least: int, counts: dict[int, int] | None = None) -> tu
     counts = counts or item_counts(b)
     keep = {i for i, c in counts.items() if c >= least} | {0}
     small, new = b.taxonomy.restricted(keep)
-    pairs = sorted((o, n) for o, n in new.items())
     spark = b.df.sparkSession
-    table = F.broadcast(spark.createDataFrame([(dict(pairs),)], "_new map<int,int>"))
+    # New ids stand in an array at the old ones, so each item is one look into it.
+    table = F.broadcast(spark.createDataFrame([([new.get(i) for i in range(len(b.taxonomy))],)], "_new array<int>"))
     rows = b.df.join(table)  # one row
-    short = F.array_sort(F.array_compact(F.transform("ext", lambda x: F.try_element_at("_new", x))))
+    short = F.array_sort(F.array_compact(F.transform("ext", lambda x: F.get("_new", x))))
     merged = rows.select(short.alias("ext"), "w").where(F.size("ext") > 0).groupBy("ext").agg(F.sum("w").alias("w"))
     merged = cut(merged, "baskets-short")
     most = merged.agg(F.max(F.size("ext"))).first()[0] or 0
@@ -93,8 +95,13 @@ def contract(b: Baskets, least: int, counts: dict[int, int] | None = None) -> tu
 
 
 def vertical(b: Baskets) -> DataFrame:
-    """(item, bucket, bits): bitmaps of dense basket numbers, 32,768 to a bucket. Weighted baskets are not for this form."""
-    numbered = cut(b.df.select(F.monotonically_increasing_id().alias("no"), "ext"), "baskets-numbered")
-    long = numbered.select("no", F.explode("ext").alias("item"))
+    """(item, plane, bucket, bits): bitmaps of basket numbers, 32,768 to a bucket.
+
+    A basket of weight w stands in the plane of each binary digit of w, so a support is the sum of the planes' bit counts
+    times their powers of two; unweighted baskets have one plane.
+    """
+    planes = F.filter(F.sequence(F.lit(0), F.lit(62)), lambda k: F.col("w").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), k)) != 0)
+    numbered = cut(b.df.select("ext", F.explode(planes).alias("plane")).select(F.monotonically_increasing_id().alias("no"), "plane", "ext"), "baskets-numbered")
+    long = numbered.select("no", "plane", F.explode("ext").alias("item"))
     position = F.bitmap_bit_position(F.col("no"))
-    return cut(long.groupBy("item", F.bitmap_bucket_number(F.col("no")).alias("bucket")).agg(F.bitmap_construct_agg(position).alias("bits")), "baskets-vertical")
+    return cut(long.groupBy("item", "plane", F.bitmap_bucket_number(F.col("no")).alias("bucket")).agg(F.bitmap_construct_agg(position).alias("bits")), "baskets-vertical")

@@ -114,19 +114,14 @@ def words(spark: SparkSession, sf: str, most: int | None = 120) -> Workload:
     return Workload(docs.select("tid", _lab("first", F.substring("word", 1, 1)).alias("l1"), _lab("two", F.substring("word", 1, 2)).alias("l2"), _lab("word", F.col("word")).alias("l3")), ["l1", "l2", "l3"])
 
 
-def region_nation(spark: SparkSession, sf: str) -> Workload:
-    """A lattice of few nodes: two nations a region."""
-    nation = table(spark, sf, "nation")
-    from pyspark.sql import Window
-
-    two = nation.withColumn("k", F.row_number().over(Window.partitionBy("n_regionkey").orderBy("n_nationkey"))).where("k <= 2")
-    geo = table(spark, sf, "supplier").join(two, F.col("s_nationkey") == F.col("n_nationkey")).join(table(spark, sf, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
-    lines = table(spark, sf, "lineitem").select("l_orderkey", "l_suppkey")
-    return Workload(lines.join(geo, F.col("l_suppkey") == F.col("s_suppkey")).select(F.col("l_orderkey").alias("tid"), _lab("region", "r_name").alias("l1"), _lab("nation", "n_name").alias("l2")), ["l1", "l2"])
+def line_status(spark: SparkSession, sf: str) -> Workload:
+    """A lattice of few nodes over all lines: an order's return flags, and line states under them."""
+    lines = table(spark, sf, "lineitem").select("l_orderkey", "l_returnflag", "l_linestatus")
+    return Workload(lines.select(F.col("l_orderkey").alias("tid"), _lab("flag", "l_returnflag").alias("l1"), _lab("status", F.col("l_linestatus"), F.lit("@"), F.col("l_returnflag")).alias("l2")), ["l1", "l2"])
 
 
 WORKLOADS: dict[str, Callable[[SparkSession, str], Workload]] = {
     "parts_noun": parts_noun, "parts_type": parts_type, "supp_geo": supp_geo, "events_userday": events_userday, "calendar": calendar,
-    "hosts": hosts, "dims": dims, "words": words, "words_whole": lambda spark, sf: words(spark, sf, None), "region_nation": region_nation,
+    "hosts": hosts, "dims": dims, "words": words, "words_whole": lambda spark, sf: words(spark, sf, None), "line_status": line_status,
     **{f"parts_levels{k}": (lambda spark, sf, k=k: parts_levels(spark, sf, k)) for k in range(3, 8)},
 }

@@ -1,12 +1,14 @@
 """Golden values, brute force and edge cases of the taxonomy engine."""
 
+import dataclasses
 import random
 from fractions import Fraction
 
 import pytest
+from pyspark.sql import functions as F
 
 from taxomine.functions import algebra as al
-from taxomine.operators import brute, expand
+from taxomine.operators import brute, expand, support
 from taxomine.operators import class_tree as ct
 from taxomine.operators import leaf_miner as lm
 from taxomine.operators.descent import children, lattice_size, mine_by_descent
@@ -59,8 +61,9 @@ def test_class_tree_holds_each_set_once():
         t = random_tree(seed, 9)
         leaves = [n.widest(t) for n, _ in ct.enumerate_all(t) if not ct.children(t, n)]
         assert sorted(leaves) == sorted(brute.enumerate_antichains(t))
-    subsets = ct.enumerate_subsets(ct.ClassNode(ids(Taxonomy(FIG2), "A"), None, ids(Taxonomy(FIG2), "BC")))
-    assert ["".join(Taxonomy(FIG2).labels[i] for i in n.fixed) for n in subsets] == ["CAB"] or len(subsets) == 4
+    t = Taxonomy(FIG2)
+    subsets = ct.enumerate_subsets(ct.ClassNode(ids(t, "A"), None, ids(t, "BC")))
+    assert [t.text(n.fixed) for n in subsets] == ["A|B|C", "A|B", "A|C", "A"] and all(n.pivot is None and not n.optional for n in subsets)
 
 
 def test_level_probabilities_golden():
@@ -98,7 +101,39 @@ def test_engines_agree(fig1):
     assert want == brute.supports(fig1.taxonomy, [set(ids(fig1.taxonomy, b)) for b in BASKETS], sets)
     for e in ENGINES[1:]:
         assert SupportEngine(fig1, e, shortcut=False).count_batch(sets) == want
-    assert choose_engine(3, fig1) == "exprs" and choose_engine(1000, fig1) == "arrow"
+    huge = dataclasses.replace(fig1, n=10**9)
+    assert choose_engine(sets[:3], fig1) == "exprs" and choose_engine(sets * 9, fig1) == "arrow" == choose_engine(sets * 9, huge) and choose_engine(sets * 9, huge, passes=9) == "bitmap"
+    assert SupportEngine(fig1).count_batch(sets) == want
+
+
+def test_bitmap_engine_on_weighted_baskets(fig1, monkeypatch):
+    short, counts = contract(fig1, 2)
+    weighted = dataclasses.replace(short, df=short.df.withColumn("w", F.col("w") * (1 + F.size("ext") * 3)), n=10**6)
+    sets = brute.enumerate_antichains(short.taxonomy)
+    want = SupportEngine(weighted, "exprs", shortcut=False).count_batch(sets)
+    monkeypatch.setattr(SupportEngine, "_arrow", None)
+    engine = SupportEngine(weighted, "bitmap", shortcut=False)
+    assert engine.count_batch(sets) == want and max(want.values()) > 30 and engine.used == {"bitmap": 1}
+
+
+def test_large_batches_go_in_parts(fig1, monkeypatch):
+    sets = brute.enumerate_antichains(fig1.taxonomy)
+    want = SupportEngine(fig1, "arrow").count_batch(sets)
+    monkeypatch.setattr(support, "SETS_AT_ONCE", 40)
+    engine = SupportEngine(fig1, "arrow")
+    assert engine.count_batch(sets) == want and engine.scans == -(-engine.sent // 40) > 1
+
+
+@pytest.mark.parametrize("max_len", [1, 2, 3])
+def test_estmerge_keeps_waiting_sets_of_the_last_length(spark, max_len):
+    r = random.Random(max_len)
+    t = Taxonomy({"R": None, **{f"i{k}": "R" for k in range(8)}})
+    rows = [(i, f"i{x}") for i in range(60) for x in r.sample(range(8), r.randint(1, 5))]
+    b = from_rows(spark.createDataFrame(rows, "tid int, item string"), t)
+    want = mine_levelwise(b, 6, max_len=max_len).labelled()
+    for fraction in (0.05, 0.2, 0.5):
+        assert mine_levelwise(b, 6, prune_related=True, estimate_fraction=fraction, seed=1, max_len=max_len).labelled() == {s: c for s, c in want.items()}
+    assert max(s.count("|") + 1 for s in want) == max_len
 
 
 def random_tree(seed, n):
