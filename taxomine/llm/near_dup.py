@@ -122,7 +122,7 @@ def _pruner(least: list[int]):
     return prune
 
 
-def flattened(links: DataFrame, jumps: int = 2) -> DataFrame:
+def flattened(links: DataFrame, jumps: int = 4) -> DataFrame:
     """a, b of a forest in which every b has one a below it, with a moved up to 2^jumps links towards its root."""
     for _ in range(jumps):
         up = links.select(F.col("b").alias("a"), F.col("a").alias("above"))
