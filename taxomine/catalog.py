@@ -13,6 +13,7 @@ from taxomine.operators.descent import mine_by_descent
 from taxomine.operators.expand import with_support
 from taxomine.operators.levelwise import mine_levelwise
 from taxomine.operators.partition_miner import Result, mine_maximal
+from taxomine.operators.rules import rules_df
 from taxomine.operators.support import ENGINES, SupportEngine
 from taxomine.sources.baskets import Baskets, contract, min_count
 from taxomine.streaming import queries as streams
@@ -71,6 +72,7 @@ def _with_sql() -> dict[str, tuple[Query, str]]:
         out[f"cumulate_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, trim_ancestors=True)), every)
         out[f"estmerge_{w}"] = (_mined(w, lambda b, m=m: _basic(b, m, prune_related=True, estimate_fraction=0.3, seed=1)), every)
         out[f"expand_{w}"] = (_mined(w, lambda b, m=m: _expanded(b, m)), every)
+        out[f"rules_{w}"] = (lambda spark, sf, w=w, m=m: rules_df(spark, _expanded(WORKLOADS[w](spark, sf).baskets(), m), "0.6"), oracle.rules_sql(w, m, "0.6"))
     out["lattice_lines"] = (_mined("line_status", lambda b: mine_by_descent(b, "0.1")), sql("line_status", "0.1"))
     out["lattice_lines_repeats"] = (_mined("line_status", lambda b: mine_by_descent(b, "0.1", dedupe=False)), sql("line_status", "0.1"))
     small = sql("events_userday", "0.05")

@@ -67,3 +67,12 @@ SELECT array_to_string(list_sort(s), '|') AS itemset, CAST(len(s) AS INTEGER) AS
     if what != "all":
         sql += " WHERE NOT EXISTS (SELECT 1 FROM wide o WHERE len(o.up) > len(w.up) AND list_has_all(o.up, w.s))"
     return sql
+
+
+def rules_sql(workload: str, minsup: str, min_confidence: str) -> str:
+    """Rules between parts of frequent g-itemsets of at least that confidence."""
+    share = Fraction(min_confidence)
+    return f"""
+WITH every AS MATERIALIZED (SELECT string_split(itemset, '|') AS s, support_count AS c FROM ({mining_sql(workload, minsup, "all")}))
+SELECT array_to_string(x.s, '|') AS antecedent, array_to_string(list_filter(w.s, lambda i: NOT list_contains(x.s, i)), '|') AS consequent, w.c AS support_count, x.c AS antecedent_count
+FROM every w JOIN every x ON len(x.s) < len(w.s) AND list_has_all(w.s, x.s) AND w.c * {share.denominator} >= x.c * {share.numerator}"""

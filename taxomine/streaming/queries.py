@@ -90,10 +90,12 @@ def dedupe(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def late(spark: SparkSession, sf: str) -> DataFrame:
-    """Events by day where every tenth event comes last: it counts only in days that the watermark has not closed."""
-    events, folder = table(spark, sf, "events"), scratch_path(spark, "late-events")
-    is_late = F.col("event_id") % 10 == 3
-    for part in (events.where(~is_late), events.where(is_late), _ending(spark, sf)):
+    """Events by day where every tenth event comes last: it counts only in days that the watermark has not closed.
+
+    A batch drops what is late by the watermark of the batch before the last, so another tenth comes in between and counts whole.
+    """
+    events, folder, tenth = table(spark, sf, "events"), scratch_path(spark, "late-events"), F.col("event_id") % 10
+    for part in (events.where(~tenth.isin(3, 4)), events.where(tenth == 4), events.where(tenth == 3), _ending(spark, sf)):
         part.coalesce(1).write.mode("append").parquet(folder)  # a file a batch, in order of writing
     s = _stream(spark, events.schema, folder, maxFilesPerTrigger="1").withWatermark("ts", "1 hour")
     return drained(_counted(s, F.window("ts", "1 day")), "late").select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "n")
@@ -145,7 +147,7 @@ SQL = {
     "stream_sliding": "SELECT strftime(d, '%Y-%m-%d') AS day, event_type, CAST(count(*) AS BIGINT) AS n FROM (SELECT event_type, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS d FROM events) GROUP BY 1, 2",
     "stream_session": "WITH e AS (SELECT user_id, event_type, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM events), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS sid FROM e), b AS (SELECT user_id, sid, count(*) AS n, count(DISTINCT event_type) AS items FROM s GROUP BY 1, 2) SELECT user_id, CAST(count(*) AS BIGINT) AS baskets, CAST(sum(n) AS BIGINT) AS events, CAST(sum(items) AS BIGINT) AS items FROM b GROUP BY user_id",
     "stream_support": f"SELECT item, CAST(count(DISTINCT tid) AS BIGINT) AS support_count FROM (SELECT tid, unnest([l1, l2]) AS item FROM ({ROWS['events_userday']})) WHERE item IS NOT NULL GROUP BY item",
-    "stream_late": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, CAST(count(*) AS BIGINT) AS n FROM events WHERE event_id % 10 <> 3 OR date_trunc('day', ts) + INTERVAL 1 DAY > (SELECT max(ts) - INTERVAL 1 HOUR FROM events WHERE event_id % 10 <> 3) GROUP BY 1",
+    "stream_late": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, CAST(count(*) AS BIGINT) AS n FROM events WHERE event_id % 10 <> 3 OR date_trunc('day', ts) + INTERVAL 1 DAY > (SELECT max(ts) - INTERVAL 1 HOUR FROM events WHERE event_id % 10 NOT IN (3, 4)) GROUP BY 1",
     "stream_user_items": "SELECT CAST(user_id AS BIGINT) AS user_id, CAST(count(*) AS BIGINT) AS n, CAST(count(DISTINCT event_type) AS BIGINT) AS types FROM events GROUP BY 1",
     "stream_dedupe": "SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1",
     "stream_remine": mining_sql("events_userday", "0.05"),

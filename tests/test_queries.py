@@ -8,7 +8,7 @@ import pytest
 from taxomine import catalog
 
 SF = "/root/testdata/sf0.001"
-SOME = ["max_parts_noun", "max_supp_geo", "max_calendar", "levelwise_calendar", "cumulate_calendar", "estmerge_calendar", "expand_calendar", "lattice_lines", "ablate_prune2_children_line_status", "batch_num_20", "class_tree_nodes", "udtf_children", "sample_support", "set_except", "leaf_grouped", "engine_bitmap", "stream_tumbling", "stream_late", "stream_support", "stream_user_items", "anti_dominated", "closure_recursive", "interval_ancestor_join",
+SOME = ["max_parts_noun", "max_supp_geo", "max_calendar", "levelwise_calendar", "cumulate_calendar", "estmerge_calendar", "expand_calendar", "rules_calendar", "lattice_lines", "ablate_prune2_children_line_status", "batch_num_20", "class_tree_nodes", "udtf_children", "sample_support", "set_except", "leaf_grouped", "engine_bitmap", "stream_tumbling", "stream_late", "stream_support", "stream_user_items", "anti_dominated", "closure_recursive", "interval_ancestor_join",
         "alg_compact", "alg_union", "alg_meet", "alg_subset", "pred_belongs", "level_cube", "child_rank", "udaf_bitand", "vertical_bits", "asof_taxonomy", "stream_session", "stream_remine", "sql_entry", "level_prob_table", "methods_agree"]
 
 
