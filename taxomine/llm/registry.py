@@ -61,6 +61,13 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"))
 
 
+def quality_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base measures of op6 alone, which SQL can express."""
+    from taxomine.llm import quality
+
+    return quality.features(table(spark, sf_dir, "documents")).drop("votes")
+
+
 def op7_token_store(spark: SparkSession, sf_dir: str, tokenizer: str | None = None) -> DataFrame:
     """All documents encoded, written, and read back through the index. tokenizer: path of the vocabulary file."""
     from taxomine import _tokenizer_assets
@@ -94,8 +101,8 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op5_decontaminate, op6_quality_rules, op7_token_store, op8_license_scan, op9_repeated_passages, op10_url_filter)}
+    return {f.__name__: f for f in (op1_chat_format, op2_near_duplicates, op3_language_mixture, op4_source_mix, op5_decontaminate, op6_quality_rules, op7_token_store, op8_license_scan, op9_repeated_passages, op10_url_filter, quality_measures)}
 
 
 def oracle_sql() -> dict:
-    return {"op1_chat_format": sql.CHAT, "op4_source_mix": sql.MIX, "op10_url_filter": sql.URLS}
+    return {"op1_chat_format": sql.CHAT, "op4_source_mix": sql.MIX, "op10_url_filter": sql.URLS, "quality_measures": sql.QUALITY}

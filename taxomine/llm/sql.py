@@ -95,3 +95,17 @@ SELECT doc_id, source, size, source_size, target, shard, quota,
   CAST(rounds * size + greatest(0, least(size, words - rounds * shard_size - before)) AS BIGINT) AS taken
 FROM rounded
 """
+
+QUALITY = r"""
+WITH docs AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS text FROM documents),
+w AS MATERIALIZED (SELECT rid, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS ws FROM docs),
+g AS (SELECT rid, i, ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2] AS t FROM w, LATERAL (SELECT unnest(generate_series(1, len(ws) - 2)) AS i)),
+often AS (SELECT rid, t FROM g GROUP BY rid, t HAVING count(*) > 1),
+covered AS (SELECT rid, count(DISTINCT p) AS n FROM (SELECT rid, unnest([i, i + 1, i + 2]) AS p FROM g JOIN often USING (rid, t)) GROUP BY rid),
+lines AS (SELECT rid, count(*) - count(DISTINCT line) AS dup FROM (SELECT rid, unnest(string_split(text, chr(10))) AS line FROM docs) WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY rid),
+all_ AS (
+  SELECT doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(length(array_to_string(ws, '')) AS BIGINT) AS word_chars,
+    CAST(len(regexp_extract_all(text, '[#*$%&|<>]')) AS BIGINT) AS n_symbols, CAST(coalesce(dup, 0) AS BIGINT) AS n_dup_lines, CAST(coalesce(n, 0) AS BIGINT) AS n_repeat_words
+  FROM docs JOIN w USING (rid) LEFT JOIN covered USING (rid) LEFT JOIN lines USING (rid))
+SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM all_
+"""

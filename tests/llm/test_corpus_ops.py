@@ -208,6 +208,29 @@ def test_decontamination(spark, docs_of):
     assert decontaminate.keep_clean(docs_of(texts), bench).columns == docs_of([]).columns
 
 
+def test_reworded_items_against_an_exhaustive_check(spark, docs_of):
+    """Every fifth to third word is another one and some neighbours change places; all pairs are compared by the full check."""
+    r = random.Random(21)
+    vocabulary = prose(r, 900)
+    say = lambda n: [r.choice(vocabulary) for _ in range(n)]
+    items = [say(r.randint(24, 60)) for _ in range(120)]
+    texts = []
+    for k, x in enumerate(items):
+        share = r.choice([0.2, 0.25, 0.3, 0.35])
+        x = [r.choice(vocabulary) if r.random() < share else w for w in x]
+        for i in range(0, len(x) - 1, 9):
+            if r.random() < 0.3:
+                x[i], x[i + 1] = x[i + 1], x[i]
+        texts.append(" ".join(say(r.randint(0, 80)) + x + say(r.randint(0, 80))) if k % 4 else " ".join(say(150)))
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
+    got = {x["doc_id"]: set(x["item_ids"]) for x in decontaminate.decontaminate(docs_of(texts), bench).collect()}
+    hashes = lambda rows: [(w := decontaminate.words_in(pa.array([x]))[1]).hash for x in rows]
+    docs, words = hashes(texts), hashes([" ".join(x) for x in items])
+    want = {(d, i) for d, x in enumerate(docs) for i, y in enumerate(words) if decontaminate.Benchmark.share(y, x) >= decontaminate.LCS}
+    found = {(d, i) for d, ids in got.items() for i in ids}
+    assert len(want) > 50 and len(found & want) >= 0.9 * len(want) and len(found - want) <= 0.1 * len(want)
+
+
 def test_decontamination_by_more_items_than_the_rank(spark, docs_of):
     r = random.Random(12)
     items = [" ".join(prose(r, r.randint(15, 59))) for _ in range(1100)]
@@ -295,6 +318,41 @@ def test_mix(docs_of):
     assert copies.columns == docs_of([]).columns and copies.groupBy("doc_id").count().agg(F.max("count")).first()[0] <= 3
 
 
+def test_clashing_columns_pass_through(spark, docs_of):
+    r = random.Random(5)
+    texts = [" ".join(prose(r, 60)) for _ in range(12)] + [None, "", " ".join(prose(r, 40_000))]
+    docs = docs_of(texts)
+    for i, name in enumerate(("_d", "_TH", "_copies", "_copy", "_n_items", "_item_ids", "_best_share", "band", "kept", "component_id", "taken", "target")):
+        docs = docs.withColumn(name, F.lit(i))
+    own = {tuple(x) for x in docs.collect()}
+    bench = spark.createDataFrame([(0, " ".join(prose(r, 30)))], "item_id long, text string")
+    for out in (near_dup.keep_one(docs), decontaminate.keep_clean(docs, bench), mixing.mixed_rows(docs)):
+        rows = [tuple(x) for x in out.collect()]
+        assert out.columns == docs.columns and rows and set(rows) <= own
+    assert len(near_dup.keep_one(docs).collect()) == len(texts) == len(decontaminate.keep_clean(docs, bench).collect())
+
+
+def test_pipeline_on_an_empty_table(spark, docs_of, tmp_path):
+    import corpus_pipeline
+
+    spark.createDataFrame([(0, "some item of the benchmark here")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = docs_of([])
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        assert (found := stage(spark, docs, str(tmp_path))).columns == docs.columns and found.count() == 0
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def brute_languages(docs):
+    """Documents that the first stage keeps: the greatest share of its model is two fifths or more."""
+    from taxomine.llm import language
+
+    model = language.fit(docs)
+    rows = docs.collect()
+    p = language.predictions(model, pa.array([x["text"] for x in rows], pa.string()))
+    return {x["doc_id"] for x, lang, share in zip(rows, p["lang_pred"].to_pylist(), p["score"].to_pylist(), strict=True) if lang != "und" and share >= 0.4}
+
+
 def test_pipeline(spark, docs_of, tmp_path):
     """Stage by stage against brute force on a small corpus."""
     import corpus_pipeline
@@ -306,7 +364,8 @@ def test_pipeline(spark, docs_of, tmp_path):
     spark.createDataFrame([*enumerate(items)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     docs_of(texts).select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{tmp_path}/documents.parquet")
     docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
-    sizes = []
+    sizes, kept = [], brute_languages(docs)
+    by_id = dict(enumerate(texts))
     for i, (_, stage) in enumerate(corpus_pipeline.STAGES):
         before = docs
         docs = stage(spark, docs, str(tmp_path))
@@ -315,10 +374,20 @@ def test_pipeline(spark, docs_of, tmp_path):
         sizes.append(docs.count())
         if i < 4:
             assert docs.columns == before.columns
+        if i == 1:
+            ids = sorted(kept)
+            comp = brute_components([by_id[k] for k in ids])[1]
+            kept = {ids[c] for c in set(comp)}
         if i == 2:
-            assert {x["doc_id"] for x in docs.collect()} == set(range(40))
+            kept = {k for k in kept if not any(x in by_id[k] for x in items)}
+        if i < 3:
+            assert sorted(x["doc_id"] for x in docs.collect()) == sorted(kept)
         if i == 3:
-            mixed = docs.groupBy("doc_id").count().agg(F.max("count")).first()[0]
-            assert mixed <= 3
+            plan = {x["doc_id"]: int(x["taken"] / x["size"] + 0.5) for x in mixing.mix(before).collect()}
+            copies = collections.Counter(x["doc_id"] for x in docs.collect())
+            assert copies == {k: n for k, n in plan.items() if n} and max(copies.values()) <= 3
+        if i == 4:
+            assert collections.Counter(x["doc_id"] for x in docs.collect()) == copies
+            assert sum(x["n_tokens"] for x in docs.collect()) == max(x["start"] + x["n_tokens"] for x in docs.collect())
     assert sizes[:3] == [43, 41, 40] and sizes[3] == sizes[4]
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == sizes[4]

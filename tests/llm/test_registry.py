@@ -16,7 +16,7 @@ COLUMNS = {
 
 
 def test_columns(spark):
-    found = {name.split("_")[0]: (name, q) for name, q in registry.queries().items()}
+    found = {name.split("_")[0]: (name, q) for name, q in registry.queries().items() if name.startswith("op")}
     assert set(found) == {f"op{i}" for i in range(1, 11)}
     for op, cols in COLUMNS.items():
         assert set(cols) <= set(found[op][1](spark, SF).columns), op

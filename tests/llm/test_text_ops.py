@@ -98,6 +98,14 @@ def test_branches_are_ranked(spark):
     assert chat.format_trees(trees.limit(0)).count() == 0
 
 
+def test_repeated_messages_and_other_tree_ids(spark):
+    rows = [("t", 1, None, "user", "q", 0.0), ("t", 2, 1, "assistant", "b", 1.0), ("t", 2, 1, "assistant", "a", 1.0), ("t", 2, 1, "assistant", "less", 0.5), ("t", 2, 1, "assistant", None, 1.0),
+            ("t", 3, 2, "user", "end", None), ("u", None, None, "user", "no number", 2.0), (None, 1, None, None, "x" * 200_000, 0.0)]
+    trees = spark.createDataFrame(rows, "tree_id string, msg_id long, parent_id long, role string, text string, score double").withColumn("branch", F.lit("own"))
+    got = {r["tree_id"]: chat.parse_turns(r["formatted"]) for r in chat.format_trees(trees).collect()}
+    assert got == {"t": [("user", "q"), ("assistant", "a"), ("user", "end")], "u": [("user", "no number")], None: [("", "x" * 200_000)]}
+
+
 def test_long_and_repeated_turns(spark):
     rows = [(1, i, "user" if i % 2 else "assistant", f"t{i}") for i in range(70)] + [(2, 1, "user", "same"), (2, 1, "user", "same"), (None, None, None, None)]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
@@ -174,9 +182,43 @@ def test_language_mixture(docs_of):
     assert {x["lang_pred"] for x in none.collect()} == {"und"} and language.identify(docs.limit(0)).count() == 0
 
 
+def test_every_label_is_learned_and_rows_without_id_are_drawn_apart(spark):
+    r = random.Random(3)
+    words = {f"l{k}": ["".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7)) for _ in range(6)] for k in range(30)}
+    rows = [(None, " ".join(r.choice(w) for _ in range(40)), name) for name, w in words.items() for _ in range(1 if name == "l0" else 40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumn("_lang", F.lit(7)).withColumn("_SHARE", F.lit("own"))
+    model = language.fit(docs, fit_docs=20)
+    assert model.langs == sorted(words)
+    share, _ = model.mixtures(pa.array([x for _, x, _ in rows]))
+    right = [model.langs[j] == lang for j, (_, _, lang) in zip(share.argmax(1), rows, strict=True)]
+    assert np.mean(right) > 0.99 and right[0]
+    kept = language.keep_identified(docs)
+    assert kept.columns == docs.columns and {tuple(x)[3:] for x in kept.collect()} == {(7, "own")}
+    # About 20 of 40 rows of a label are drawn although none has an id.
+    drawn = docs.where(F.pmod(F.xxhash64("doc_id", "text", F.lit(3)), F.lit(2)) == 0).count()
+    assert 300 < drawn < 900
+
+
 # ---- licences
 
 
+def test_any_template_is_found_in_plain_text(spark):
+    texts = [t for ts in licenses.TEMPLATES.values() for t in ts]
+    filler = " ".join(f"zq{i}" for i in range(400))
+    rows = [(i, f"d{i}/f", x) for i, x in enumerate(texts)] + [(1000 + i, f"e{i}/f", f"{filler}\n\n{x}\n\n{filler}") for i, x in enumerate(texts)]
+    rows += [(5000, "n/a", filler), (5001, "n/b", "the work may be used by any person without conditions for a purpose"), (5002, "n/c", "word " * 200_000)]
+    got = {r["doc_id"]: r for r in licenses.scan(spark.createDataFrame(rows, "doc_id long, path string, text string")).collect()}
+    known = licenses.Templates()
+    for i, x in enumerate(texts):
+        want = known.best(x)[0]
+        assert got[i]["own_license"] == want and got[i]["license_file"] and got[i]["n_headers"] >= 1
+        assert got[1000 + i]["own_license"] == want and not got[1000 + i]["license_file"]
+    assert all(got[i]["own_license"] is None for i in (5000, 5001, 5002))
+    # No text without telling words can reach the threshold.
+    common = " ".join(set(known.idf) - known.telling())
+    assert known.best(common)[1] < licenses.THRESHOLD
+
+
 def test_licences(spark):
     rows = [(0, "a/LICENSE", "Licensed under the Apache License, Version 2.0."), (1, "a/b/c.txt", "no notice"), (2, "a/b/d.txt", "text\nReleased under the MIT License.\nmore " + "word " * 200), (3, "x.txt", "plain"), (4, None, "plain"),
             (5, "a/b/c.txt", None), (6, "z/y/x/f", "Licensed under CC BY-NC 4.0."), (7, "z/y/x/w/v/g", ""), (8, "z/g", "license of a kind unknown to all")]
@@ -239,6 +281,18 @@ def test_chunked_encoding_is_the_library_encoding(texts):
     assert [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])] == plain_ids(texts) if texts else not len(ids)
 
 
+def test_other_vocabularies_are_not_cut():
+    from taxomine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    texts = ["Hello World, this is it. A b", None, "", "don't  stop", "a.b c,d"]
+    ids, counts = token_store.ChunkEncoder(path).encode(pa.array(texts))
+    want = [x.ids for x in Tokenizer.from_file(path).encode_batch([x or "" for x in texts], add_special_tokens=False)]
+    assert counts.tolist() == list(map(len, want)) and ids.tolist() == [i for x in want for i in x]
+    assert token_store.encoder_of(_tokenizer_assets.path("byte_bpe_50k.json")).cuts and not token_store.ChunkEncoder(path).cuts
+
+
 def test_minimal_perfect_hash():
     for n in (0, 1, 2, 5, 3000):
         keys = np.random.default_rng(n).choice(10**12, n, replace=False) - 5 * 10**11
