@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from taxomine.llm import textkit as tk
-from taxomine.session import cut
+from taxomine.session import cut, drop
 
 WIDTH = 200
 #: Lengths of the grams whose minimisers make buckets: for all, for buckets above HOT classes, and for those still above it.
@@ -410,6 +410,7 @@ def find_repeats(docs: DataFrame, hot: int = HOT, groups: bool = False) -> Repea
     # Written, so that the join has two plain shuffles, of which Spark can split a hot key's part.
     twice = cut(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key"), "repeat-keys")
     kept = cut(rows.join(twice, "key"), "repeat-kept")
+    drop(rows)
     # One place stands for a class: the first of each column comes from the same row.
     one = [F.first(c).alias(c) for c in ("d", "th", "pos")]
     classes = kept.groupBy("key", "class").agg(F.count(F.lit(1)).alias("n"), F.min(_left()).alias("lo"), F.max(_left()).alias("hi"), *one)
