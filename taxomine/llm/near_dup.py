@@ -192,15 +192,24 @@ def _block_pairs(block: pd.DataFrame, least: list[int]) -> Iterator[tuple[int, n
     sig = np.frombuffer(b"".join(block.sig), np.uint32).reshape(-1, HASHES)
     comp, side, nid = block.comp.to_numpy(), block.side.to_numpy(), block.nid.to_numpy()
     order = block["rank"].iloc[0]
-    for i in np.flatnonzero(side != 1):
-        j = np.flatnonzero((comp != comp[i]) & ((nid > nid[i]) if side[i] == 2 else (side == 1)))
-        if len(j):
-            alive, _ = promising(np.broadcast_to(sig[i], (len(j), HASHES)), sig[j], least)
-            j = j[alive]
-            first = (sig[j] == sig[i]).reshape(len(j), BANDS, ROWS).all(2).argmax(1)
-            j = j[first == order]
-            if len(j):
-                yield i, j
+    left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
+    # The first batch of hashes for all pairs at once; few get further.
+    hits = np.zeros((len(left), len(right)), np.uint8)
+    for k in range(BATCH):
+        hits += (sig[left, k][:, None] == sig[right, k][None, :]).view(np.uint8)
+    near = hits >= least[0]
+    near &= comp[left][:, None] != comp[right][None, :]
+    near &= (side[left] == 0)[:, None] | (nid[left][:, None] < nid[right][None, :])
+    rows, cols = np.nonzero(near)
+    for a in range(0, len(rows), 4096):
+        i, j = left[rows[a : a + 4096]], right[cols[a : a + 4096]]
+        alive, _ = promising(sig[i], sig[j], least)
+        i, j = i[alive], j[alive]
+        first = (sig[j] == sig[i]).reshape(len(j), BANDS, ROWS).all(2).argmax(1)
+        i, j = i[first == order], j[first == order]
+        edges = np.flatnonzero(np.concatenate([[True], i[1:] != i[:-1], [True]])) if len(i) else []
+        for x, y in zip(edges[:-1], edges[1:], strict=True):
+            yield int(i[x]), j[x:y]
 
 
 def _hopeful(least: list[int]):
