@@ -10,7 +10,8 @@ that shares a band is left unchecked between two components. So a link is lost o
 Edge cases: null or empty text and text without words has an empty set (n_shingles 0), is linked with nothing and
 is its own component; fewer than five words are one shingle; repeated rows and repeated doc_ids are documents of
 their own that link by their texts; a null doc_id takes part but never names a component that has a doc_id;
-an empty table gives an empty result. Extra columns are ignored.
+a very long text is one set of eight bytes a word, held by one task at a time; of partners with equally many matches the lower one is
+tried first; an empty table gives an empty result. Extra columns, whatever their names, are ignored or passed through.
 """
 
 from __future__ import annotations

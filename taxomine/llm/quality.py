@@ -4,7 +4,8 @@ Every rule says good (1), bad (-1) or nothing (0). Documents with equal votes ar
 EM sees at most 3^10 patterns with their counts, however many documents there are.
 
 Edge cases: null or empty text has no words, fails the base test and is not kept. Null doc_id and repeated
-rows are judged row by row. An empty table gives an empty result. Extra columns are ignored.
+rows are judged row by row. A very long text is measured whole, in a slice of its own, with some 50 bytes a byte. A posterior of
+exactly the asked one is kept. An empty table gives an empty result. Extra columns are ignored.
 """
 
 from __future__ import annotations
