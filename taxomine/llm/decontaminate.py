@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import re
 import unicodedata
+import zlib
 from collections.abc import Iterator
 from functools import cache
 from itertools import chain
@@ -106,7 +107,12 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             df += np.bincount(key[new] % FEATURES, minlength=FEATURES)
             docs += n
     if docs:
-        yield pa.RecordBatch.from_arrays([pa.array([docs], pa.int64()), pa.array([df.astype(np.uint32).tobytes()], pa.binary())], names=["docs", "df"])
+        yield _packed(docs, df)
+
+
+def _packed(docs: int, df: np.ndarray) -> pa.RecordBatch:
+    """One row. Most counts are small, so they take a fraction of their size on the way, in the JVM of the driver above all."""
+    return pa.RecordBatch.from_arrays([pa.array([docs], pa.int64()), pa.array([zlib.compress(df.tobytes(), 1)], pa.binary())], names=["docs", "df"])
 
 
 def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -114,9 +120,9 @@ def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for n, raw in zip(batch["docs"].to_pylist(), batch["df"].to_pylist(), strict=True):
             docs += n
-            df += np.frombuffer(raw, np.uint32 if len(raw) == 4 * FEATURES else np.int64)
+            df += np.frombuffer(zlib.decompress(raw), np.int64)
     if docs:
-        yield pa.RecordBatch.from_arrays([pa.array([docs], pa.int64()), pa.array([df.tobytes()], pa.binary())], names=["docs", "df"])
+        yield _packed(docs, df)
 
 
 def inverse_frequencies(docs: DataFrame) -> np.ndarray:
@@ -125,7 +131,7 @@ def inverse_frequencies(docs: DataFrame) -> np.ndarray:
     df, n = np.zeros(FEATURES, np.int64), 0
     for r in parts:
         n += r["docs"]
-        df += np.frombuffer(r["df"], np.int64)
+        df += np.frombuffer(zlib.decompress(r["df"]), np.int64)
     return np.log((1.0 + n) / (1.0 + df)).astype(np.float32) + np.float32(0.1)
 
 
@@ -215,12 +221,14 @@ def _through(items: DataFrame, idf_b, width: int, rows: Space | None) -> Space |
             for f, raw in zip(batch["feature"].to_pylist(), batch["row"].to_pylist(), strict=True):
                 x = np.frombuffer(raw, np.float32)
                 total[f] = total[f] + x if f in total else x
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array([x.tobytes() for x in total.values()], pa.binary())], names=["feature", "row"])
-
-    kind = "feature bigint, row binary"
-    found = sorted(items.mapInArrow(projected, kind).repartition("feature").mapInArrow(merged, kind).collect())  # FEATURES rows at most
-    b = np.array([np.frombuffer(r["row"], np.float32) for r in found]).reshape(len(found), int(keep.sum()))
-    return np.array([r["feature"] for r in found], np.int64), b
+        if total:  # a task's features as one row
+            yield pa.RecordBatch.from_arrays([pa.array([np.array(list(total), np.int64).tobytes()]), pa.array([np.array(list(total.values())).tobytes()])], names=["features", "rows"])
+
+    parts = items.mapInArrow(projected, "feature bigint, row binary").repartition("feature").mapInArrow(merged, "features binary, rows binary").collect()  # FEATURES features at most
+    names = np.concatenate([np.frombuffer(r["features"], np.int64) for r in parts])
+    b = np.concatenate([np.frombuffer(r["rows"], np.float32).reshape(-1, int(keep.sum())) for r in parts])
+    order = np.argsort(names)
+    return names[order], b[order]
 
 
 def _adder(n: int):
