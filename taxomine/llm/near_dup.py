@@ -35,7 +35,7 @@ BANDS, ROWS, BATCH = 32, 4, 16
 HASHES = BANDS * ROWS
 MISS = 1e-6
 #: Nodes, and bytes of their sets, of one of the two chunks of a block.
-BLOCK, BLOCK_BYTES = 512, 4 << 20
+BLOCK, BLOCK_BYTES = 1024, 4 << 20
 _seeds = tk.mix64(np.arange(1, 2 * HASHES + 1, dtype=np.uint64))
 _A, _B = (_seeds[:HASHES] >> np.uint64(32)).astype(np.uint32) | np.uint32(1), (_seeds[HASHES:] >> np.uint64(32)).astype(np.uint32)
 
