@@ -80,10 +80,11 @@ def _with_sql() -> dict[str, tuple[Query, str]]:
         for w, m, plain in (("line_status", "0.1", True), ("supp_geo", "0.1", False)):
             out[f"ablate_prune{name}_{w}"] = (_mined(w, lambda b, m=m, p=prune, plain=plain: mine_maximal(b, m, prune=p, contracted=not plain, lean=not plain)), sql(w, m))
     for n in NUMS:
-        out[f"batch_num_{n}"] = (_mined("supp_geo", lambda b, n=n: mine_maximal(b, "0.1", num=n)), sql("supp_geo", "0.1"))
+        out[f"batch_num_{n}"] = (_mined("calendar", lambda b, n=n: mine_maximal(b, "0.4", num=n)), sql("calendar", "0.4"))
     for s in SIGMAS:
         name = str(s).replace("-", "m").replace(".", "_")
-        out[f"batch_sigma_{name}"] = (_mined("parts_noun", lambda b, s=s: mine_maximal(b, "0.05", num=100, sigma=s, seed=3)), sql("parts_noun", "0.05"))
+        out[f"batch_sigma_{name}"] = (_mined("calendar", lambda b, s=s: mine_maximal(b, "0.4", num=20, sigma=s, seed=3)), sql("calendar", "0.4"))
+    out["batch_supp_geo"] = (_mined("supp_geo", lambda b: mine_maximal(b, "0.1", num=100)), sql("supp_geo", "0.1"))
     for e in ENGINES:
         out[f"engine_{e}"] = (_mined("events_userday", lambda b, e=e: mine_maximal(b, "0.05", engine=e)), small)
     for how in ("search", "levelwise", "fpgrowth", "grouped"):
