@@ -20,7 +20,6 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -186,13 +185,52 @@ def _sets_for(needed: DataFrame, nodes: DataFrame, texts: DataFrame) -> DataFram
     return one.mapInArrow(_to_sets, "nid bigint, set binary").dropDuplicates(["nid"])
 
 
-def _block_pairs(block: pd.DataFrame, least: list[int]) -> Iterator[tuple[int, np.ndarray]]:
+Block = dict[str, np.ndarray | list]
+OF_BLOCK = ("band", "x", "y")
+
+
+def _arrays(batch: pa.RecordBatch) -> Block:
+    """Columns as arrays: signatures as rows of hashes, sets as a list."""
+    out: Block = {}
+    for name in batch.schema.names:
+        column = batch[name]
+        if name in ("sig", "set"):
+            offsets = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
+            data = np.frombuffer(column.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
+            at = offsets - offsets[0]
+            out[name] = data.view(np.uint32).reshape(-1, HASHES) if name == "sig" else [data[x:y].view(np.uint64) for x, y in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
+        else:
+            out[name] = column.to_numpy()
+    return out
+
+
+def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[Block]:
+    """Whole blocks, of rows sorted by them. Most are small, so they are slices of a batch's arrays."""
+    held: Block | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = _arrays(batch)
+        new = np.any([rows[c][1:] != rows[c][:-1] for c in OF_BLOCK], axis=0)
+        cuts = [0, *(np.flatnonzero(new) + 1).tolist(), batch.num_rows]
+        for x, y in zip(cuts[:-1], cuts[1:], strict=True):
+            part = {k: v[x:y] for k, v in rows.items()}
+            if held and all(held[c][0] == part[c][0] for c in OF_BLOCK):
+                held = {k: held[k] + v if isinstance(v, list) else np.concatenate([held[k], v]) for k, v in part.items()}
+                continue
+            if held:
+                yield held
+            held = part
+    if held:
+        yield held
+
+
+def _block_pairs(block: Block, least: list[int]) -> Iterator[tuple[int, np.ndarray]]:
     """(row i, rows j) of a block's pairs that survive the posterior test: in different components, of different
     chunks or in order within one, and in the first band that the two share, so no other block has them.
     """
-    sig = np.frombuffer(b"".join(block.sig), np.uint32).reshape(-1, HASHES)
-    comp, side, nid = block.comp.to_numpy(), block.side.to_numpy(), block.nid.to_numpy()
-    order = block["rank"].iloc[0]
+    sig, comp, side, nid = (block[c] for c in ("sig", "comp", "side", "nid"))
+    order = block["rank"][0]
     left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
     # The first batch of hashes for all pairs at once; few get further.
     hits = np.zeros((len(left), len(right)), np.uint8)
@@ -213,13 +251,27 @@ def _block_pairs(block: pd.DataFrame, least: list[int]) -> Iterator[tuple[int, n
             yield int(i[x]), j[x:y]
 
 
+def _flushed(parts: list[list[np.ndarray]], schema: str) -> pa.RecordBatch:
+    names = [f.split() for f in schema.split(", ")]
+    cols = [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, np.int64)] * len(names)
+    parts.clear()
+    return pa.RecordBatch.from_arrays([pa.array(c, pa.int32() if k == "int" else pa.int64()) for c, (_, k) in zip(cols, names, strict=True)], names=[n for n, _ in names])
+
+
 def _hopeful(least: list[int]):
-    def nodes(block: pd.DataFrame) -> pd.DataFrame:
-        hit = np.zeros(len(block), bool)
-        for i, j in _block_pairs(block, least):
-            hit[i] = True
-            hit[j] = True
-        return block.loc[hit, ["band", "x", "y", "nid", "comp", "side", "rank"]]
+    def nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Members that have a promising partner."""
+        out: list[list[np.ndarray]] = []
+        for block in _blocks(batches):
+            hit = np.zeros(len(block["nid"]), bool)
+            for i, j in _block_pairs(block, least):
+                hit[i] = True
+                hit[j] = True
+            if hit.any():
+                out.append([block[f.split()[0]][hit] for f in MEMBER.split(", ")])
+            if len(out) >= 500:
+                yield _flushed(out, MEMBER)
+        yield _flushed(out, MEMBER)
 
     return nodes
 
@@ -234,28 +286,39 @@ def alike(p: np.ndarray, q: np.ndarray) -> bool:
 
 
 def _joining(least: list[int]):
-    def links(block: pd.DataFrame) -> pd.DataFrame:
-        """Links that join components; a pair that earlier links of the block have joined needs no check."""
-        sets = [np.frombuffer(x, np.uint64) for x in block["set"]]
-        nid, up = block.nid.to_numpy(), {c: c for c in block.comp}
-
-        def root(c: int) -> int:
-            while up[c] != c:
-                up[c] = c = up[up[c]]
-            return c
-
-        comp, found = block.comp.tolist(), []
-        for i, js in _block_pairs(block, least):
-            for j in js.tolist():
-                a, b = root(comp[i]), root(comp[j])
-                if a != b and alike(sets[i], sets[j]):
-                    up[max(a, b)] = min(a, b)
-                    found.append((min(nid[i], nid[j]), max(nid[i], nid[j])))
-        return pd.DataFrame(found, columns=["a", "b"]).astype("int64")
+    def links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out: list[list[np.ndarray]] = []
+        for block in _blocks(batches):
+            if found := _links(block, least):
+                out.append(list(np.array(found, np.int64).T))
+            if len(out) >= 500:
+                yield _flushed(out, LINK)
+        yield _flushed(out, LINK)
 
     return links
 
 
+def _links(block: Block, least: list[int]) -> list[tuple[int, int]]:
+    """Links that join components; a pair that earlier links of the block have joined needs no check."""
+    sets, nid, comp = block["set"], block["nid"], block["comp"].tolist()
+    up = {c: c for c in comp}
+
+    def root(c: int) -> int:
+        while up[c] != c:
+            up[c] = c = up[up[c]]
+        return c
+
+    found = []
+    for i, js in _block_pairs(block, least):
+        for j in js.tolist():
+            a, b = root(comp[i]), root(comp[j])
+            if a != b and alike(sets[i], sets[j]):
+                up[max(a, b)] = min(a, b)
+                found.append((min(nid[i], nid[j]), max(nid[i], nid[j])))
+    return found
+
+
+LINK = "a bigint, b bigint"
 MEMBER = "band bigint, x int, y int, nid bigint, comp bigint, side int, rank int"
 
 
@@ -299,13 +362,13 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     links = forest.unionByName(cut(_verified(rest, sets), "near-links"))
     comp = components(links)
     # Members that still have a promising partner in another component of their bucket are compared in blocks.
-    blocks = ["band", "x", "y"]
+    dealt = lambda rows: rows.repartition(*OF_BLOCK).sortWithinPartitions(*OF_BLOCK)
     open_ = _mixed_blocks(bands, comp).join(nodes.select("nid", "sig"), "nid")
-    open_ = cut(open_.groupBy(*blocks).applyInPandas(_hopeful(least), MEMBER), "near-open")
+    open_ = cut(dealt(open_).mapInArrow(_hopeful(least), MEMBER), "near-open")
     lacking = open_.select("nid").distinct().join(sets, "nid", "left_anti")
     sets = sets.unionByName(cut(_sets_for(lacking, nodes, texts), "near-sets"))
     full = open_.join(nodes.select("nid", "sig"), "nid").join(sets, "nid")
-    more = cut(full.groupBy(*blocks).applyInPandas(_joining(least), "a bigint, b bigint").distinct(), "near-links")
+    more = cut(dealt(full).mapInArrow(_joining(least), LINK).distinct(), "near-links")
     if not more.isEmpty():
         comp = components(comp.select(F.col("comp").alias("a"), F.col("nid").alias("b")).unionByName(more))
     named = nodes.select("nid", "fp", "doc_id", "th").join(comp, "nid", "left").withColumn("comp", F.coalesce("comp", "nid"))
