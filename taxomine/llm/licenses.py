@@ -1,7 +1,8 @@
 """Licence scan: TF-IDF cosine of licence headers and files to templates, then inheritance from directories.
 
-A header starts at a line with a telling word: a word of the templates other than such common ones that no text could reach the
-threshold by them alone, so no header is passed over. It is that line, or that line with those after it as far as telling words
+A header starts at a line with a telling word (a word of the templates other than such common ones that no text could reach the
+threshold by them alone) if LOUD of its weight at least lies in words of the templates; a line that reaches the threshold by itself
+always does. A header is that line, or that line with those after it as far as telling words
 go on, or all from it to the end of its paragraph, or the whole paragraph; every header of the whole text is compared with
 short notices. A whole file is also compared with the full texts of licences, wherever enough of its weight lies in their words
 for the cosine asked for; a match there goes before headers. A file that is a full licence text, or of whose words a header of its
@@ -33,6 +34,8 @@ from taxomine.session import cut
 THRESHOLD, FILE_SHARE = 0.55, 0.25
 #: Cosine of a whole file to a full licence text from which it is that licence.
 FILE_COSINE = 0.7
+#: Share of a line's squared weight in words of templates from which a header may begin there. A cosine of THRESHOLD needs 0.3.
+LOUD = 0.25
 #: A header that grows line by line ends after so many lines without a telling word.
 QUIET_LINES = 3
 WORD = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*")
@@ -103,12 +106,21 @@ class Templates:
                 gone = after
         return frozenset(out)
 
+    def loud(self, line: str, telling: frozenset[str]) -> bool:
+        """Whether a header may begin at the line."""
+        found = words(line)
+        if telling.isdisjoint(found):
+            return False
+        bag = Counter(found)
+        inside = sum((n * self.idf[w]) ** 2 for w, n in bag.items() if w in self.idf)
+        return inside >= LOUD * (inside + self.unseen**2 * sum(n * n for w, n in bag.items() if w not in self.idf))
+
     def headers(self, text: str, telling: frozenset[str]) -> Iterator[tuple[str | None, float, int]]:
         """The best notice for every header of the text; see the module's docstring.
 
         A paragraph is read from its end, so all headers that reach to its end take one pass.
         """
-        for lines, loud in paragraphs(text, telling):
+        for lines, loud in paragraphs(text, self, telling):
             bag = Bag(self)
             for k in range(len(lines) - 1, -1, -1):
                 bag.add(lines[k])
@@ -150,14 +162,14 @@ class Bag:
         return self.known.names[i], min(1.0, self.dots[i] / norm), self.size
 
 
-def paragraphs(text: str, telling: frozenset[str]) -> Iterator[tuple[list[str], list[bool]]]:
-    """(lines between empty lines, which of them have a telling word), where one of them has."""
+def paragraphs(text: str, known: Templates, telling: frozenset[str]) -> Iterator[tuple[list[str], list[bool]]]:
+    """(lines between empty lines, at which of them headers begin), where one of them does."""
     held: list[str] = []
     loud: list[bool] = []
     for line in [*text.split("\n"), ""]:
         if line.strip():
             held.append(line)
-            loud.append(not telling.isdisjoint(words(line)))
+            loud.append(known.loud(line, telling))
             continue
         if any(loud):
             yield held, loud
@@ -173,28 +185,49 @@ def hashes(names: list[str]) -> np.ndarray:
     return tk.words_of(tk.texts_of(pa.array([" ".join(names)])), tk.FOLDED_VALUE, BETWEEN).hash
 
 
+class Weights:
+    """Squared weights of template words by their hashes."""
+
+    def __init__(self, known: Templates):
+        plain = [w for w in sorted(known.idf) if "." not in w]
+        pairs = dict(zip(hashes(plain).tolist(), plain, strict=True))
+        self.names, self.unseen = np.array(sorted(pairs), np.uint64), known.unseen**2
+        self.square, self.short = np.array([known.idf[pairs[h]] ** 2 for h in self.names.tolist()]), self.names >> tk.U(20)
+
+    def __call__(self, name: np.ndarray, of: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """(known, squared weight); of: shortened names instead of whole ones."""
+        of = self.names if of is None else of
+        at = np.minimum(np.searchsorted(of, name), len(of) - 1)
+        known = of[at] == name
+        return known, np.where(known, self.square[at], self.unseen)
+
+
 class Screen:
-    """Which texts need to be read at all, from their words' hashes: those with telling words, and those most of whose weight lies in words of full texts."""
+    """Which texts need to be read at all, from their words' hashes: those with a line at which a header may begin, and those most of whose
+    weight lies in words of full texts. Numbers with points count by their parts here, hence the margins.
+    """
 
-    def __init__(self, telling: frozenset[str], full: Templates):
-        self.telling = np.unique(hashes(sorted(telling)))
-        pairs = dict(zip(hashes(known := [w for w in sorted(full.idf) if "." not in w]).tolist(), known, strict=True))
-        self.names = np.array(sorted(pairs), np.uint64)
-        self.square, self.unseen = np.array([full.idf[pairs[h]] ** 2 for h in self.names.tolist()]), full.unseen**2
+    def __init__(self, telling: frozenset[str], notices: Templates, full: Templates):
+        self.telling, self.notices, self.full = np.unique(hashes(sorted(telling))), Weights(notices), Weights(full)
 
     def __call__(self, t: tk.Texts) -> tuple[np.ndarray, np.ndarray]:
-        """(has a telling word, may be a full text) by text."""
+        """(a header may begin, may be a full text) by text."""
         w = tk.words_of(t, tk.FOLDED_VALUE, BETWEEN)
-        loud = np.bincount(w.doc[np.isin(w.hash, self.telling)], minlength=len(t)) > 0
-        # The cosine is at most the root of the weight in known words; numbers with points count here by their parts, hence the margin.
+        ends = np.cumsum(np.concatenate([[0], t.data == 10]))
+        line = ends[w.start] + w.doc  # rises with every line and with every text
+        known, weight = self.notices(w.hash)
+        n = int(line[-1]) + 1 if len(line) else 0
+        tells = np.bincount(line[np.isin(w.hash, self.telling)], minlength=n) > 0
+        inside, all_ = (np.bincount(line, x, n) for x in (weight * known, weight))
+        lines = tells & (inside >= 0.5 * LOUD * all_)
+        loud = np.bincount(w.doc[lines[line]], minlength=len(t)) > 0 if n else np.zeros(len(t), bool)
+        # A cosine is at most the root of the weight in known words.
         key = np.sort((w.doc.astype(np.uint64) << tk.U(44)) | (w.hash >> tk.U(20)))
         first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
         count = np.diff(np.concatenate([first, [len(key)]]))
         doc, name = (key[first] >> tk.U(44)).astype(np.int64), key[first] & tk.U((1 << 44) - 1)
-        short = self.names >> tk.U(20)
-        at = np.minimum(np.searchsorted(short, name), len(short) - 1)
-        known = short[at] == name
-        weight = count.astype(float) ** 2 * np.where(known, self.square[at], self.unseen)
+        known, square = self.full(name, self.full.short)
+        weight = count.astype(float) ** 2 * square
         inside, all_ = (np.bincount(doc, x, len(t)) for x in (weight * known, weight))
         return loud, (inside >= 0.8 * FILE_COSINE**2 * all_) & (all_ > 0)
 
@@ -212,7 +245,7 @@ OWN = "doc_id bigint, path string, own_license string, own_score double, n_heade
 def _scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     known, full = Templates(), Templates(full_texts())
     telling = known.telling()
-    screen = Screen(telling, full)
+    screen = Screen(telling, known, full)
     for whole_batch in batches:
         for batch in tk.slices(whole_batch):
             n = batch.num_rows
