@@ -323,15 +323,29 @@ MEMBER = "band bigint, x int, y int, nid bigint, comp bigint, side int, rank int
 
 
 def _mixed_blocks(bands: DataFrame, comp: DataFrame) -> DataFrame:
-    """Members of buckets that hold several components, dealt into blocks of two chunks of about BLOCK nodes or BLOCK_BYTES each."""
+    """Members of buckets that hold several components, dealt into blocks of two chunks of about BLOCK nodes or BLOCK_BYTES each.
+
+    Members of a bucket's largest component need no comparison with each other. So a large bucket has chunks of them and
+    chunks of the others: a chunk of the former meets each of the latter (x, y from 0), and two of the latter meet each other (x
+    below 0; one meets itself beside the first of the former).
+    """
     rows = bands.join(comp, "nid", "left").select("band", "rank", "nid", "size", F.coalesce("comp", "nid").alias("comp"))
-    mixed = rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
-    chunks = F.greatest(F.ceil(F.col("n") / BLOCK), F.ceil(F.col("size") * 8 / BLOCK_BYTES)).cast("int")
-    rows = rows.join(mixed.select("band", chunks.alias("chunks")), "band").drop("size")
-    rows = rows.withColumn("chunk", F.pmod(F.xxhash64("nid"), F.col("chunks")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    side = F.when(F.col("chunk") == F.col("other"), 2).when(F.col("chunk") < F.col("other"), 0).otherwise(1)
-    return rows.select("band", F.least("chunk", "other").alias("x"), F.greatest("chunk", "other").alias("y"), "nid", "comp", side.alias("side"), "rank")
+    each = rows.groupBy("band", "comp").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("size"))
+    mixed = each.groupBy("band").agg(F.count(F.lit(1)).alias("comps"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.max(F.struct("n", "comp", "size")).alias("most")).where("comps > 1")
+    chunks = lambda n, size: F.greatest(F.ceil(n / BLOCK), F.ceil(size * 8 / BLOCK_BYTES)).cast("int")
+    rest = chunks(F.col("n") - F.col("most.n"), F.col("size") - F.col("most.size"))
+    mixed = mixed.select("band", F.col("most.comp").alias("most"), (chunks(F.col("n"), F.col("size")) > 1).alias("large"), chunks(F.col("most.n"), F.col("most.size")).alias("tops"), rest.alias("rests"))
+    rows = rows.join(mixed, "band").drop("size")
+    top = F.col("comp") == F.col("most")
+    rows = rows.withColumn("chunk", F.pmod(F.xxhash64("nid"), F.when(top, F.col("tops")).otherwise(F.col("rests"))).cast("int"))
+    block = lambda x, y, side: F.struct(x.cast("int").alias("x"), y.cast("int").alias("y"), side.cast("int").alias("side"))
+    zero, chunk = F.lit(0), F.col("chunk")
+    until = lambda n: F.sequence(zero, F.col(n) - 1)
+    of_top = F.transform(until("rests"), lambda j: block(chunk, j, zero))
+    with_top = F.transform(until("tops"), lambda i: block(i, chunk, F.when(i == 0, 2).otherwise(1)))
+    with_rest = F.transform(F.filter(until("rests"), lambda j: j != chunk), lambda j: block(-1 - F.least(j, chunk), F.greatest(j, chunk), F.when(chunk < j, 0).otherwise(1)))
+    blocks = F.when(~F.col("large"), F.array(block(zero, zero, F.lit(2)))).when(top, of_top).otherwise(F.concat(with_top, with_rest))
+    return rows.withColumn("block", F.explode(blocks)).select("band", "block.x", "block.y", "nid", "comp", "block.side", "rank")
 
 
 def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
@@ -367,7 +381,8 @@ def near_duplicates(docs: DataFrame, miss: float = MISS) -> DataFrame:
     open_ = cut(dealt(open_).mapInArrow(_hopeful(least), MEMBER), "near-open")
     lacking = open_.select("nid").distinct().join(sets, "nid", "left_anti")
     sets = sets.unionByName(cut(_sets_for(lacking, nodes, texts), "near-sets"))
-    full = open_.join(nodes.select("nid", "sig"), "nid").join(sets, "nid")
+    # What a node has is put together once, not for each of its blocks.
+    full = open_.join(nodes.select("nid", "sig").join(sets, "nid"), "nid")
     more = cut(dealt(full).mapInArrow(_joining(least), LINK).distinct(), "near-links")
     if not more.isEmpty():
         comp = components(comp.select(F.col("comp").alias("a"), F.col("nid").alias("b")).unionByName(more))

@@ -61,6 +61,24 @@ def test_near_duplicates(docs_of, monkeypatch):
     assert sorted(x["doc_id"] for x in kept.collect()) == sorted(set(comps))
 
 
+def test_large_buckets_repeat_only_what_is_apart(spark, monkeypatch):
+    monkeypatch.setattr(near_dup, "BLOCK", 8)
+    few, many = 11, 90
+    comps = {n: 0 if n < many else n for n in range(many + few)}
+    bands = spark.createDataFrame([(7, n, 10, 1) for n in comps], "band bigint, nid bigint, size bigint, rank int")
+    comp = spark.createDataFrame([(n, c) for n, c in comps.items() if not c], "nid bigint, comp bigint")
+    rows = near_dup._mixed_blocks(bands, comp).collect()
+    # Blocks of equal chunks made a row of each member for each of 13 chunks.
+    assert len(rows) <= 2 * many + few * (12 + 2) < 13 * len(comps) / 3
+    blocks = collections.defaultdict(list)
+    for r in rows:
+        blocks[r["x"], r["y"]].append((r["nid"], r["comp"], r["side"]))
+    met = collections.Counter()
+    for b in blocks.values():
+        met.update((min(n, m), max(n, m)) for n, c, s in b if s != 1 for m, d, t in b if t != 0 and c != d and (s == 0 or n < m))
+    assert met == {(n, m): 1 for n in comps for m in comps if n < m and comps[n] != comps[m]}
+
+
 def test_near_duplicate_edges(docs_of):
     assert near_dup.near_duplicates(docs_of([])).count() == 0
     same = "a b c d e f g"
