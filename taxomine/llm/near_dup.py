@@ -57,6 +57,7 @@ def _sets(part: pa.RecordBatch) -> list[np.ndarray]:
     return [np.unique(h[a:b]) for a, b in zip(first[:-1], first[1:], strict=True)]
 
 
+@tk.tidied
 def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in tk.slices(batch):
@@ -67,6 +68,7 @@ def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                                              names=["doc_id", "th", "n_shingles", "fp", "sig"])
 
 
+@tk.tidied
 def _banded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         n = batch.num_rows
@@ -111,6 +113,7 @@ def promising(a: np.ndarray, b: np.ndarray, least: list[int]) -> tuple[np.ndarra
 
 
 def _pruner(least: list[int]):
+    @tk.tidied
     def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if not batch.num_rows:
@@ -150,6 +153,7 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
+@tk.tidied
 def _checked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         keep = []
@@ -166,6 +170,7 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.select("a", "b").join(a, "a").join(b, "b").mapInArrow(_checked, "a bigint, b bigint")
 
 
+@tk.tidied
 def _to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in tk.slices(batch):
@@ -259,6 +264,7 @@ def _flushed(parts: list[list[np.ndarray]], schema: str) -> pa.RecordBatch:
 
 
 def _hopeful(least: list[int]):
+    @tk.tidied
     def nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Members that have a promising partner."""
         out: list[list[np.ndarray]] = []
@@ -286,6 +292,7 @@ def alike(p: np.ndarray, q: np.ndarray) -> bool:
 
 
 def _joining(least: list[int]):
+    @tk.tidied
     def links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out: list[list[np.ndarray]] = []
         for block in _blocks(batches):

@@ -79,6 +79,14 @@ def test_large_buckets_repeat_only_what_is_apart(spark, monkeypatch):
     assert met == {(n, m): 1 for n in comps for m in comps if n < m and comps[n] != comps[m]}
 
 
+def test_workers_give_memory_back(monkeypatch):
+    from taxomine.llm import textkit
+
+    seen = []
+    monkeypatch.setattr(textkit, "trim", lambda: seen.append(1))
+    assert list(textkit.tidied(iter)([1, 2])) == [1, 2] and seen == [1]
+
+
 def test_near_duplicate_edges(docs_of):
     assert near_dup.near_duplicates(docs_of([])).count() == 0
     same = "a b c d e f g"
